@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, lang_gru, line_chunks, media_tar, mixing
+from . import decontam, lang_gru, line_chunks, media_tar, mixing, near_dup, window_index
 from .storage import Scratch
 
 
@@ -115,11 +115,52 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.join(stored, "digest", "left").select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
 
 
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of documents at a Jaccard similarity of 0.8 or more on two-word shingles."""
+    return near_dup.near_duplicates(_table(spark, sf_dir, "documents"), Scratch(spark, "near"), k=2, percent=80)
+
+
+OP3_SQL = f"""
+WITH RECURSIVE d AS (SELECT doc_id, {_WORDS.format(t=_FOLDED.format(t="coalesce(text, '')"))} AS w FROM documents),
+s AS (SELECT doc_id, unnest({_SHINGLES.format(k=2)}) AS s FROM d),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+m AS (SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS c FROM s a JOIN s b ON a.s = b.s AND a.doc_id <> b.doc_id GROUP BY ALL),
+e AS MATERIALIZED (SELECT u, v FROM m JOIN n x ON x.doc_id = u JOIN n y ON y.doc_id = v WHERE 100 * c >= 80 * (x.n + y.n - c)),
+r(node, seen) AS (SELECT doc_id, doc_id FROM d UNION SELECT r.node, e.v FROM r JOIN e ON e.u = r.seen),
+k AS (SELECT node, min(seen) AS component_id FROM r GROUP BY node)
+SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, k.component_id, d.doc_id = k.component_id AS kept
+FROM d LEFT JOIN n USING (doc_id) JOIN k ON k.node = d.doc_id
+"""
+
+
+def op9_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words left when every word goes that a 13-word window shares with a smaller doc_id."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = window_index.dedup_windows(docs, Scratch(spark, "windows"), stable=True)
+    return out.select("doc_id", "n_words", "n_removed", F.sha2(F.encode("kept", "UTF-8"), 256).alias("kept_sha256"))
+
+
+OP9_SQL = f"""
+WITH d AS (SELECT doc_id, {_WORDS.format(t="coalesce(text, '')")} AS w FROM documents),
+p AS (SELECT doc_id, w, unnest(range(1, len(w) - 11)) AS i FROM d WHERE len(w) >= 13),
+g AS (SELECT doc_id, i, array_to_string(w[i:i + 12], ' ') AS g FROM p),
+f AS (SELECT doc_id, i, min(doc_id) OVER (PARTITION BY g) AS first FROM g),
+x AS (SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS j FROM f WHERE first < doc_id),
+c AS (SELECT doc_id, list(j) AS gone, count(*) AS n FROM x GROUP BY doc_id)
+SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(c.n, 0)::BIGINT AS n_removed,
+       sha256(CASE WHEN c.n IS NULL THEN array_to_string(w, ' ')
+              ELSE array_to_string(list_transform(list_filter(range(1, len(w) + 1), lambda j: NOT list_contains(c.gone, j)), lambda j: w[j]), ' ') END) AS kept_sha256
+FROM d LEFT JOIN c USING (doc_id)
+"""
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_near_duplicates": op3_near_duplicates,
     "op4_mix_sources": op4_mix_sources,
     "op5_contained_benchmark": op5_contained_benchmark,
     "op6_repeated_line_chunks": op6_repeated_line_chunks,
     "op7_language": op7_language,
+    "op9_repeated_windows": op9_repeated_windows,
     "op10_media": op10_media,
 }
-ORACLE_SQL: dict[str, str] = {"op4_mix_sources": OP4_SQL, "op5_contained_benchmark": OP5_SQL, "op6_repeated_line_chunks": OP6_SQL}
+ORACLE_SQL: dict[str, str] = {"op3_near_duplicates": OP3_SQL, "op9_repeated_windows": OP9_SQL, "op4_mix_sources": OP4_SQL, "op5_contained_benchmark": OP5_SQL, "op6_repeated_line_chunks": OP6_SQL}
