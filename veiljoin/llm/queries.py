@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, lang_gru, line_chunks, media_tar, mixing, near_dup, window_index
+from . import decontam, html_blocks, lang_gru, line_chunks, media_tar, mixing, near_dup, pii_crf, window_index
 from .storage import Scratch
 
 
@@ -154,12 +154,26 @@ FROM d LEFT JOIN c USING (doc_id)
 """
 
 
+def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Main text of every page."""
+    return html_blocks.page_text(_table(spark, sf_dir, "pages"))
+
+
+def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pattern spans of personal data, and those that the random field adds."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = pii_crf.find(docs, pii_crf.train(docs), ["doc_id"])
+    return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(F.encode("base", "UTF-8"), 256).alias("base_sha256"), "spans", "n_added")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_main_text": op2_main_text,
     "op3_near_duplicates": op3_near_duplicates,
     "op4_mix_sources": op4_mix_sources,
     "op5_contained_benchmark": op5_contained_benchmark,
     "op6_repeated_line_chunks": op6_repeated_line_chunks,
     "op7_language": op7_language,
+    "op8_personal_data": op8_personal_data,
     "op9_repeated_windows": op9_repeated_windows,
     "op10_media": op10_media,
 }
