@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, html_blocks, lang_gru, line_chunks, media_tar, mixing, near_dup, pii_crf, window_index
+from . import class_ngrams, decontam, html_blocks, lang_gru, line_chunks, media_tar, mixing, near_dup, pii_crf, window_index
 from .storage import Scratch
 
 
@@ -166,7 +166,17 @@ def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(F.encode("base", "UTF-8"), 256).alias("base_sha256"), "spans", "n_added")
 
 
+def op1_class_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Log10 probabilities of all documents under the class model and the unigram base; a tenth is held out."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("held_out", _id_bucket(10) == 0)
+    scratch = Scratch(spark, "classes")
+    model, counts = class_ngrams.train(docs.where(~F.col("held_out")).select("text"), scratch)
+    out = class_ngrams.score(docs, model, counts, scratch, ["doc_id", "held_out"])
+    return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), "base_score", "score")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_class_ngrams": op1_class_ngrams,
     "op2_main_text": op2_main_text,
     "op3_near_duplicates": op3_near_duplicates,
     "op4_mix_sources": op4_mix_sources,
