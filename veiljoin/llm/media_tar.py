@@ -1,10 +1,12 @@
 """Media columns: content-addressed payloads in tar shards.
 
-A payload is stored losslessly as an 8-bit grayscale image (PNG) named by its SHA-256,
-once in the whole store.  Rows of the manifest carry digest, shard, offset and length; a
+A payload is stored losslessly as an 8-bit grayscale image (PNG) named by its SHA-256.
+Rows of the manifest carry digest, shard, offset and length, one place per digest; a
 range read of the first bytes of a member fills the metadata columns without touching
 its samples.  Shards are files of the shared folder, named by what they hold and moved
-into place when complete, so that a repeated task writes the same file again.
+into place when complete, so that a repeated task writes the same file again.  A task
+stores a payload once and sends none through a shuffle; a copy that another task stored
+as well is a member that no row refers to.
 
 Defined cases: null text is empty and is stored as 192 spaces; equal texts share one
 member and get equal values; an empty table writes nothing.
@@ -82,32 +84,11 @@ def _store(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri if "://" in uri or uri.startswith("file:") else f"file://{uri}")
 
 
-def _images(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(digest, png) of a task's payloads, each once."""
-    seen: set[bytes] = set()
-    for batch in batches:
-        names, images, held = [], [], 0
-        for text in batch.column(0):
-            _, payload = pad(text.as_py())
-            digest = hashlib.sha256(payload)
-            if digest.digest() in seen:
-                continue
-            seen.add(digest.digest())
-            names.append(digest.hexdigest())
-            images.append(encode(payload))
-            held += len(images[-1])
-            if held > 8 << 20:
-                yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(images, pa.binary())], ["digest", "png"])
-                names, images, held = [], [], 0
-        if names:
-            yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(images, pa.binary())], ["digest", "png"])
-
-
 def _write_shards(batches: Iterator[pa.RecordBatch], uri: str, limit: int) -> Iterator[pa.RecordBatch]:
-    """Members in order of digest, rolled into shards; gives the manifest."""
+    """A task's payloads, each once, rolled into shards; gives their places."""
     fs, root = _store(uri)
     fs.create_dir(root, recursive=True)
-    open_, rows, last = None, [], ""
+    open_, rows = None, []
 
     def close() -> pa.RecordBatch:
         out, temporary, name = open_
@@ -117,12 +98,15 @@ def _write_shards(batches: Iterator[pa.RecordBatch], uri: str, limit: int) -> It
         fs.move(temporary, f"{root}/{shard}")
         return pa.RecordBatch.from_pylist([r | {"shard": shard} for r in rows], schema=pa.schema([("digest", pa.string()), ("shard", pa.string()), ("offset", pa.int64()), ("length", pa.int64()), ("media_sha256", pa.string())]))
 
-    at = 0
+    at, seen = 0, set()
     for batch in batches:
-        for digest, png in zip(batch.column("digest").to_pylist(), batch.column("png")):
-            if digest == last:
+        for text in batch.column(0):
+            _, payload = pad(text.as_py())
+            digest = hashlib.sha256(payload).hexdigest()
+            if bytes.fromhex(digest) in seen:
                 continue
-            last, png = digest, png.as_py()
+            seen.add(bytes.fromhex(digest))
+            png = encode(payload)
             if open_ is None:
                 temporary = f"{root}/.{uuid.uuid4().hex}.part"
                 open_, rows, at = (fs.open_output_stream(temporary), temporary, hashlib.sha256()), [], 0
@@ -142,9 +126,10 @@ def _write_shards(batches: Iterator[pa.RecordBatch], uri: str, limit: int) -> It
 
 
 def store_texts(docs: DataFrame, uri: str, shard_bytes: int = SHARD_BYTES) -> DataFrame:
-    """Write every distinct payload once; gives the manifest (evaluate it once, into a table)."""
-    images = docs.select("text").mapInArrow(_images, "digest string, png binary")
-    return images.repartition("digest").sortWithinPartitions("digest").mapInArrow(lambda it: _write_shards(it, uri, shard_bytes), MANIFEST)
+    """Write the payloads; gives the manifest, one place per digest (evaluate it once, into a table)."""
+    places = docs.select("text").mapInArrow(lambda it: _write_shards(it, uri, shard_bytes), MANIFEST)
+    one = places.groupBy("digest").agg(F.min(F.struct("shard", "offset", "length", "media_sha256")).alias("at"))
+    return one.select("digest", "at.*").repartition("shard").sortWithinPartitions("shard", "offset")
 
 
 def _read(batches: Iterator[pa.RecordBatch], uri: str, whole: bool) -> Iterator[pa.RecordBatch]:
