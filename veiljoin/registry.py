@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .queries import ORACLE_SQL, QUERIES, basics, methods  # noqa: F401
+from .queries import ORACLE_SQL, QUERIES, basics, methods, surface  # noqa: F401
 from .queries.methods import flagship  # noqa: F401
 
 
