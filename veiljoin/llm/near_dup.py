@@ -3,12 +3,13 @@
 A document's set holds its distinct k-word shingles (a shorter text is one shingle).
 Equal sets become one node.  128 universal hash minima make 32 bands of four; a pair at
 similarity 0.8 shares no band with probability 5e-8.  Candidates are never all pairs of
-a band's bucket: first every member meets the bucket's least node; then, in buckets that
-still hold more than one component, members outside the largest one meet all others, some
-64 at a time, until every pair of different components has met.  So no link between
-components is lost and a group of copies costs in proportion to its size.  Signatures
-discard pairs far below the threshold (five standard deviations); the rest is decided on
-full sets.
+a band's bucket: first every member meets the bucket's least node.  In buckets that still
+hold more than one component, the signatures of the members outside the largest one are
+then compared with all others', block against block of bounded size, in memory; what is
+sent on are only pairs of different components whose signatures agree.  So no link between
+components is lost, and a group of copies gives rows in proportion to its size.  A pair is
+discarded by its signatures if they lie five standard deviations below the threshold; the
+rest is decided on full sets.
 
 Defined cases: null or empty text has an empty set and links with nothing; a null doc_id
 links nothing and has a null component; rows of one doc_id share its component; ties go
@@ -30,8 +31,9 @@ from .components import star_components
 from .storage import Scratch
 
 BANDS, ROWS = 32, 4
-HASHES = BANDS * ROWS
-LEADERS = 64
+BANDED = BANDS * ROWS
+HASHES = 256
+BLOCK = 512
 _RNG = np.random.Generator(np.random.PCG64(99))
 _A = _RNG.integers(0, 2**31, HASHES, dtype=np.uint32) * np.uint32(2) + np.uint32(1)
 _B = _RNG.integers(0, 2**32, HASHES, dtype=np.uint32)
@@ -73,8 +75,8 @@ def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
                     with np.errstate(over="ignore"):
                         b = _BAND.copy()
                         for r in range(ROWS):
-                            b = textkit.mix(b + low[r::ROWS].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-                    known[node] = (b.view(np.int64), low.astype(np.uint16).tobytes())
+                            b = textkit.mix(b + low[r:BANDED:ROWS].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+                    known[node] = (b.view(np.int64), low.astype(np.uint8).tobytes())
                 nodes.append(node), bands.append(known[node][0]), sigs.append(known[node][1])
             yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(size, pa.int64()), pa.array(nodes, pa.int64()), pa.array(bands, pa.list_(pa.int64())), pa.array(sigs, pa.binary())], ["doc_id", "n_shingles", "node", "bands", "sig"])
 
@@ -99,7 +101,7 @@ def _alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Pairs with the number of common hash minima."""
     for batch in batches:
         if batch.num_rows:
-            s = [np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, HASHES) for c in ("sig_u", "sig_v")]
+            s = [np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, HASHES) for c in ("sig_u", "sig_v")]
             yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v"), pa.array((s[0] == s[1]).sum(1), pa.int64())], ["u", "v", "same"])
 
 
@@ -113,6 +115,44 @@ def _confirm(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Rec
         yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v")], ["u", "v"]).filter(pa.array(keep, pa.bool_()))
 
 
+def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatch]:
+    """Per (band, i, j), in sorted rows: pairs of different components with ``least`` equal minima or more."""
+    keys, parts = ("band", "i", "j"), []
+
+    def compare(rows: pa.Table) -> Iterator[pa.RecordBatch]:
+        minor, node, c = (rows.column(x).to_numpy() for x in ("minor", "node", "c"))
+        if minor.all() or not minor.any():
+            return
+        sig = np.frombuffer(b"".join(rows.column("sig").to_pylist()), np.uint8).reshape(-1, HASHES)
+        every, few = np.flatnonzero(~minor), np.flatnonzero(minor)
+        for k in range(0, len(few), 32):
+            some = few[k : k + 32]
+            other = c[some][:, None] != c[every][None, :]
+            if other.any():
+                same = (sig[some][:, None, :] == sig[every][None, :, :]).sum(2)
+                x, y = np.nonzero(other & (same >= least))
+                if len(x):
+                    a, b = node[some[x]], node[every[y]]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["u", "v"])
+
+    def starts(rows: pa.Table) -> np.ndarray:
+        k = [rows.column(x).to_numpy() for x in keys]
+        return np.flatnonzero(np.concatenate([[True], np.any([x[1:] != x[:-1] for x in k], axis=0)]))
+
+    held: pa.Table | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = pa.Table.from_batches([batch])
+        rows = pa.concat_tables([held, rows]).combine_chunks() if held is not None else rows
+        first = starts(rows)
+        for a, b in zip(first[:-1], first[1:]):
+            yield from compare(rows.slice(a, b - a))
+        held = rows.slice(first[-1])
+    if held is not None:
+        yield from compare(held)
+
+
 class _Search:
     """Candidate search over one table of documents."""
 
@@ -126,13 +166,21 @@ class _Search:
         self.n += 1
         return self.scratch.table(df, f"{name}-{self.n}")
 
-    def links(self, pairs: DataFrame) -> DataFrame:
-        """Pairs (u, v) of nodes at the threshold or above."""
+    @property
+    def least(self) -> int:
+        """Equal minima that a pair at the threshold has but for five standard deviations."""
         s = self.percent / 100
-        least = int(HASHES * s - 5 * (HASHES * s * (1 - s)) ** 0.5)
+        return int(HASHES * s - 5 * (HASHES * s * (1 - s)) ** 0.5)
+
+    def alike(self, pairs: DataFrame) -> DataFrame:
+        """Pairs (u, v) whose signatures are near the threshold or above."""
         sig = self.nodes.select("node", "sig")
         pairs = pairs.join(sig.toDF("u", "sig_u"), "u").join(sig.toDF("v", "sig_v"), "v").mapInArrow(_alike, "u long, v long, same long")
-        near = self._table(pairs.where(F.col("same") >= least).select("u", "v"), "near")
+        return pairs.where(F.col("same") >= self.least).select("u", "v")
+
+    def links(self, pairs: DataFrame) -> DataFrame:
+        """Pairs (u, v) of nodes at the threshold or above, decided on their full sets."""
+        near = self._table(pairs, "near")
         ids = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
         wanted = self._table(ids.join(self.nodes.select("node", "rep"), "node"), "wanted")
         k, percent = self.k, self.percent
@@ -146,33 +194,28 @@ class _Search:
         every = self.nodes.select("node", F.explode("bands").alias("band"))
         shared = self._table(every.groupBy("band").agg(F.min("node").alias("first"), F.count("*").alias("n")).where("n > 1").drop("n"), "shared")
         members = self._table(every.join(shared, "band"), "members")
-        edges = self.links(members.where("node <> first").select(F.col("first").alias("u"), F.col("node").alias("v")).distinct())
-        members = members.drop("first")
-        met = None
-        while True:
-            comp = self._table(star_components(edges, self.scratch, f"cc{self.n}"), "comp")
-            own = members.join(comp, "node", "left").select("band", "node", F.coalesce("component", "node").alias("c"))
-            own = self._table(own, "own")
-            sizes = own.groupBy("band", "c").agg(F.count("*").alias("n"))
-            top = sizes.groupBy("band").agg(F.max(F.struct("n", "c")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("k"))
-            active = self._table(top.where("k > 1").select("band", F.col("top.c").alias("largest"), (F.col("all") - F.col("top.n")).alias("minor")), "active")
-            minor = own.join(active, "band").where("c <> largest")
-            if met is not None:
-                minor = minor.join(met, ["band", "node"], "left_anti")
-            now = F.pmod(F.xxhash64("node", F.lit(self.n)), F.lit(1 << 20)) < F.lit(LEADERS << 20) / F.col("minor")
-            minor = self._table(minor.select("band", "node", "c", now.alias("now")), "minor")
-            left = minor.agg(F.count("*").alias("n"), F.count_if("now").alias("now")).first()
-            if not left["n"]:
-                return comp
-            leaders = minor.where("now").select("band", F.col("node").alias("u"), F.col("c").alias("cu"))
-            pairs = own.join(leaders, "band").where("c <> cu").select(F.least("u", "node").alias("u"), F.greatest("u", "node").alias("v")).distinct()
-            more = self.links(pairs)
-            met = leaders.select("band", F.col("u").alias("node")) if met is None else met.unionByName(leaders.select("band", F.col("u").alias("node")))
-            found = more.limit(1).count()
-            if found:
-                edges = comp.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more)
-            elif left["n"] == left["now"]:
-                return comp
+        pairs = members.where("node <> first").select(F.least("first", "node").alias("u"), F.greatest("first", "node").alias("v")).distinct()
+        comp = self._table(star_components(self.links(self.alike(pairs)), self.scratch, "first"), "comp")
+        more = self.links(self.across(members, comp))
+        edges = comp.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more)
+        return self._table(star_components(edges, self.scratch, "second"), "comp")
+
+    def across(self, members: DataFrame, comp: DataFrame) -> DataFrame:
+        """Candidate pairs of different components that share a bucket."""
+        own = self._table(members.select("band", "node").join(comp, "node", "left").select("band", "node", F.coalesce("component", "node").alias("c")), "own")
+        sizes = own.groupBy("band", "c").agg(F.count("*").alias("n"))
+        top = sizes.groupBy("band").agg(F.max(F.struct("n", "c")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("k")).where("k > 1")
+        size = lambda c: F.ceil(c / F.lit(BLOCK)).cast("int")
+        active = self._table(top.select("band", F.col("top.c").alias("largest"), size(F.col("all")).alias("ni"), size(F.col("all") - F.col("top.n")).alias("nj")), "active")
+        rows = own.join(active, "band").withColumn("minor", F.explode(F.when(F.col("c") != F.col("largest"), F.array(F.lit(False), F.lit(True))).otherwise(F.array(F.lit(False)))))
+        block = lambda n: F.pmod(F.xxhash64("node"), n).cast("int")
+        # each block of all members meets each block of minor ones
+        at = F.when(F.col("minor"), F.transform(F.sequence(F.lit(0), F.col("ni") - 1), lambda i: F.struct(i.alias("i"), block(F.col("nj")).alias("j"))))
+        at = at.otherwise(F.transform(F.sequence(F.lit(0), F.col("nj") - 1), lambda j: F.struct(block(F.col("ni")).alias("i"), j.alias("j"))))
+        rows = rows.select("band", "node", "c", "minor", F.explode(at).alias("at")).select("band", "at.i", "at.j", "node", "c", "minor")
+        rows = rows.join(self.nodes.select("node", "sig"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+        least = self.least
+        return rows.mapInArrow(lambda it: _blocks(it, least), "u long, v long").distinct()
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch, k: int = 5, percent: int = 80) -> DataFrame:
