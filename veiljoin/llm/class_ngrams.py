@@ -47,6 +47,7 @@ def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, t
     for batch in batches:
         for part in textkit.slices(batch, limit=textkit.SLICE):
             yield part, textkit.words(*textkit.text_bytes(part.column("text")), True)
+        textkit.release()
 
 
 class _Tally:

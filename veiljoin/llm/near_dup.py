@@ -79,6 +79,7 @@ def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
                     known[node] = (b.view(np.int64), low.astype(np.uint8).tobytes())
                 nodes.append(node), bands.append(known[node][0]), sigs.append(known[node][1])
             yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(size, pa.int64()), pa.array(nodes, pa.int64()), pa.array(bands, pa.list_(pa.int64())), pa.array(sigs, pa.binary())], ["doc_id", "n_shingles", "node", "bands", "sig"])
+        textkit.release()
 
 
 def signatures(docs: DataFrame, k: int) -> DataFrame:
@@ -95,6 +96,7 @@ def _sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
                 if len(own) and set_hash(own) == node:
                     nodes.append(node), sets.append(own.tobytes())
             yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(sets, pa.binary())], ["node", "shingles"])
+        textkit.release()
 
 
 def _alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

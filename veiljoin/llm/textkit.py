@@ -7,6 +7,7 @@ a batch costs a few numpy passes and no Python step per word.
 
 from __future__ import annotations
 
+import ctypes
 from dataclasses import dataclass
 
 import numpy as np
@@ -151,3 +152,11 @@ def slices(batch: pa.RecordBatch, column: str = "text", limit: int = 4 * SLICE):
         j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + limit, side="right")) - 1)
         yield batch.slice(i, j - i)
         i = j
+
+
+def release() -> None:
+    """Give freed memory back to the system: workers live on and share a machine with their executor."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)

@@ -35,7 +35,7 @@ from . import textkit
 from .storage import Scratch
 
 WINDOW = 13
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 4 << 20
 BUCKET_BYTES = 16 << 20
 _SECOND = np.uint64(0xA24BAED4963EE407)
 BLOB = "bucket int, chunk binary, n long, hashes binary, checks binary, docs binary"
@@ -99,10 +99,11 @@ class _Chunk:
             h, at = textkit.grams(w, k)
             c, _ = textkit.grams(w, k, textkit.mix(w.hash ^ _SECOND))
             owner = np.searchsorted(w.first, at, "right") - 1
-            hashes.append(h), checks.append((c >> np.uint64(32)).astype(np.uint32)), owners.append(owner + i), places.append(at - w.first[owner])
+            hashes.append(h), checks.append((c >> np.uint64(32)).astype(np.uint32)), owners.append((owner + i).astype(np.int32)), places.append((at - w.first[owner]).astype(np.int32))
             i = j
         self.h, self.c = np.concatenate(hashes), np.concatenate(checks)
-        self.owner, self.place = np.concatenate(owners).astype(np.int32), np.concatenate(places).astype(np.int32)
+        self.owner, self.place = np.concatenate(owners), np.concatenate(places)
+        del hashes, checks, owners, places
         self.order, self.first = _sorted_groups(self.h, self.c)
         self.key = hashlib.blake2b(self.ids.tobytes() + self.h.tobytes(), digest_size=12).digest()
 
@@ -121,8 +122,10 @@ def _chunks(batches: Iterator[pa.RecordBatch], k: int, limit: int) -> Iterator[_
             if held >= limit:
                 yield _Chunk(rows, k)
                 rows, held = [], 0
+                textkit.release()
     if rows:
         yield _Chunk(rows, k)
+        textkit.release()
 
 
 def _send(batches: Iterator[pa.RecordBatch], k: int, buckets: int, limit: int) -> Iterator[pa.RecordBatch]:
@@ -205,6 +208,8 @@ def _merge(blobs: pa.Table, runs: list[str], new: str | None, slots: int) -> pa.
         at += n
     keys = blobs.column("chunk").to_pylist()
     slot = [int.from_bytes(x[:4], "little") % slots for x in keys]
+    del h, c, d, order, group, uh, uc, known
+    textkit.release()
     return pa.table({"slot": pa.array(slot, pa.int32()), "chunk": pa.array(keys, pa.binary()), "bucket": pa.array([bucket] * len(keys), pa.int32()), "bits": pa.array(bits, pa.binary())})
 
 
