@@ -8,7 +8,8 @@ its class, both smoothed and interpolated with the unigram model.
 
 Counts cover all words of all training texts and stay distributed.  The broadcast
 vocabulary is bounded by ``head``; the counts of all other words are reached by a join on
-their hash, so nothing is cut off.  Those words share one class, with unknown words.
+their hash, so nothing is cut off.  Those words share one class, with words seen once and
+unknown words.
 
 Words are told apart by 64-bit hashes.
 
@@ -254,6 +255,7 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD) -> tuple[Model, D
     voc = Vocabulary(h[order], top["n"].to_numpy(np.int64)[order], np.zeros(len(h), np.uint8))
     if len(h):
         voc.cls = _classes(docs, voc)
+        voc.cls[voc.count == 1] = RARE  # words seen once tell what unknown words are like
     held = spark.sparkContext.broadcast(voc)
 
     def pairs(w: textkit.Words) -> np.ndarray:
@@ -273,8 +275,9 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD) -> tuple[Model, D
     transition = np.maximum(table - discount, 0) / np.maximum(out, 1) + spare * unigram
     size = np.bincount(voc.cls, minlength=CLASSES)
     whole = np.bincount(voc.cls, voc.count, CLASSES) + ADD * size
-    rare_types = types - len(h) - (ends > 0)
-    rare = tokens - ends - int(voc.count.sum()) + ADD * (rare_types + 1)
+    own = voc.cls != RARE
+    rare_types = types - int(own.sum()) - (ends > 0)
+    rare = whole[RARE] = tokens - ends - int(voc.count[own].sum()) + ADD * (rare_types + 1)
     emission = (voc.count + ADD) / whole[voc.cls] if len(h) else np.zeros(0)
     return Model(voc, tokens, types, transition, emission, rare, ends), counts
 
@@ -287,7 +290,7 @@ def _classes(docs: DataFrame, voc: Vocabulary) -> np.ndarray:
     cls = np.empty(len(by_count), np.uint8)
     bandwidth = np.log2(voc.count.max() + 1) / BANDS
     cls[:] = CLASSES - BANDS + np.minimum(BANDS - 1, (np.log2(voc.count) / bandwidth).astype(int))
-    m = min(FULL_SWEEP, len(by_count))
+    m = min(FULL_SWEEP, int((voc.count >= LEAST_MOVED).sum()))
     rank = np.full(len(by_count), -1, np.int64)
     rank[by_count[:m]] = np.arange(m)
     held = spark.sparkContext.broadcast((voc, rank))
