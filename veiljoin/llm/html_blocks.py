@@ -36,7 +36,7 @@ ARTICLE_MARKS = ("article", "post", "entry", "story", "main", "content", "body")
 _TAG = re.compile(r"<!--(?:.*?-->|.*\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>|<(/?)([A-Za-z][A-Za-z0-9:-]*)([^>]*)(?:>|\Z)|<[!?][^>]*(?:>|\Z)", re.S)
 _NAMED = re.compile(r"""(?:^|\s)(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
-_SPACE = re.compile(r"[ \t\n\r\f\v ]+")
+_SPACE = re.compile(r"\s+")
 _PART = re.compile(r"[a-z]+")
 
 
@@ -68,7 +68,7 @@ def blocks(html: str | None) -> list[Block]:
 
     def flush() -> None:
         nonlocal linked
-        text = _SPACE.sub(" ", unescape("".join(pieces))).strip(" ")
+        text = _SPACE.sub(" ", unescape("".join(pieces))).strip()
         pieces.clear()
         if text:
             out.append(Block(text, text.count(" ") + 1, linked, any(x[1] for x in stack), any(x[2] for x in stack)))
