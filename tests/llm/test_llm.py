@@ -151,7 +151,7 @@ PAGE = """<!DOCTYPE html><html><head><title>T &amp; more</title><script>var a =
 
 def test_main_text():
     text, _, _ = html_blocks.main_text(PAGE)
-    assert text == "Title <1>\nFirst bold line & more.\nBe.\nitem\nLast one"
+    assert text == "Title <1>\nFirst bold line & more.\nBe.\nitem\nLast one"
     for x in (None, "", "<", "<p", "<!-- open", "<script>x", "<p>" * 500, "&am <b"):
         html_blocks.main_text(x)
     plain = "<html><body><div><a href=1>Menu</a> <a href=2>More</a></div>" + "".join(f"<p>{'word ' * 60}</p>" for _ in range(3)) + "<div><a href=3>Imprint</a></div></body></html>"
