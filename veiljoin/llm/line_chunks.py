@@ -47,6 +47,7 @@ def repeated_chunks(docs: DataFrame, scratch: Scratch, divisor: int = 4) -> Data
     common = scratch.table(common, "common")
     again = scratch.table(found.join(common, "hash", "left_semi"), "again")
     first = again.groupBy("hash", "chunk").agg(F.min(F.struct(*KEY, "idx")).alias("first"), F.count("*").alias("c")).where("c > 1").drop("c")
+    first = scratch.table(first, "first")  # so that both sides of the join are plain exchanges, which are split where a chunk is hot
     later = again.join(first, ["hash", "chunk"]).where(~F.struct(*KEY, "idx").eqNullSafe(F.col("first")))
     return later.groupBy(*KEY).agg(F.sort_array(F.collect_set(F.struct("idx", "n"))).alias("cut"))
 
