@@ -10,7 +10,9 @@ from pyspark.sql import functions as F
 from ..functions import sizing
 from ..functions.keyedhash import PREFIX_BITS, TEST_KEY, QueryKey, hmac_code, message, plain_hash, prefix, ranged_code, short_code
 from ..operators import attack, baselines, disclosure, entropy, filters, linkage
+from ..functions.sql import register
 from ..plans import mediator, planner, studies
+from ..plans.network import Network
 from ..sources import identity, sites
 from ..sources.tables import load
 from . import query
@@ -743,3 +745,19 @@ def mediate_flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return flagship(spark, sf_dir)
 
 
+
+
+@query(f"SELECT event_type, count(DISTINCT user_id) AS people, count(*) AS facts FROM events WHERE value > 20 AND user_id IN ({_SEED}) GROUP BY event_type HAVING count(DISTINCT user_id) >= 5")
+def network_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Select, semi-join, exact step and release through the network object."""
+    e = sites.scatter(load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value"), "event_id", 8)
+    q = Network(spark, e, "user_id", sites.policy(spark)).query("study", TEST_KEY)
+    facts = q.semi_join(q.select(SEED), "value > 20")
+    return q.release(facts, ["event_type"], {"facts": F.count("*")}).drop("sites_asked")
+
+
+@query("SELECT b AS bits, round(1 - exp(1000 * ln(1 - 1.0::DOUBLE / (1 << b))), 6) AS occ, round(lam / (lam + 99), 6) AS after FROM (SELECT b, 1 / (1 - exp(1000 * ln(1 - 1.0::DOUBLE / (1 << b)))) AS lam FROM (SELECT unnest(range(4, 25)) AS b))")
+def sql_function_set(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The registered SQL functions on a grid of widths, at a prior of 1 %."""
+    register(spark)
+    return spark.sql("SELECT id AS bits, round(vj_occupancy(power(2D, id), 1000D, 1D), 6) AS occ, round(vj_posterior(0.01D, vj_likelihood_ratio(power(2D, id), 1000D, 1D, 1D)), 6) AS after FROM range(4, 25)")
