@@ -8,8 +8,9 @@ hold more than one component, the signatures of the members outside the largest
 then compared with all others', block against block of bounded size, in memory; what is
 sent on are only pairs of different components whose signatures agree.  So no link between
 components is lost, and a group of copies gives rows in proportion to its size.  A pair is
-discarded by its signatures if they lie five standard deviations below the threshold; the
-rest is decided on full sets.
+discarded if its minima lie five standard deviations below the threshold, or if the parity
+sketches of its sets, 2,048 bits each, differ in more bits than sets at the threshold can:
+that bound is exact.  The rest is decided on full sets.
 
 Defined cases: null or empty text has an empty set and links with nothing; a null doc_id
 links nothing and has a null component; rows of one doc_id share its component; ties go
@@ -31,9 +32,12 @@ from .components import star_components
 from .storage import Scratch
 
 BANDS, ROWS = 32, 4
-BANDED = BANDS * ROWS
-HASHES = 256
+HASHES = BANDS * ROWS
+SKETCH = 2048
+WIDTH = HASHES + SKETCH // 8
 BLOCK = 512
+#: Rows of a few hundred bytes that one task takes well.
+ROWS_A_TASK = 8_000
 _RNG = np.random.Generator(np.random.PCG64(99))
 _A = _RNG.integers(0, 2**31, HASHES, dtype=np.uint32) * np.uint32(2) + np.uint32(1)
 _B = _RNG.integers(0, 2**32, HASHES, dtype=np.uint32)
@@ -52,6 +56,14 @@ def minima(shingles: np.ndarray) -> np.ndarray:
     return low
 
 
+def parity(shingles: np.ndarray) -> np.ndarray:
+    """One bit per hash cell: whether an odd number of shingles falls into it.
+
+    Two sets' sketches differ in at most as many bits as the sets do in shingles.
+    """
+    return np.packbits(np.bincount((shingles & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH) & 1)
+
+
 def set_hash(shingles: np.ndarray) -> int:
     """64-bit name of a set (two sets share one with probability 2**-64)."""
     return int.from_bytes(hashlib.blake2b(shingles.tobytes(), digest_size=8).digest(), "little", signed=True)
@@ -75,8 +87,8 @@ def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
                     with np.errstate(over="ignore"):
                         b = _BAND.copy()
                         for r in range(ROWS):
-                            b = textkit.mix(b + low[r:BANDED:ROWS].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-                    known[node] = (b.view(np.int64), low.astype(np.uint8).tobytes())
+                            b = textkit.mix(b + low[r::ROWS].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+                    known[node] = (b.view(np.int64), low.astype(np.uint8).tobytes() + parity(own).tobytes())
                 nodes.append(node), bands.append(known[node][0]), sigs.append(known[node][1])
             yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(size, pa.int64()), pa.array(nodes, pa.int64()), pa.array(bands, pa.list_(pa.int64())), pa.array(sigs, pa.binary())], ["doc_id", "n_shingles", "node", "bands", "sig"])
         textkit.release()
@@ -99,12 +111,35 @@ def _sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
         textkit.release()
 
 
-def _alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs with the number of common hash minima."""
+class _Signatures:
+    """Minima and parity sketches of some nodes, in memory."""
+
+    def __init__(self, sig: pa.ChunkedArray | pa.Array, n: np.ndarray, percent: int):
+        raw = np.frombuffer(b"".join(sig.to_pylist()), np.uint8).reshape(-1, WIDTH)
+        self.minima = np.ascontiguousarray(raw[:, :HASHES])
+        self.bands = self.minima.view(np.uint32)  # a band's four minima side by side
+        self.odd = np.ascontiguousarray(raw[:, HASHES:]).view(np.uint64)
+        self.n, self.percent = n, percent
+        s = percent / 100
+        self.least = int(HASHES * s - 5 * (HASHES * s * (1 - s)) ** 0.5)
+
+    def close(self, a: np.ndarray, other: _Signatures, b: np.ndarray) -> np.ndarray:
+        """Whether the pairs (a, b), broadcast together, may be at the threshold by their sketches."""
+        d = np.bitwise_count(self.odd[a] ^ other.odd[b]).sum(-1, dtype=np.int64)
+        return d * (100 + self.percent) <= (self.n[a] + other.n[b]) * (100 - self.percent)
+
+    def near(self, a: np.ndarray, other: _Signatures, b: np.ndarray) -> np.ndarray:
+        """Whether enough minima are equal."""
+        return (self.minima[a] == other.minima[b]).sum(-1) >= self.least
+
+
+def _alike(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    """Pairs that their signatures do not rule out."""
     for batch in batches:
         if batch.num_rows:
-            s = [np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, HASHES) for c in ("sig_u", "sig_v")]
-            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v"), pa.array((s[0] == s[1]).sum(1), pa.int64())], ["u", "v", "same"])
+            x, y = (_Signatures(batch.column(f"sig_{s}"), batch.column(f"n_{s}").to_numpy(), percent) for s in "uv")
+            at = np.arange(batch.num_rows)
+            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v")], ["u", "v"]).filter(pa.array(x.close(at, y, at) & x.near(at, y, at)))
 
 
 def _confirm(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
@@ -117,24 +152,30 @@ def _confirm(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Rec
         yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v")], ["u", "v"]).filter(pa.array(keep, pa.bool_()))
 
 
-def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatch]:
-    """Per (band, i, j), in sorted rows: pairs of different components with ``least`` equal minima or more."""
-    keys, parts = ("band", "i", "j"), []
+def _blocks(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    """Per (band, i, j), in sorted rows: pairs of different components that may be at the threshold.
+
+    A pair is given by the first of the bands that it shares.
+    """
+    keys, parts = ("band", "i", "j"), ("minor", "node", "c", "n")
 
     def compare(rows: pa.Table) -> Iterator[pa.RecordBatch]:
-        minor, node, c = (rows.column(x).to_numpy() for x in ("minor", "node", "c"))
+        minor, node, c, n = (rows.column(x).to_numpy() for x in parts)
         if minor.all() or not minor.any():
             return
-        sig = np.frombuffer(b"".join(rows.column("sig").to_pylist()), np.uint8).reshape(-1, HASHES)
+        pos = rows.column("pos")[0].as_py()
+        sig = _Signatures(rows.column("sig"), n, percent)
         every, few = np.flatnonzero(~minor), np.flatnonzero(minor)
         for k in range(0, len(few), 32):
             some = few[k : k + 32]
             other = c[some][:, None] != c[every][None, :]
             if other.any():
-                same = (sig[some][:, None, :] == sig[every][None, :, :]).sum(2)
-                x, y = np.nonzero(other & (same >= least))
-                if len(x):
-                    a, b = node[some[x]], node[every[y]]
+                x, y = np.nonzero(other & sig.close(some[:, None], sig, every[None, :]))
+                a, b = some[x], every[y]
+                own = (sig.bands[a] == sig.bands[b]).argmax(1) == pos
+                own &= sig.near(a, sig, b)
+                if own.any():
+                    a, b = node[a[own]], node[b[own]]
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["u", "v"])
 
     def starts(rows: pa.Table) -> np.ndarray:
@@ -161,24 +202,20 @@ class _Search:
     def __init__(self, docs: DataFrame, scratch: Scratch, k: int, percent: int):
         self.docs, self.scratch, self.k, self.percent, self.n = docs.select(F.col("doc_id").cast("long"), "text"), scratch, k, percent, 0
         self.signed = scratch.table(signatures(docs, k), "signed")
+        self.tasks = self.signed.count() // ROWS_A_TASK + 1
         have = self.signed.where("node is not null and doc_id is not null")
-        self.nodes = scratch.table(have.groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig")), "nodes")
+        self.nodes = scratch.table(have.groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n")), "nodes", self.tasks)
 
-    def _table(self, df: DataFrame, name: str) -> DataFrame:
+    def _table(self, df: DataFrame, name: str, tasks: int | None = None) -> DataFrame:
+        """A table of about as many rows as there are documents, or of ``tasks`` tasks."""
         self.n += 1
-        return self.scratch.table(df, f"{name}-{self.n}")
-
-    @property
-    def least(self) -> int:
-        """Equal minima that a pair at the threshold has but for five standard deviations."""
-        s = self.percent / 100
-        return int(HASHES * s - 5 * (HASHES * s * (1 - s)) ** 0.5)
+        return self.scratch.table(df, f"{name}-{self.n}", tasks or self.tasks)
 
     def alike(self, pairs: DataFrame) -> DataFrame:
         """Pairs (u, v) whose signatures are near the threshold or above."""
-        sig = self.nodes.select("node", "sig")
-        pairs = pairs.join(sig.toDF("u", "sig_u"), "u").join(sig.toDF("v", "sig_v"), "v").mapInArrow(_alike, "u long, v long, same long")
-        return pairs.where(F.col("same") >= self.least).select("u", "v")
+        sig, percent = self.nodes.select("node", "sig", "n"), self.percent
+        both = pairs.join(sig.toDF("u", "sig_u", "n_u"), "u").join(sig.toDF("v", "sig_v", "n_v"), "v")
+        return both.mapInArrow(lambda it: _alike(it, percent), "u long, v long")
 
     def links(self, pairs: DataFrame) -> DataFrame:
         """Pairs (u, v) of nodes at the threshold or above, decided on their full sets."""
@@ -193,7 +230,7 @@ class _Search:
 
     def run(self) -> DataFrame:
         """(node, component) of all linked nodes."""
-        every = self.nodes.select("node", F.explode("bands").alias("band"))
+        every = self.nodes.select("node", F.posexplode("bands").alias("pos", "band"))
         shared = self._table(every.groupBy("band").agg(F.min("node").alias("first"), F.count("*").alias("n")).where("n > 1").drop("n"), "shared")
         members = self._table(every.join(shared, "band"), "members")
         pairs = members.where("node <> first").select(F.least("first", "node").alias("u"), F.greatest("first", "node").alias("v")).distinct()
@@ -204,7 +241,7 @@ class _Search:
 
     def across(self, members: DataFrame, comp: DataFrame) -> DataFrame:
         """Candidate pairs of different components that share a bucket."""
-        own = self._table(members.select("band", "node").join(comp, "node", "left").select("band", "node", F.coalesce("component", "node").alias("c")), "own")
+        own = self._table(members.select("pos", "band", "node").join(comp, "node", "left").select("pos", "band", "node", F.coalesce("component", "node").alias("c")), "own")
         sizes = own.groupBy("band", "c").agg(F.count("*").alias("n"))
         top = sizes.groupBy("band").agg(F.max(F.struct("n", "c")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("k")).where("k > 1")
         size = lambda c: F.ceil(c / F.lit(BLOCK)).cast("int")
@@ -214,10 +251,10 @@ class _Search:
         # each block of all members meets each block of minor ones
         at = F.when(F.col("minor"), F.transform(F.sequence(F.lit(0), F.col("ni") - 1), lambda i: F.struct(i.alias("i"), block(F.col("nj")).alias("j"))))
         at = at.otherwise(F.transform(F.sequence(F.lit(0), F.col("nj") - 1), lambda j: F.struct(block(F.col("ni")).alias("i"), j.alias("j"))))
-        rows = rows.select("band", "node", "c", "minor", F.explode(at).alias("at")).select("band", "at.i", "at.j", "node", "c", "minor")
-        rows = rows.join(self.nodes.select("node", "sig"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-        least = self.least
-        return rows.mapInArrow(lambda it: _blocks(it, least), "u long, v long").distinct()
+        rows = rows.select("pos", "band", "node", "c", "minor", F.explode(at).alias("at")).select("pos", "band", "at.i", "at.j", "node", "c", "minor")
+        rows = rows.join(self.nodes.select("node", "sig", "n"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+        percent = self.percent
+        return rows.mapInArrow(lambda it: _blocks(it, percent), "u long, v long").distinct()
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch, k: int = 5, percent: int = 80) -> DataFrame:

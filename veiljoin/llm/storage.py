@@ -37,9 +37,13 @@ class Scratch:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def table(self, df: DataFrame, name: str) -> DataFrame:
-        """Write ``df`` once and return a scan of it: lost executors recompute nothing before it."""
+    def table(self, df: DataFrame, name: str, tasks: int | None = None) -> DataFrame:
+        """Write ``df`` once and return a scan of it: lost executors recompute nothing before it.
+
+        ``tasks`` bounds the files of a table whose size is known to be small.
+        """
         where = self.path(name)
+        df = df.coalesce(max(1, tasks)) if tasks is not None else df
         df.write.mode("overwrite").parquet(where)
         return self.spark.read.schema(df.schema).parquet(where)
 
