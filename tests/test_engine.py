@@ -212,3 +212,30 @@ def test_tuple_lists_hardly_name_outsiders(spark):
     got = registry.queries()["attack_tuple_lists"](spark, SMALL).first()["listed"]
     any_rule = registry.queries()["flt_multi_shared"](spark, SMALL).count()
     assert got < any_rule
+
+
+def test_network_audit_and_coverage(spark):
+    from veiljoin.plans.network import Network
+    from veiljoin.sources import sites
+
+    e = sites.scatter(tables.load(spark, SMALL, "events").select("event_id", "user_id", "event_type", "value"), "event_id", 8)
+    q = Network(spark, e, "user_id", sites.policy(spark)).query("q")
+    cohort = q.select("event_type = 'error' and value > 50")
+    facts = q.semi_join(cohort)
+    assert facts.select("token").distinct().count() == cohort.count() == 15
+    a = {r["site_id"]: r for r in q.audit().collect()}
+    assert len(a) == 8 and a[7]["action"] == "ship_all"
+    out = q.release(facts, ["event_type"], {"facts": F.count("*")}, 1)
+    assert "token" not in out.columns and {r["sites_asked"] for r in out.collect()} == {8}
+
+
+def test_sql_functions_match_python(spark):
+    from veiljoin.functions.sql import register
+
+    assert len(register(spark)) == 8
+    r = spark.sql("SELECT vj_range_for(2D, 1e5D, 1D) a, vj_fp_min(1e9D, 1e6D, 1e5D) b, vj_fp_min(1e6D, 1e6D, 1e5D) c, vj_fp_all_of(1e6D, 1e5D, 4D, 4D) d").first()
+    assert r["a"] == pytest.approx(sizing.range_for(2, 1e5)) and r["b"] == pytest.approx(sizing.fp_min(1e9, 1e6, 1e5)) and r["c"] is None
+    assert r["d"] == pytest.approx(sizing.fp_all_of(1e6, 1e5, 4, 4))
+    inner, outer = TEST_KEY.pads()
+    got = spark.sql(f"SELECT lower(hex(vj_hmac('hello', X'{inner.hex()}', X'{outer.hex()}'))) h, vj_short_code(vj_hmac('hello', X'{inner.hex()}', X'{outer.hex()}'), 20) c").first()
+    assert got["h"] == "e4b179bfd04e5aa4591828abbe291cdd0ffed6a08f4edc91f7c8172ac5b450dd" and got["c"] == 936727
