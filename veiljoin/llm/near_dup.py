@@ -36,6 +36,8 @@ HASHES = BANDS * ROWS
 SKETCH = 2048
 WIDTH = HASHES + SKETCH // 8
 BLOCK = 512
+#: Size of the bit field of wanted document ids: 8 MB, whatever the data.
+FILTER_BITS = 1 << 26
 #: Rows of a few hundred bytes that one task takes well.
 ROWS_A_TASK = 8_000
 _RNG = np.random.Generator(np.random.PCG64(99))
@@ -98,16 +100,16 @@ def signatures(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(lambda it: _sign(it, k), SIGNED)
 
 
-def _sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+def _sets(batches: Iterator[pa.RecordBatch], k: int, wanted: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Sets of the documents whose id has its bit in ``wanted``."""
     for batch in batches:
-        for part in textkit.slices(batch):
+        ids = batch.column("doc_id").fill_null(-1).to_numpy(zero_copy_only=False)
+        at = ids & (FILTER_BITS - 1)
+        picked = batch.filter(pa.array((wanted[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1))
+        for part in textkit.slices(picked):
             value, bound = textkit.gram_sets(textkit.words(*textkit.text_bytes(part.column("text")), True), k)
-            nodes, sets = [], []
-            for i, node in enumerate(part.column("node").to_pylist()):
-                own = value[bound[i] : bound[i + 1]]
-                if len(own) and set_hash(own) == node:
-                    nodes.append(node), sets.append(own.tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(sets, pa.binary())], ["node", "shingles"])
+            own = [value[bound[i] : bound[i + 1]] for i in range(part.num_rows)]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([set_hash(x) if len(x) else None for x in own], pa.int64()), pa.array([x.tobytes() for x in own], pa.binary())], ["rep", "node", "shingles"])
         textkit.release()
 
 
@@ -223,8 +225,15 @@ class _Search:
         ids = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
         wanted = self._table(ids.join(self.nodes.select("node", "rep"), "node"), "wanted")
         k, percent = self.k, self.percent
-        texts = self.docs.join(wanted, self.docs["doc_id"] == wanted["rep"]).select("node", "text")
-        sets = self._table(texts.mapInArrow(lambda it: _sets(it, k), "node long, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "sets")
+        # a bit field of fixed size keeps texts that are not wanted from being hashed and sent; the join decides
+        code = F.pmod("rep", F.lit(FILTER_BITS)) + 1
+        field = wanted.groupBy(F.bitmap_bucket_number(code).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(code)).alias("bits"))
+        bits = np.zeros(FILTER_BITS // 8, np.uint8)
+        for r in field.collect():  # FILTER_BITS / 8 bytes at most
+            bits[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["bits"], np.uint8)
+        held = self.docs.sparkSession.sparkContext.broadcast(bits)
+        found = self.docs.mapInArrow(lambda it: _sets(it, k, held.value), "rep long, node long, shingles binary")
+        sets = self._table(found.join(wanted, ["node", "rep"]).groupBy("node").agg(F.first("shingles").alias("shingles")), "sets")
         both = near.join(sets.toDF("u", "set_u"), "u").join(sets.toDF("v", "set_v"), "v")
         return self._table(both.mapInArrow(lambda it: _confirm(it, percent), "u long, v long"), "links")
 
