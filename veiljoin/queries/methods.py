@@ -99,7 +99,7 @@ def flt_bitmap_build(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _positions(spark, filters.build_bitmap(_members(spark, sf_dir)))
 
 
-@query(f"SELECT count(*) AS used, round(count(*) / {N}.0, 6) AS share, {N / 8} AS bytes_bitmap FROM {_M}")
+@query(f"SELECT count(*) AS used, round(count(*) / {N}.0, 6) AS share, {N / 8}::DOUBLE AS bytes_bitmap FROM {_M}")
 def flt_bitmap_popcount(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filters.stats(filters.build_bitmap(_members(spark, sf_dir)), N).select("used", F.round("share", 6).alias("share"), "bytes_bitmap")
 
