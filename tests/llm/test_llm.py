@@ -219,6 +219,29 @@ def test_near_duplicates_find_every_link(spark, k, seed):
     assert all(r["kept"] == (r["doc_id"] == r["component_id"]) for r in got)
 
 
+def test_pairs_that_share_a_bucket_are_never_suppressed():
+    """Also pairs whose signature bytes agree in a band before the first one they share."""
+    rng = np.random.default_rng(5)
+    hard = 0
+    for _ in range(2500):
+        v = rng.integers(0, 2**63, 106, dtype=np.uint64)
+        low = [near_dup.minima(v[:100]), near_dup.minima(v[6:])]
+        shared = np.flatnonzero((low[0].reshape(32, 4) == low[1].reshape(32, 4)).all(1))
+        byte = np.flatnonzero((low[0].astype(np.uint8).reshape(32, 4) == low[1].astype(np.uint8).reshape(32, 4)).all(1))
+        if not len(shared) or byte[0] == shared[0]:
+            continue
+        hard += 1
+        keys = [[int(x.reshape(32, 4)[b].astype(np.uint64) @ np.array([1, 3, 5, 7], np.uint64)) * 32 + b for b in range(32)] for x in low]
+        sig = [x.astype(np.uint8).tobytes() + near_dup.parity(y).tobytes() for x, y in zip(low, (v[:100], v[6:]))]
+        found = []
+        for pos in shared:
+            at = [(0, False), (1, False), (1, True)]
+            rows = pa.RecordBatch.from_pylist([{"pos": int(pos), "band": keys[0][pos], "i": 0, "j": 0, "node": x, "c": x, "minor": m, "sig": sig[x], "n": 100, "bands": keys[x]} for x, m in at])
+            found += [p for b in near_dup._blocks(iter([rows]), 80) for p in b.to_pylist()]
+        assert found == [{"u": 0, "v": 1}]
+    assert hard
+
+
 def test_near_duplicates_edges(spark, odd, empty):
     got = [tuple(r) for r in near_dup.near_duplicates(odd, Scratch(spark, "t"), 2).collect()]
     by = {r[0]: r for r in got}

@@ -119,7 +119,6 @@ class _Signatures:
     def __init__(self, sig: pa.ChunkedArray | pa.Array, n: np.ndarray, percent: int):
         raw = np.frombuffer(b"".join(sig.to_pylist()), np.uint8).reshape(-1, WIDTH)
         self.minima = np.ascontiguousarray(raw[:, :HASHES])
-        self.bands = self.minima.view(np.uint32)  # a band's four minima side by side
         self.odd = np.ascontiguousarray(raw[:, HASHES:]).view(np.uint64)
         self.n, self.percent = n, percent
         s = percent / 100
@@ -157,7 +156,8 @@ def _confirm(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Rec
 def _blocks(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
     """Per (band, i, j), in sorted rows: pairs of different components that may be at the threshold.
 
-    A pair is given by the first of the bands that it shares.
+    A pair is given by the first of the bands that it shares, by the keys of the buckets: the
+    bytes of the minima in a signature also agree in bands that the pair does not share.
     """
     keys, parts = ("band", "i", "j"), ("minor", "node", "c", "n")
 
@@ -167,6 +167,7 @@ def _blocks(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Reco
             return
         pos = rows.column("pos")[0].as_py()
         sig = _Signatures(rows.column("sig"), n, percent)
+        bands = rows.column("bands").combine_chunks().flatten().to_numpy().reshape(-1, BANDS)
         every, few = np.flatnonzero(~minor), np.flatnonzero(minor)
         for k in range(0, len(few), 32):
             some = few[k : k + 32]
@@ -174,7 +175,7 @@ def _blocks(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Reco
             if other.any():
                 x, y = np.nonzero(other & sig.close(some[:, None], sig, every[None, :]))
                 a, b = some[x], every[y]
-                own = (sig.bands[a] == sig.bands[b]).argmax(1) == pos
+                own = (bands[a] == bands[b]).argmax(1) == pos
                 own &= sig.near(a, sig, b)
                 if own.any():
                     a, b = node[a[own]], node[b[own]]
@@ -261,7 +262,7 @@ class _Search:
         at = F.when(F.col("minor"), F.transform(F.sequence(F.lit(0), F.col("ni") - 1), lambda i: F.struct(i.alias("i"), block(F.col("nj")).alias("j"))))
         at = at.otherwise(F.transform(F.sequence(F.lit(0), F.col("nj") - 1), lambda j: F.struct(block(F.col("ni")).alias("i"), j.alias("j"))))
         rows = rows.select("pos", "band", "node", "c", "minor", F.explode(at).alias("at")).select("pos", "band", "at.i", "at.j", "node", "c", "minor")
-        rows = rows.join(self.nodes.select("node", "sig", "n"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+        rows = rows.join(self.nodes.select("node", "sig", "n", "bands"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
         percent = self.percent
         return rows.mapInArrow(lambda it: _blocks(it, percent), "u long, v long").distinct()
 
