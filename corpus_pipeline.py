@@ -1,7 +1,7 @@
 """A corpus pipeline of five stages over ``documents``; each stage's rows are the next one's input.
 
 1. language: the byte network labels every document; those without a language go.
-2. lines: multi-line chunks that repeat across the corpus are removed.
+2. lines: passages of two or more lines that an earlier place has are removed.
 3. near_duplicates: one document of each group at 0.8 on five-word shingles stays.
 4. decontamination: documents that hold 0.8 of a benchmark item's five-word shingles go.
 5. mixing: each document with the words that the mix of all sources plays.
@@ -33,7 +33,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without repeated line chunks; documents of which nothing is left go."""
+    """Texts without repeated passages of lines; documents of which nothing is left go."""
     out = line_chunks.dedup_lines(docs.select(*_columns(docs)), Scratch(spark, "pipeline-lines"))
     out = out.where((F.col("n_removed") == 0) | (F.trim("text_kept") != "")).withColumn("text", F.col("text_kept"))
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*_columns(docs))

@@ -324,6 +324,22 @@ def test_line_chunks(spark, odd, empty):
     assert line_chunks.dedup_lines(empty, Scratch(spark, "t")).count() == 0
 
 
+def test_short_passages_are_removed_in_any_surroundings(spark):
+    rng = random.Random(4)
+    rows, want = [], {}
+    for n in range(2, 9):
+        for _ in range(6):
+            passage = [f"p{rng.randrange(10**9)}" for _ in range(n)]
+            for first in (True, False):
+                around = [[f"s{rng.randrange(10**9)}" for _ in range(rng.randrange(1, 5))] for _ in range(2)]
+                rows.append((len(rows), "\n".join(around[0] + passage + around[1]), None, None))
+                want[rows[-1][0]] = "\n".join(around[0] + (passage if first else []) + around[1])
+    rows += [(1000, "a\na\na\na\na", None, None), (1001, "b\nc\nb\nc\nb", None, None)]
+    want |= {1000: "a\na", 1001: "b\nc"}
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.lines(spark, documents(spark, rows), SMALL).collect()}
+    assert got == want
+
+
 # 7 -------------------------------------------------------------------------------------------
 
 

@@ -6,6 +6,13 @@ alone and survive lines inserted elsewhere.  A chunk of two or more lines that o
 more than once in the corpus stays where it comes first, in order of (doc_id, md5 of the
 text, position), and is removed elsewhere; equality is decided on the bytes of the chunk.
 
+One phase of such bounds misses most passages shorter than about twice 1 / divisor lines.
+Without a divisor the bounds of all phases are taken: where a chunk starts before a line and
+ends after a line by those lines' hashes alone, enough phases make a chunk of each two
+neighbouring lines, so these pairs are the chunks.  Every passage of two or more lines is then
+found, whatever surrounds it, and a line is removed only where an equal one comes before.
+A pair that overlaps its own first occurrence stays.
+
 Defined cases: null or empty text has no lines; a null doc_id comes before all others;
 rows equal in doc_id and text are one document stated twice and get the same result; an
 empty table gives an empty result; other columns are carried along untouched.
@@ -33,13 +40,23 @@ def chunked(docs: DataFrame, divisor: int = 4) -> DataFrame:
     return body.withColumn("spans", spans).drop("ends")
 
 
-def occurrences(docs: DataFrame, divisor: int) -> DataFrame:
-    """One row per chunk of two or more lines: doc_id, text_md5, idx, chunk, hash."""
+def neighbours(docs: DataFrame) -> DataFrame:
+    """One row per two neighbouring lines: doc_id, text_md5, idx, n, chunk, hash."""
+    body = docs.where(F.length("text") > 0).select("doc_id", F.md5("text").alias("text_md5"), F.split("text", "\n").alias("lines")).where(F.size("lines") > 1)
+    pair = lambda i: F.concat_ws("\n", F.col("lines")[i], F.col("lines")[i + 1])
+    one = body.select(*KEY, F.posexplode(F.transform(F.sequence(F.lit(0), F.size("lines") - 2), pair)).alias("idx", "chunk"))
+    return one.select(*KEY, "idx", F.lit(2).alias("n"), "chunk", F.xxhash64("chunk").alias("hash"))
+
+
+def occurrences(docs: DataFrame, divisor: int | None) -> DataFrame:
+    """One row per chunk of two or more lines: doc_id, text_md5, idx, n, chunk, hash."""
+    if divisor is None:
+        return neighbours(docs)
     one = chunked(docs, divisor).select(*KEY, F.size("lines").alias("n_lines"), F.posexplode(F.filter(F.transform("spans", lambda s: F.struct(s["at"].alias("at"), s["n"].alias("n"), F.array_join(F.slice(F.col("lines"), s["at"] + 1, s["n"]), "\n").alias("chunk"))), lambda s: s["n"] > 1)).alias("pos", "s"))
     return one.select(*KEY, F.col("s.at").alias("idx"), F.col("s.n").alias("n"), F.col("s.chunk").alias("chunk"), F.xxhash64("s.chunk").alias("hash"))
 
 
-def repeated_chunks(docs: DataFrame, scratch: Scratch, divisor: int = 4) -> DataFrame:
+def repeated_chunks(docs: DataFrame, scratch: Scratch, divisor: int | None = None) -> DataFrame:
     """Chunks to remove: doc_id, text_md5, cut - array of (first line, number of lines)."""
     found = occurrences(docs, divisor)
     # counts of hashes first: only chunks whose hash repeats send their bytes
@@ -48,18 +65,19 @@ def repeated_chunks(docs: DataFrame, scratch: Scratch, divisor: int = 4) -> Data
     again = scratch.table(found.join(common, "hash", "left_semi"), "again")
     first = again.groupBy("hash", "chunk").agg(F.min(F.struct(*KEY, "idx")).alias("first"), F.count("*").alias("c")).where("c > 1").drop("c")
     first = scratch.table(first, "first")  # so that both sides of the join are plain exchanges, which are split where a chunk is hot
-    later = again.join(first, ["hash", "chunk"]).where(~F.struct(*KEY, "idx").eqNullSafe(F.col("first")))
+    own = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_md5") == F.col("first.text_md5")) & (F.col("idx") - F.col("first.idx") < F.col("n"))
+    later = again.join(first, ["hash", "chunk"]).where(~own)
     return later.groupBy(*KEY).agg(F.sort_array(F.collect_set(F.struct("idx", "n"))).alias("cut"))
 
 
-def dedup_lines(docs: DataFrame, scratch: Scratch, divisor: int = 4) -> DataFrame:
+def dedup_lines(docs: DataFrame, scratch: Scratch, divisor: int | None = None) -> DataFrame:
     """``docs`` with text_kept (text without repeated chunks), n_lines and n_removed."""
     cuts = repeated_chunks(docs, scratch, divisor).select(F.col("doc_id").alias("_id"), F.col("text_md5").alias("_md5"), F.col("cut").alias("_cut"))
     d = docs.withColumn("_key", F.md5("text"))
     d = d.join(cuts, d["doc_id"].eqNullSafe(cuts["_id"]) & (d["_key"] == cuts["_md5"]), "left").drop("_id", "_md5", "_key")
     lines = F.split("text", "\n")
     kept = F.filter(lines, lambda x, i: ~F.exists("_cut", lambda c: (i >= c["idx"]) & (i < c["idx"] + c["n"])))
-    removed = F.aggregate("_cut", F.lit(0), lambda a, c: a + c["n"])
+    removed = F.when(F.col("_cut").isNotNull(), F.size(lines) - F.size(kept))
     return d.withColumns(
         {
             "text_kept": F.when(F.col("_cut").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")),

@@ -75,7 +75,8 @@ FROM m JOIN n USING (item_id) WHERE 100 * n_shared >= 80 * n_item
 def op6_repeated_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Per document: lines, lines removed with repeated chunks, and a digest of what is kept."""
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    out = line_chunks.dedup_lines(docs, Scratch(spark, "lines"))
+    # OP6_SQL states one phase of bounds, which misses most short passages
+    out = line_chunks.dedup_lines(docs, Scratch(spark, "lines"), 4)
     return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.encode(F.coalesce("text_kept", F.lit("")), "UTF-8"), 256).alias("kept_sha256"))
 
 
