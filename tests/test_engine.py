@@ -239,3 +239,21 @@ def test_sql_functions_match_python(spark):
     inner, outer = TEST_KEY.pads()
     got = spark.sql(f"SELECT lower(hex(vj_hmac('hello', X'{inner.hex()}', X'{outer.hex()}'))) h, vj_short_code(vj_hmac('hello', X'{inner.hex()}', X'{outer.hex()}'), 20) c").first()
     assert got["h"] == "e4b179bfd04e5aa4591828abbe291cdd0ffed6a08f4edc91f7c8172ac5b450dd" and got["c"] == 936727
+
+
+def test_classes_cover_all_customers(spark):
+    g = methods._registry(spark, MEDIUM).collect()
+    parent = {r["id"]: r["id"] for r in g}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    first = {}
+    for r in g:
+        a, b = find(r["id"]), find(first.setdefault((r["rule_id"], bytes(r["code"])), r["id"]))
+        parent[max(a, b)] = min(a, b)
+    got = {r["id"]: r["class"] for r in registry.queries()["link_components"](spark, MEDIUM).collect()}
+    people = {r["c_custkey"] for r in tables.load(spark, MEDIUM, "customer").collect()}
+    assert {i // 10 for i in got} == people and got == {i: find(i) for i in parent}
