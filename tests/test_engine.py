@@ -257,3 +257,19 @@ def test_classes_cover_all_customers(spark):
     got = {r["id"]: r["class"] for r in registry.queries()["link_components"](spark, MEDIUM).collect()}
     people = {r["c_custkey"] for r in tables.load(spark, MEDIUM, "customer").collect()}
     assert {i // 10 for i in got} == people and got == {i: find(i) for i in parent}
+
+
+def test_json_roundtrip_writes_all_events(spark, tmp_path, monkeypatch):
+    from veiljoin.queries import basics
+
+    monkeypatch.setattr(basics, "scratch_dir", lambda *_: str(tmp_path))
+    events = tables.load(spark, SMALL, "events")
+    got = registry.queries()["src_csv_json_roundtrip"](spark, SMALL).collect()
+    assert {r["event_n"] for r in got} == {events.where("event_id % 10 = 0").count()}
+    assert spark.read.schema("event_id bigint").json(f"{tmp_path}/events").count() == events.count()
+
+
+def test_trust_sweep_takes_its_cohort_from_the_table(spark):
+    m = tables.load(spark, SMALL, "customer").where("c_custkey % 10 = 0").count()
+    got = {r["target"]: r["n"] for r in registry.queries()["trust_sweep"](spark, SMALL).collect()}
+    assert got == {x: int(round(sizing.range_for(x, m))) for x in got} and m != 150

@@ -45,9 +45,9 @@ def src_event_relation(spark: SparkSession, sf_dir: str) -> DataFrame:
 def src_csv_json_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = scratch_dir(spark, "text")
     load(spark, sf_dir, "nation").write.option("header", True).csv(f"{d}/nation")
-    load(spark, sf_dir, "events").where("event_id % 10 = 0").select("event_id", "event_type").write.json(f"{d}/events")
+    load(spark, sf_dir, "events").select("event_id", "event_type").write.json(f"{d}/events")
     n = spark.read.schema(SCHEMAS["nation"]).option("header", True).csv(f"{d}/nation")
-    e = spark.read.schema("event_id bigint, event_type string").json(f"{d}/events").agg(F.count("*").alias("event_n"))
+    e = spark.read.schema("event_id bigint, event_type string").json(f"{d}/events").where("event_id % 10 = 0").agg(F.count("*").alias("event_n"))
     return n.crossJoin(F.broadcast(e))
 
 

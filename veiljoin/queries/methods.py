@@ -553,11 +553,11 @@ def trust_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows that a site of all customers returns as its target ratio grows: close to 1/ratio of outsiders."""
     p = people(spark, sf_dir)
     out = None
+    m = p.where("c_custkey % 10 = 0").count()
     for lam in (1.2, 1.5, 2.0, 3.0, 5.0, 10.0):
-        m = 150
         n = int(round(sizing.range_for(lam, m)))
         c = p.withColumn("code", ranged_code(F.col("token"), n))
-        members = c.where("c_custkey % 10 = 0 and c_custkey < 1500")
+        members = c.where("c_custkey % 10 = 0")
         hit = filters.probe_list(c, filters.build_list(members), n)
         one = hit.agg(F.lit(lam).alias("target"), F.lit(n).alias("n"), F.count("*").alias("rows_back"))
         out = one if out is None else out.unionByName(one)
