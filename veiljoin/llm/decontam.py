@@ -1,10 +1,9 @@
 """Benchmark decontamination: MinHash containment search of short items in long texts.
 
-Items are partitioned by size in powers of two.  Of an item with q shingles, any text
+One exact prefix filter over items of all sizes replaces a search per size partition.  Of an item with q shingles, any text
 that holds the share t of them holds at least one of its (q - ceil(t*q) + 1) smallest
 under a min-wise hash, so a bottom-k MinHash sketch of that size finds every match,
-whatever the length of the text; a text too small for a size partition is never looked
-at for it.  Candidates are verified on the words of all shingles.
+whatever the length of the text.  Candidates are verified on the words of all shingles.
 
 The items are the stated query set: they are searched for in blocks of bounded bytes,
 each with its own scan, so that no broadcast grows with the data.
