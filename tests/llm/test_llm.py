@@ -454,15 +454,26 @@ def test_windows_against_brute_force(spark, batches):
     assert got == brute_windows(rows)
 
 
+def test_windows_do_not_depend_on_splits(spark):
+    """Lost or gained executors change how scans are split; hits are keyed by document."""
+    text = " ".join(f"w{i}" for i in range(40))
+    rows = [(i, f"{text} u{i % 7}" if i % 3 else " ".join(f"x{i}y{j}" for j in range(20))) for i in range(60)] + [(5, "another text of this id"), (5, text)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    index = window_index.WindowIndex(spark, Scratch(spark, "t"), buckets=4)
+    hits = index.add(docs)
+    got = [sorted(tuple(r) for r in window_index.without(docs.repartition(n), hits).collect()) for n in (1, 3, 11)]
+    assert got[0] == got[1] == got[2] == brute_windows(rows)
+
+
 def test_index_is_incremental_and_compacts(spark):
     t = " ".join(f"w{i}" for i in range(30))
     index = window_index.WindowIndex(spark, Scratch(spark, "t"), buckets=4, fanout=2)
     removed = []
     for i, text in enumerate([t, "new words only " * 3, t + " tail", "other " + t, "x " + t]):
-        out = index.add(spark.createDataFrame([(100 - i, text)], "doc_id long, text string"))
-        removed.append(out.first()["n_removed"])
+        docs = spark.createDataFrame([(100 - i, text)], "doc_id long, text string")
+        removed.append(window_index.without(docs, index.add(docs)).first()["n_removed"])
     assert removed[0] == removed[1] == 0 and removed[2:] == [30, 30, 30]
-    assert len(index.runs) <= 3
+    assert len(index.runs) == 1 and index.compacted == 4
 
 
 def test_window_edges(spark, odd, empty):

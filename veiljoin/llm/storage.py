@@ -9,9 +9,14 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Runtime setting: a finished query's shuffle files go at once, not when their last reference is collected.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def shared_dir(spark: SparkSession) -> str:
     """URI of the folder that the driver and all executors share."""
@@ -21,11 +26,24 @@ def shared_dir(spark: SparkSession) -> str:
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir names no folder that the driver and all executors share")
     made = "file://" + tempfile.mkdtemp(prefix="veiljoin-")
     spark.sparkContext.setCheckpointDir(made)
     return made
 
 
+@contextmanager
+def shuffles_cleaned(spark: SparkSession) -> Iterator[None]:
+    """Queries that end inside leave no shuffle files: what they wrote replaces them."""
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(CLEANUP, before)
+
+
 class Scratch:
     """A private folder below the shared one; removed when the driver ends."""
 
@@ -44,7 +62,8 @@ class Scratch:
         """
         where = self.path(name)
         df = df.coalesce(max(1, tasks)) if tasks is not None else df
-        df.write.mode("overwrite").parquet(where)
+        with shuffles_cleaned(self.spark):
+            df.write.mode("overwrite").parquet(where)
         return self.spark.read.schema(df.schema).parquet(where)
 
     def drop(self, name: str = "") -> None:

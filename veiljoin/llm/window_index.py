@@ -5,10 +5,12 @@ each sorted by hash and split by the hash's leading bits into buckets.  A new ba
 its distinct hashes, packed and sorted, to the bucket they belong to; there they are
 merge-joined with the runs of earlier batches, which are read in place and never shuffled,
 and with each other.  A hit is verified on a second, independent 32-bit hash of the
-window.  What no run holds becomes the batch's own run; ``compact`` merges runs.
+window (96 bits in all).  What no run holds becomes the batch's own run; when ``fanout``
+runs have come together, ``compact`` merges them into one.
 
-Answers are one bit per distinct hash of a chunk of documents, kept in the shared folder;
-a second pass over the batch looks up its chunk's bits and marks the words.
+Hits are rows (doc_id, crc32 of the text, places of windows in the text) in the shared
+folder.  A join on the first two brings them back to the texts, so that nothing depends on
+how a scan deals its rows to tasks, and every hit is read once.
 
 Defined cases: null text has no words; a document of fewer than 13 words has no window;
 a null doc_id keeps all its words and is not indexed; rows of one doc_id are the same
@@ -17,12 +19,11 @@ age and do not shorten each other; an empty table gives an empty result.
 
 from __future__ import annotations
 
-import gc
-import hashlib
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -38,8 +39,11 @@ WINDOW = 13
 CHUNK_BYTES = 4 << 20
 BUCKET_BYTES = 16 << 20
 _SECOND = np.uint64(0xA24BAED4963EE407)
-BLOB = "bucket int, chunk binary, n long, hashes binary, checks binary, docs binary"
-REPLY = "slot int, chunk binary, bucket int, bits binary"
+#: A batch at most: each has its own run, so the index grows by runs of bounded size.
+BATCH_BYTES = 1 << 40
+BATCHES, FANOUT = 3, 2
+BLOB = "bucket int, hashes binary, checks binary, owners binary"
+HITS = "doc_id long, crc long, places array<int>"
 RESULT = "doc_id long, n_words long, n_removed long, kept string"
 
 
@@ -54,18 +58,33 @@ def unpack_sorted(raw: bytes) -> np.ndarray:
     return np.cumsum(d.view(np.uint64).reshape(-1), dtype=np.uint64)
 
 
-def _pack_ids(ids: np.ndarray, index: np.ndarray) -> bytes:
-    """Document ids of a blob: a table of those present and an index of the least width."""
-    used, at = np.unique(index, return_inverse=True)
-    table = ids[used]
-    wide = np.uint16 if len(table) <= 65536 else np.uint32
-    return struct.pack("<II", len(table), wide().itemsize) + table.tobytes() + at.astype(wide).tobytes()
+def _pack_owners(ids: np.ndarray, crcs: np.ndarray, owner: np.ndarray, place: np.ndarray) -> bytes:
+    """Window owners of a blob: a table of the documents present, and a place in the run of all their windows' bounds.
 
-
-def _unpack_ids(raw: bytes) -> np.ndarray:
-    n, wide = struct.unpack_from("<II", raw)
-    table = np.frombuffer(raw, np.int64, n, 8)
-    return table[np.frombuffer(raw, np.uint16 if wide == 2 else np.uint32, offset=8 + 8 * n)]
+    A window is numbered by its document's base, the sum of the largest places before it, plus its place.
+    """
+    used, at = np.unique(owner, return_inverse=True)
+    wide = np.zeros(len(used), np.int64)
+    np.maximum.at(wide, at, place + 1)
+    number = (np.cumsum(wide) - wide)[at] + place
+    table = zlib.compress(pack_sorted(ids[used].view(np.uint64)) + wide.astype(np.uint32).tobytes(), 1) + crcs[used].tobytes()
+    planes = max(1, (int(wide.sum()).bit_length() + 7) // 8)
+    body = np.ascontiguousarray(number.astype(np.uint64).view(np.uint8).reshape(-1, 8)[:, :planes].T).tobytes()
+    return struct.pack("<III", len(used), len(table), planes) + table + body
+
+
+def _unpack_owners(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """doc_id, crc32 of the text and place of each window of a blob."""
+    n, size, planes = struct.unpack_from("<III", raw)
+    table, body = raw[12 : 12 + size], np.frombuffer(raw, np.uint8, offset=12 + size).reshape(planes, -1)
+    head = zlib.decompress(table[: size - 4 * n])
+    ids, wide = unpack_sorted(head[: 8 * n]).view(np.int64), np.frombuffer(head, np.uint32, offset=8 * n).astype(np.int64)
+    number = np.zeros((body.shape[1], 8), np.uint8)
+    number[:, :planes] = body.T
+    number = number.view(np.int64).reshape(-1)
+    end = np.cumsum(wide)
+    at = np.searchsorted(end, number, "right")
+    return ids[at], np.frombuffer(table, np.uint32, n, size - 4 * n)[at], number - (end - wide)[at]
 
 
 def _sorted_groups(h: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -86,16 +105,15 @@ class _Chunk:
     def __init__(self, rows: list[tuple[int, str | None]], k: int):
         rows = sorted(rows, key=lambda r: r[0])
         self.ids = np.array([r[0] for r in rows], np.int64)
-        self.raw = [(r[1] or "").encode() for r in rows]
-        offsets = np.concatenate([[0], np.cumsum([len(x) for x in self.raw])]).astype(np.int64)
+        raw = [(r[1] or "").encode() for r in rows]
+        self.crcs = np.array([zlib.crc32(x) for x in raw], np.uint32)
+        offsets = np.concatenate([[0], np.cumsum([len(x) for x in raw])]).astype(np.int64)
         hashes, checks, owners, places = [], [], [], []
-        self.n_words = np.zeros(len(rows), np.int64)
         i = 0
         while i < len(rows):  # in slices, to keep the passes in cache
             j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + 2 * textkit.SLICE, "right")) - 1)
-            data = np.frombuffer(b"".join(self.raw[i:j]), np.uint8)
+            data = np.frombuffer(b"".join(raw[i:j]), np.uint8)
             w = textkit.words(data, offsets[i : j + 1] - offsets[i], False)
-            self.n_words[i:j] = np.diff(w.first)
             h, at = textkit.grams(w, k)
             c, _ = textkit.grams(w, k, textkit.mix(w.hash ^ _SECOND))
             owner = np.searchsorted(w.first, at, "right") - 1
@@ -103,13 +121,11 @@ class _Chunk:
             i = j
         self.h, self.c = np.concatenate(hashes), np.concatenate(checks)
         self.owner, self.place = np.concatenate(owners), np.concatenate(places)
-        del hashes, checks, owners, places
-        self.order, self.first = _sorted_groups(self.h, self.c)
-        self.key = hashlib.blake2b(self.ids.tobytes() + self.h.tobytes(), digest_size=12).digest()
+        self.order = np.argsort(self.h, kind="stable")
 
     def bounds(self, buckets: int) -> np.ndarray:
         edges = (np.arange(1, buckets, dtype=np.uint64)) * np.uint64(2**64 // buckets)
-        return np.concatenate([[0], np.searchsorted(self.h[self.order[self.first]], edges), [len(self.first)]])
+        return np.concatenate([[0], np.searchsorted(self.h[self.order], edges), [len(self.order)]])
 
 
 def _chunks(batches: Iterator[pa.RecordBatch], k: int, limit: int) -> Iterator[_Chunk]:
@@ -129,19 +145,17 @@ def _chunks(batches: Iterator[pa.RecordBatch], k: int, limit: int) -> Iterator[_
 
 
 def _send(batches: Iterator[pa.RecordBatch], k: int, buckets: int, limit: int) -> Iterator[pa.RecordBatch]:
-    names = ["bucket", "chunk", "n", "hashes", "checks", "docs"]
+    names = [x.split()[0] for x in BLOB.split(", ")]
     for chunk in _chunks(batches, k, limit):
-        at = chunk.order[chunk.first]
-        h, c, o = chunk.h[at], chunk.c[at], chunk.owner[at]
+        h, c, o, p = (x[chunk.order] for x in (chunk.h, chunk.c, chunk.owner, chunk.place))
         edge = chunk.bounds(buckets)
-        out = [[], [], [], [], [], []]
+        out = [[], [], [], []]
         for b in np.flatnonzero(np.diff(edge)):
             s = slice(edge[b], edge[b + 1])
-            for column, x in zip(out, (int(b), chunk.key, int(edge[b + 1] - edge[b]), pack_sorted(h[s]), c[s].tobytes(), _pack_ids(chunk.ids, o[s]))):
+            for column, x in zip(out, (int(b), pack_sorted(h[s]), c[s].tobytes(), _pack_owners(chunk.ids, chunk.crcs, o[s], p[s]))):
                 column.append(x)
         if out[0]:
-            kinds = [pa.int32(), pa.binary(), pa.int64(), pa.binary(), pa.binary(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, kinds)], names)
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, [pa.int32(), pa.binary(), pa.binary(), pa.binary()])], names)
 
 
 class Run:
@@ -184,13 +198,12 @@ def _held(h: np.ndarray, c: np.ndarray, old_h: np.ndarray, old_c: np.ndarray) ->
     return found
 
 
-def _merge(blobs: pa.Table, runs: list[str], new: str | None, slots: int) -> pa.Table:
-    """Joins a bucket's new hashes with all runs; writes the new run; answers one bit per hash."""
+def _merge(blobs: pa.Table, runs: list[str], new: str | None) -> pa.Table:
+    """Joins a bucket's new hashes with all runs; writes the new run; gives the places of windows that are not the first."""
     bucket = blobs.column("bucket")[0].as_py()
-    sizes = blobs.column("n").to_pylist()
     h = np.concatenate([unpack_sorted(x.as_py()) for x in blobs.column("hashes")])
     c = np.concatenate([np.frombuffer(x.as_py(), np.uint32) for x in blobs.column("checks")])
-    d = np.concatenate([_unpack_ids(x.as_py()) for x in blobs.column("docs")])
+    d, crc, place = (np.concatenate(x) for x in zip(*(_unpack_owners(x.as_py()) for x in blobs.column("owners"))))
     order, first = _sorted_groups(h, c)
     oldest = np.minimum.reduceat(d[order], first)
     group = np.repeat(np.arange(len(first)), np.diff(np.append(first, len(order))))
@@ -202,47 +215,50 @@ def _merge(blobs: pa.Table, runs: list[str], new: str | None, slots: int) -> pa.
     later[order] = known[group] | (d[order] > oldest[group])
     if new:
         Run.write(new, bucket, uh[~known], uc[~known])
-    bits, at = [], 0
-    for n in sizes:
-        bits.append(np.packbits(later[at : at + n]).tobytes())
-        at += n
-    keys = blobs.column("chunk").to_pylist()
-    slot = [int.from_bytes(x[:4], "little") % slots for x in keys]
-    del h, c, d, order, group, uh, uc, known
+    del h, c, order, group, uh, uc, known
+    d, crc, place = d[later], crc[later], place[later].astype(np.int32)
+    by = np.lexsort((place, crc, d))
+    d, crc, place = d[by], crc[by], place[by]
+    first = np.flatnonzero(np.concatenate([[True], (d[1:] != d[:-1]) | (crc[1:] != crc[:-1])])) if len(d) else np.zeros(0, np.int64)
+    bounds = pa.array(np.append(first, len(d)), pa.int32())
     textkit.release()
-    return pa.table({"slot": pa.array(slot, pa.int32()), "chunk": pa.array(keys, pa.binary()), "bucket": pa.array([bucket] * len(keys), pa.int32()), "bits": pa.array(bits, pa.binary())})
+    return pa.table({"doc_id": pa.array(d[first]), "crc": pa.array(crc[first].astype(np.int64)), "places": pa.ListArray.from_arrays(bounds, pa.array(place))})
 
 
-def _mark(batches: Iterator[pa.RecordBatch], k: int, buckets: int, limit: int, replies: str, slots: int) -> Iterator[pa.RecordBatch]:
-    fs, root = pafs.FileSystem.from_uri(replies)
-    for chunk in _chunks(batches, k, limit):
-        later = np.zeros(len(chunk.first), bool)
-        edge = chunk.bounds(buckets)
-        if len(chunk.first):
-            where = f"{root}/slot={int.from_bytes(chunk.key[:4], 'little') % slots}"
-            got = pq.read_table(where, filesystem=fs, partitioning=None, filters=[("chunk", "=", chunk.key)])
-            answer = dict(zip(got.column("bucket").to_pylist(), got.column("bits").to_pylist()))
-            for b in np.flatnonzero(np.diff(edge)):
-                if b not in answer:
-                    raise RuntimeError("the rows of this task differ from those of the first pass")
-                n = edge[b + 1] - edge[b]
-                later[edge[b] : edge[b + 1]] = np.unpackbits(np.frombuffer(answer[b], np.uint8), count=n).astype(bool)
-        group = np.repeat(np.arange(len(chunk.first)), np.diff(np.append(chunk.first, len(chunk.order))))
-        doc = chunk.ids[chunk.owner[chunk.order]]
-        hit = chunk.order[later[group] | (doc > doc[chunk.first][group])] if len(group) else np.zeros(0, np.int64)
-        base = np.concatenate([[0], np.cumsum(chunk.n_words)])
-        mark = np.zeros(base[-1] + k + 1, np.int32)
-        start = base[chunk.owner[hit]] + chunk.place[hit]
-        np.add.at(mark, start, 1)
-        np.add.at(mark, start + k, -1)
-        gone = np.cumsum(mark) > 0
-        kept, removed = [], []
-        for i, raw in enumerate(chunk.raw):
-            cut = gone[base[i] : base[i + 1]]
-            words = raw.split()
-            removed.append(int(cut.sum()))
-            kept.append(b" ".join([w for w, x in zip(words, cut.tolist()) if not x] if removed[-1] else words).decode())
-        yield pa.RecordBatch.from_arrays([pa.array(chunk.ids), pa.array(chunk.n_words), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
+def _mark(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """Rows (doc_id, text, hits: lists of places) without the words that a hit covers."""
+    for batch in batches:
+        for part in textkit.slices(batch):
+            n_words, removed, kept = [], [], []
+            for text, hits in zip(part.column("text"), part.column("hits")):
+                words = (text.as_py() or "").encode().split()
+                cut = 0
+                if hits.is_valid and len(hits.values):
+                    mark = np.zeros(len(words) + 1, np.int32)
+                    for one in hits.values:
+                        place = one.values.to_numpy()
+                        np.add.at(mark, place, 1)
+                        np.add.at(mark, place + k, -1)
+                    gone = np.cumsum(mark)[:-1] > 0
+                    n_words.append(len(words))
+                    cut = int(gone.sum())
+                    words = [w for w, x in zip(words, gone.tolist()) if not x]
+                else:
+                    n_words.append(len(words))
+                removed.append(cut)
+                kept.append(b" ".join(words).decode())
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n_words, pa.int64()), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
+        textkit.release()
+
+
+def without(docs: DataFrame, hits: DataFrame, k: int = WINDOW) -> DataFrame:
+    """doc_id, n_words, n_removed, kept of every row of ``docs``, by its hits."""
+    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    own = hits.groupBy("doc_id", "crc").agg(F.collect_list("places").alias("hits"))  # bounded by one text's words
+    named = docs.where("doc_id is not null").withColumn("crc", F.crc32(F.encode(F.coalesce("text", F.lit("")), "UTF-8")))
+    marked = named.join(own, ["doc_id", "crc"], "left").select("doc_id", "text", "hits").mapInArrow(lambda it: _mark(it, k), RESULT)
+    words = F.filter(F.split(F.coalesce("text", F.lit("")), "[ \t-\r]+"), lambda x: x != "")
+    return marked.unionByName(docs.where("doc_id is null").select("doc_id", F.size(words).cast("long").alias("n_words"), F.lit(0).cast("long").alias("n_removed"), F.array_join(words, " ").alias("kept")))
 
 
 class WindowIndex:
@@ -251,32 +267,27 @@ class WindowIndex:
     def __init__(self, spark: SparkSession, scratch: Scratch, k: int = WINDOW, buckets: int = 64, chunk_bytes: int = CHUNK_BYTES, fanout: int = 8):
         self.spark, self.scratch, self.k, self.buckets, self.chunk_bytes, self.fanout = spark, scratch, k, buckets, chunk_bytes, fanout
         self.runs: list[str] = []
-        self.n = 0
+        self.n = self.compacted = 0
 
-    def add(self, docs: DataFrame, stable: bool = False, keep_run: bool = True) -> DataFrame:
-        """Removes from a batch what earlier batches, or smaller ids of its own, have; indexes the rest.
+    def add(self, docs: DataFrame, keep_run: bool = True) -> DataFrame:
+        """Hits of a batch: windows that earlier batches, or smaller ids of its own, have; the rest is indexed.
 
-        ``stable``: a table scan that gives each task the same rows whenever it is read;
-        anything else is written down first.  Rows with null ids must not be in it.
+        Rows with null ids are left out.
         """
         self.n += 1
-        docs = docs.select(F.col("doc_id").cast("long"), "text")
-        if not stable:
-            docs = self.scratch.table(docs, f"batch-{self.n}")
-        k, buckets, limit, runs, slots = self.k, self.buckets, self.chunk_bytes, list(self.runs), 64
+        docs = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
+        k, buckets, limit, runs = self.k, self.buckets, self.chunk_bytes, list(self.runs)
         new = self.scratch.path(f"run-{self.n}-{uuid.uuid4().hex[:8]}") if keep_run else None
-        sent = docs.mapInArrow(lambda it: _send(it, k, buckets, limit), BLOB)
-        replies = sent.groupBy("bucket").applyInArrow(lambda t: _merge(t, runs, new, slots), REPLY)
-        where = self.scratch.path(f"reply-{self.n}")
-        replies.write.mode("overwrite").partitionBy("slot").parquet(where)
+        sent = docs.mapInArrow(lambda it: _send(it, k, buckets, limit), BLOB).repartition(buckets, "bucket")
+        hits = self.scratch.table(sent.groupBy("bucket").applyInArrow(lambda t: _merge(t, runs, new), HITS), f"hits-{self.n}")
         if new:
             self.runs.append(new)
-            if len(self.runs) > self.fanout:
+            if len(self.runs) >= self.fanout:
                 self.compact()
-        return docs.mapInArrow(lambda it: _mark(it, k, buckets, limit, where, slots), RESULT)
+        return hits
 
     def compact(self) -> None:
-        """Merges all runs into one; the old ones go."""
+        """Merges all runs into one, bucket by bucket; the old ones go."""
         if len(self.runs) < 2:
             return
         runs, new = list(self.runs), self.scratch.path(f"run-{self.n}-{uuid.uuid4().hex[:8]}")
@@ -290,8 +301,9 @@ class WindowIndex:
                     Run.write(new, b, h[order[first]], c[order[first]])
                     yield pa.RecordBatch.from_arrays([pa.array([b], pa.int64())], ["id"])
 
-        self.spark.range(0, self.buckets, 1, min(self.buckets, 256)).mapInArrow(merge, "id long").count()
+        self.spark.range(0, self.buckets, 1, self.buckets // 4 + 1).mapInArrow(merge, "id long").count()
         self.runs = [new]
+        self.compacted += 1
         for r in runs:
             self.scratch.drop(r.removeprefix(self.scratch.root + "/"))
 
@@ -305,28 +317,23 @@ def id_ranges(docs: DataFrame, n: int) -> list[Column]:
     return [(d.isNotNull() if a is None else d > a) & (F.lit(True) if b is None else d <= b) for a, b in zip(edges, edges[1:])]
 
 
-def dedup_windows(docs: DataFrame, scratch: Scratch, k: int = WINDOW, batches: int = 3, stable: bool = False, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
+def dedup_windows(docs: DataFrame, scratch: Scratch, k: int = WINDOW, batches: int = BATCHES, stable: bool = False, bucket_bytes: int = BUCKET_BYTES, fanout: int = FANOUT) -> DataFrame:
     """doc_id, n_words, n_removed, kept: every word goes that a window shares with a smaller doc_id.
 
-    The table is taken in as ``batches`` ranges of ascending ids, so that all earlier runs
-    are of smaller ids.
+    The table is taken in as ``batches`` ranges of ascending ids or more, if these exceed
+    BATCH_BYTES, so that all earlier runs are of smaller ids.  ``stable``: the table gives
+    the same rows whenever it is read; anything else is written down first.
     """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long"), "text")
     if not stable:
         docs = scratch.table(docs, "docs")
-    total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    buckets = 1 << max(6, (int(total) // bucket_bytes).bit_length())
-    index = WindowIndex(spark, scratch, k, buckets)
-    out, ranges = [], id_ranges(docs.where("doc_id is not null"), batches)
-    for i, one in enumerate(ranges):
-        out.append(index.add(docs.where(one), True, i + 1 < len(ranges)))
-        gc.collect()  # a finished batch's shuffle files can go
-        spark.sparkContext._jvm.System.gc()
-    nameless = docs.where("doc_id is null").select("doc_id", "text")
-    words = F.filter(F.split(F.coalesce("text", F.lit("")), "[ \t-\r]+"), lambda x: x != "")
-    out.append(nameless.select("doc_id", F.size(words).cast("long").alias("n_words"), F.lit(0).cast("long").alias("n_removed"), F.array_join(words, " ").alias("kept")))
-    result = out[0]
-    for x in out[1:]:
-        result = result.unionByName(x)
-    return result
+    total = int(docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0])
+    batches = max(batches, -(-total // BATCH_BYTES))
+    buckets = 1 << max(4, (total // batches // bucket_bytes).bit_length())
+    index = WindowIndex(spark, scratch, k, buckets, fanout=fanout)
+    ranges = id_ranges(docs.where("doc_id is not null"), batches)
+    hits = [index.add(docs.where(one), i + 1 < len(ranges)) for i, one in enumerate(ranges)]
+    for run in index.runs:  # this index serves one table
+        scratch.drop(run.removeprefix(scratch.root + "/"))
+    return without(docs, reduce(DataFrame.unionByName, hits), k)
