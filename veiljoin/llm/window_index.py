@@ -124,7 +124,7 @@ class _Chunk:
         self.order = np.argsort(self.h, kind="stable")
 
     def bounds(self, buckets: int) -> np.ndarray:
-        edges = (np.arange(1, buckets, dtype=np.uint64)) * np.uint64(2**64 // buckets)
+        edges = (np.arange(1, buckets, dtype=np.uint64)) * np.uint64(2**64 // buckets if buckets > 1 else 0)
         return np.concatenate([[0], np.searchsorted(self.h[self.order], edges), [len(self.order)]])
 
 
@@ -198,8 +198,12 @@ def _held(h: np.ndarray, c: np.ndarray, old_h: np.ndarray, old_c: np.ndarray) ->
     return found
 
 
-def _merge(blobs: pa.Table, runs: list[str], new: str | None) -> pa.Table:
-    """Joins a bucket's new hashes with all runs; writes the new run; gives the places of windows that are not the first."""
+def _merge(batches: Iterator[pa.RecordBatch], runs: list[str], new: str | None) -> Iterator[pa.RecordBatch]:
+    """Joins one bucket's new hashes with all runs; writes the new run; gives the places of windows that are not the first."""
+    batches = [x for x in batches if x.num_rows]
+    if not batches:
+        return
+    blobs = pa.Table.from_batches(batches)
     bucket = blobs.column("bucket")[0].as_py()
     h = np.concatenate([unpack_sorted(x.as_py()) for x in blobs.column("hashes")])
     c = np.concatenate([np.frombuffer(x.as_py(), np.uint32) for x in blobs.column("checks")])
@@ -222,7 +226,7 @@ def _merge(blobs: pa.Table, runs: list[str], new: str | None) -> pa.Table:
     first = np.flatnonzero(np.concatenate([[True], (d[1:] != d[:-1]) | (crc[1:] != crc[:-1])])) if len(d) else np.zeros(0, np.int64)
     bounds = pa.array(np.append(first, len(d)), pa.int32())
     textkit.release()
-    return pa.table({"doc_id": pa.array(d[first]), "crc": pa.array(crc[first].astype(np.int64)), "places": pa.ListArray.from_arrays(bounds, pa.array(place))})
+    yield pa.RecordBatch.from_arrays([pa.array(d[first]), pa.array(crc[first].astype(np.int64)), pa.ListArray.from_arrays(bounds, pa.array(place))], ["doc_id", "crc", "places"])
 
 
 def _mark(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
@@ -278,8 +282,8 @@ class WindowIndex:
         docs = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
         k, buckets, limit, runs = self.k, self.buckets, self.chunk_bytes, list(self.runs)
         new = self.scratch.path(f"run-{self.n}-{uuid.uuid4().hex[:8]}") if keep_run else None
-        sent = docs.mapInArrow(lambda it: _send(it, k, buckets, limit), BLOB).repartition(buckets, "bucket")
-        hits = self.scratch.table(sent.groupBy("bucket").applyInArrow(lambda t: _merge(t, runs, new), HITS), f"hits-{self.n}")
+        sent = docs.mapInArrow(lambda it: _send(it, k, buckets, limit), BLOB).repartitionById(buckets, "bucket")  # one task a bucket
+        hits = self.scratch.table(sent.mapInArrow(lambda it: _merge(it, runs, new), HITS), f"hits-{self.n}")
         if new:
             self.runs.append(new)
             if len(self.runs) >= self.fanout:
@@ -330,7 +334,7 @@ def dedup_windows(docs: DataFrame, scratch: Scratch, k: int = WINDOW, batches: i
         docs = scratch.table(docs, "docs")
     total = int(docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0])
     batches = max(batches, -(-total // BATCH_BYTES))
-    buckets = 1 << max(4, (total // batches // bucket_bytes).bit_length())
+    buckets = 1 << (total // batches // bucket_bytes).bit_length()
     index = WindowIndex(spark, scratch, k, buckets, fanout=fanout)
     ranges = id_ranges(docs.where("doc_id is not null"), batches)
     hits = [index.add(docs.where(one), i + 1 < len(ranges)) for i, one in enumerate(ranges)]
