@@ -292,6 +292,31 @@ def test_mix_is_even_along_the_schedule(spark):
 # 5 -------------------------------------------------------------------------------------------
 
 
+def test_partitions_hold_sketches_of_their_sizes():
+    """Larger items need a smaller part of a text's shingles; no true match is ever missed."""
+    rng = random.Random(4)
+    word = lambda: f"w{rng.randrange(4000)}"
+    items = [(i, " ".join(word() for _ in range(rng.choice([3, 5, 6, 9, 20, 60, 200]))), 1) for i in range(120)]
+    found = decontam.Sketches(items, 5, 80)
+    assert len(found.partitions) > 4 and len({len(x) for x in found.sets}) > 4
+    share = [float(p.threshold) / 2**64 for p in found.partitions]
+    assert share[-1] < 0.5 < share[0]
+    texts = []
+    for _, t, _ in items * 3:
+        w = t.split()
+        for _ in range(rng.randrange(3)):  # a few words differ
+            w[rng.randrange(len(w))] = "other"
+        texts.append(" ".join([word() for _ in range(rng.randrange(300))] + w + [word() for _ in range(rng.randrange(300))]))
+    batch = pa.RecordBatch.from_pydict({"doc_id": list(range(len(texts))), "text": texts})
+    got = {(r["doc_id"], r["item_id"], r["n_shared"]) for x in found.search([batch]) for r in x.to_pylist()}
+    want = set()
+    sets = [decontam.shingle_words(t, 5) for t in texts]
+    for i, t, _ in items:
+        q = decontam.shingle_words(t, 5)
+        want |= {(d, i, len(q & x)) for d, x in enumerate(sets) if 100 * len(q & x) >= 80 * len(q)}
+    assert got == want and len(want) > 150
+
+
 def test_containment_against_brute_force(spark, odd, empty):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
     items = spark.read.parquet(f"{SMALL}/benchmark.parquet")
@@ -367,6 +392,43 @@ def test_language_held_out(spark):
     assert r[0] > 0.97 and 0 <= r[1] <= r[2] <= 1
 
 
+def test_pooled_probabilities_against_brute_force():
+    """Position by position, in plain recurrences; the batch's other texts don't matter."""
+    net = lang_gru.ByteGru(["a", "b", "c"], 4, seed=5)
+    soft = lambda x: x / (1 + np.abs(x))
+
+    def run(d, x):
+        s, out = np.zeros(4), []
+        for b in x:
+            z, r = ((1 + soft(net.p["x" + k + d][b] + s @ net.p["u" + k + d])) / 2 for k in "zr")
+            s = s + z * (soft(net.p["xc" + d][b] + r * (s @ net.p["uc" + d])) - s)
+            out.append(s)
+        return out
+
+    def pooled(raw):
+        total = np.zeros(3)
+        for at in range(0, len(raw), lang_gru.SEGMENT):
+            lo, hi, end = max(0, at - lang_gru.CONTEXT), min(len(raw), at + lang_gru.SEGMENT + lang_gru.CONTEXT), min(len(raw), at + lang_gru.SEGMENT)
+            x = list(raw[lo:hi])
+            f, b = run("f", x), run("b", x[::-1])[::-1]
+            for t in range(at - lo, end - lo):
+                e = np.exp(np.concatenate([f[t], b[t]]) @ net.p["w"] + net.p["o"])
+                total += e / e.sum()
+        return total / max(1, len(raw))
+
+    rng = random.Random(8)
+    texts = ["".join(rng.choice("abc de é") for _ in range(n)) for n in (1, 3, 47, 255, 256, 257, 300, 700, 1100, 5, 40, 256)]
+    for _ in range(3):
+        rng.shuffle(texts)
+        got = net.pooled(*textkit.text_bytes(pa.array(texts)), block=5)
+        assert np.allclose(got, [pooled(t.encode()) for t in texts], atol=2e-5)
+
+
+def test_a_repeated_row_is_sampled_once(spark):
+    rows = documents(spark, [(1, "the same text over and over again, many times", "en", "a")] * 500 + [(i, f"autre texte numéro {i}", "fr", "a") for i in range(20)])
+    assert len(lang_gru.sample_windows(rows, 1500)) <= 16 + 20 * 16
+
+
 def test_language_edges(spark, odd, empty):
     net = lang_gru.train(odd)
     r = {x["doc_id"]: x for x in lang_gru.identify(odd, net, ["doc_id"]).collect()}
@@ -400,6 +462,28 @@ def test_patterns_match_brute_force(spark):
         assert pii_crf.base_spans(t) == brute_spans(t)
 
 
+def test_long_texts_take_linear_time():
+    import time
+
+    digits = "1234567890" * 100_000
+    addresses = " ".join(f"a{i}@b{i}.example.org" for i in range(20_000))
+    for t in (digits, digits + ".1.2.3", addresses, "1." * 100_000, "+1 " * 300_000, "a@" * 300_000):
+        began = time.perf_counter()
+        base = pii_crf.base_spans(t)
+        pii_crf.candidates(t, base)
+        assert time.perf_counter() - began < 3
+
+
+def test_repeats_are_two_links_apart_at_most():
+    """What is certain in the last place reaches the first, past many repeats."""
+    train = [f"call +1 (555) 010-{1000 + i} or pay 4539578763621486 now, id {10**9 + i}" for i in range(300)]
+    field = pii_crf.Field.start().fit(pii_crf.Graph([pii_crf.candidates(t, pii_crf.base_spans(t)) for t in train]))
+    t = ("again 1 (555) 010-4477 " + "filler " * 20) * 30 + "from +1 (555) 010-4477"
+    c = pii_crf.candidates(t, pii_crf.base_spans(t))
+    g = pii_crf.Graph([c])
+    assert set(g.a[g.kind == 1]) == {0} and len(field.label([c])[0]) == 30
+
+
 def test_field_labels_repeats_alike():
     """A number that is certain in one place is labelled in another where its form says little."""
     train = [f"call +1 (555) 010-{1000 + i} or pay 4539578763621486 now, id {10**9 + i}" for i in range(300)]

@@ -5,6 +5,12 @@ balanced sample of byte windows of labelled texts (``windows_per_label``, a docu
 limit of the training set alone).  It labels every byte position of a whole text; the
 text's probabilities are the means over its positions.
 
+Long texts are run in segments of SEGMENT positions.  In each direction the states start
+CONTEXT positions before the segment, as many as a training window has, or where the text
+starts or ends; so each position sees at least the context that the network was trained
+on, whatever its segment.  A text is never padded into: its result depends on no other text
+of its batch (beyond the last bits of float32 sums, which scores are rounded to).
+
 Defined cases: null text, or text without a letter, is ``und`` with score 0; rows with a
 null label are never learned from; without any labelled row all texts are ``und``; equal
 rows get equal results; an empty table gives an empty result.
@@ -24,7 +30,8 @@ from . import textkit
 
 HIDDEN = 8
 TRAIN_BYTES = 48
-SEGMENT = 128
+SEGMENT = 256
+CONTEXT = TRAIN_BYTES
 UNDETERMINED = "und"
 
 
@@ -46,12 +53,16 @@ class ByteGru:
         self.p["w"] = rng.normal(0, 0.3, (2 * hidden, len(labels))).astype(np.float32)
         self.p["o"] = np.zeros(len(labels), np.float32)
 
-    def _states(self, d: str, byte: np.ndarray, keep: list | None = None) -> np.ndarray:
-        """States (T, B, H) after each position of direction ``d``; byte is (T, B)."""
+    def _states(self, d: str, byte: np.ndarray, keep: list | None = None, length: np.ndarray | None = None) -> np.ndarray:
+        """States (T, B, H) after each position of direction ``d``; byte is (T, B).
+
+        ``length``, falling: column j has that many positions; states past them are undefined.
+        """
         t_all, b = byte.shape
         h = self.h
         xz, xr, xc, uz, ur, uc = (self.p[k + d] for k in ("xz", "xr", "xc", "uz", "ur", "uc"))
-        z, r, a, c, tmp = (np.empty((b, h), np.float32) for _ in range(5))
+        buffers = [np.empty((b, h), np.float32) for _ in range(5)]
+        active = np.full(t_all, b) if length is None else np.searchsorted(-length, -np.arange(t_all), "left")
 
         def soft(x: np.ndarray) -> None:
             """x / (1 + |x|), in place."""
@@ -62,7 +73,11 @@ class ByteGru:
         out = np.empty((t_all, b, h), np.float32)
         s = np.zeros((b, h), np.float32)
         for t in range(t_all) if d == "f" else range(t_all - 1, -1, -1):
-            at = byte[t]
+            n = active[t]
+            if len(s) != n:  # columns that have ended, or, from the end, that begin here
+                s = s[:n] if len(s) > n else np.concatenate([s, np.zeros((n - len(s), h), np.float32)])
+            z, r, a, c, tmp = (x[:n] for x in buffers)
+            at = byte[t, :n]
             np.take(xz, at, axis=0, out=z, mode="clip")
             z += np.matmul(s, uz, out=tmp)
             soft(z)
@@ -76,7 +91,7 @@ class ByteGru:
             np.multiply(r, 0.5, out=r)
             c += np.multiply(r, a, out=tmp)
             soft(c)
-            new = out[t]
+            new = out[t, :n]
             np.add(z, 1, out=z)
             np.multiply(z, 0.5, out=z)
             np.subtract(c, s, out=new)
@@ -87,13 +102,14 @@ class ByteGru:
             s = new
         return out
 
-    def positions(self, byte: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        """(t, label probabilities (B, K)) for every position."""
-        f, b = self._states("f", byte), self._states("b", byte)
+    def positions(self, byte: np.ndarray, length: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(t, label probabilities (n, K)) for every position of the n columns that have it; lengths fall."""
+        f, b = self._states("f", byte, None, length), self._states("b", byte, None, length)
         h = self.h
         for t in range(len(byte)):
-            z = f[t] @ self.p["w"][:h]
-            z += b[t] @ self.p["w"][h:]
+            n = np.searchsorted(-length, -t, "left")
+            z = f[t, :n] @ self.p["w"][:h]
+            z += b[t, :n] @ self.p["w"][h:]
             z += self.p["o"]
             np.exp(z, out=z)  # the states are within -1..1, so this can't overflow
             z /= z.sum(1, keepdims=True)
@@ -154,28 +170,30 @@ class ByteGru:
                 self.p[k] -= (slow * (m[k] / (1 - 0.9**step)) / (np.sqrt(v[k] / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
         return self
 
-    def pooled(self, data: np.ndarray, offsets: np.ndarray, block: int = 2048) -> np.ndarray:
+    def pooled(self, data: np.ndarray, offsets: np.ndarray, block: int = 1024) -> np.ndarray:
         """Mean position probabilities (n, K) of each whole text."""
         size = np.diff(offsets)
         parts = -(-size // SEGMENT)
         first = np.concatenate([[0], np.cumsum(parts)])
         owner = np.repeat(np.arange(len(size)), parts)
-        start = offsets[:-1][owner] + SEGMENT * (np.arange(first[-1]) - first[owner])
-        length = np.minimum(SEGMENT, offsets[1:][owner] - start)
+        at = SEGMENT * (np.arange(first[-1]) - first[owner])  # of the segment in its text
+        before, end = np.minimum(at, CONTEXT), np.minimum(at + SEGMENT, size[owner])
+        length = np.minimum(end + CONTEXT, size[owner]) - at + before
+        start = offsets[:-1][owner] + at - before
+        padded = np.concatenate([data, np.zeros(SEGMENT + 2 * CONTEXT, np.uint8)])
         total = np.zeros((len(owner), len(self.labels)), np.float64)
-        padded = np.concatenate([data, np.full(SEGMENT, 32, np.uint8)])
         order = np.argsort(-length, kind="stable")
         for i in range(0, len(owner), block):
-            at = order[i : i + block]
-            byte = padded[start[at][:, None] + np.arange(length[at].max())[None, :]]
-            byte[np.arange(byte.shape[1])[None, :] >= length[at][:, None]] = 32
-            sums = np.zeros((len(at), len(self.labels)), np.float32)
-            least = length[at].min()
-            for t, p in self.positions(np.ascontiguousarray(byte.T).astype(np.intp)):
-                if t >= least:
-                    p *= (length[at] > t)[:, None]
-                sums += p
-            total[at] = sums
+            some = order[i : i + block]
+            byte = padded[start[some][:, None] + np.arange(length[some].max())[None, :]]
+            sums = np.zeros((len(some), len(self.labels)), np.float32)
+            lo, hi = before[some], (end - at + before)[some]
+            whole = lo.max(), hi.min()
+            for t, p in self.positions(np.ascontiguousarray(byte.T).astype(np.intp), length[some]):
+                if not whole[0] <= t < whole[1]:
+                    p *= ((t >= lo[: len(p)]) & (t < hi[: len(p)]))[:, None]
+                sums[: len(p)] += p
+            total[some] = sums
         out = np.zeros((len(size), len(self.labels)))
         for k in range(len(self.labels)):
             out[:, k] = np.bincount(owner, total[:, k], len(size))
@@ -189,7 +207,7 @@ class ByteGru:
                 best = p.argmax(1)
                 known = [self.labels != [] and x is not None and any(map(str.isalpha, x)) for x in part.column("text").to_pylist()]
                 label = [self.labels[b] if ok else UNDETERMINED for b, ok in zip(best, known)]
-                score = np.where(known, np.clip(np.round(p.max(1), 6), 0, 1), 0.0)
+                score = np.where(known, np.clip(np.round(p.max(1), 4), 0, 1), 0.0)
                 yield pa.RecordBatch.from_arrays([part.column(c) for c in keep] + [pa.array(label, pa.string()), pa.array(score, pa.float64())], [*keep, "lang_pred", "score"])
 
 
@@ -207,12 +225,13 @@ def sample_windows(labelled: DataFrame, windows_per_label: int, spread: int = 16
     for lang, n in sorted(have.items()):
         times = int(min(spread, max(1, windows_per_label // n)))
         share = min(1.0, windows_per_label / (n * times))
-        one = F.when(F.col("lang") == lang, F.when(F.pmod(F.xxhash64("doc_id", F.lit("pick")), F.lit(1 << 20)) < int(share * (1 << 20)), F.lit(times)))
+        one = F.when(F.col("lang") == lang, F.when(F.pmod(F.xxhash64("doc_id", "text", F.lit("pick")), F.lit(1 << 20)) < int(share * (1 << 20)), F.lit(times)))
         pick = one if pick is None else F.coalesce(pick, one)
     picked = rows.withColumn("times", pick).where("times > 0").withColumn("i", F.explode(F.sequence(F.lit(1), "times")))
     room = F.greatest(F.length("text") - F.lit(TRAIN_BYTES), F.lit(0)) + 1
     at = F.pmod(F.xxhash64("doc_id", "i"), room) + 1
-    got = picked.select("lang", "doc_id", "i", F.substring(F.col("text"), at.cast("int"), F.lit(TRAIN_BYTES)).alias("window")).toPandas()
+    windows = picked.select("lang", "doc_id", "i", F.substring(F.col("text"), at.cast("int"), F.lit(TRAIN_BYTES)).alias("window"))
+    got = windows.distinct().toPandas()  # a row that is repeated counts once, however often
     return got.sort_values(["lang", "doc_id", "i", "window"], kind="stable").reset_index(drop=True)
 
 

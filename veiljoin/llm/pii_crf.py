@@ -3,13 +3,15 @@
 The patterns give the base spans (e-mail, IP, card and phone numbers).  The field labels
 candidate spans - runs of digits with separators, written-out e-mails - with a kind or
 none.  Neighbours in reading order share a chain potential; repeated or similar
-candidates, however far apart, share a skip potential, so that a number that is certain
-in one place is labelled alike elsewhere in its document.  Inference is loopy message
-passing over whole documents; spans of the patterns are observed labels.  The weights are
+candidates, however far apart, share a skip potential with the first of their like, so that
+any two are within two links and a number that is certain in one place is labelled alike
+elsewhere in its document.  Alike are the same digits, the same last or first eight digits,
+and the same address however it is written.  Inference is loopy message passing over whole
+documents until messages settle; spans of the patterns are observed labels.  The weights are
 learned here, on a bounded sample of documents (``train_docs``), from the patterns' labels.
 
 Defined cases: null text is empty and has no span; a text without digits and ``@`` has
-none; very long texts are read in full; equal rows get equal results; an empty table
+none; very long texts are read in full, in time linear in their length; equal rows get equal results; an empty table
 gives an empty result and trains nothing.
 """
 
@@ -17,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -34,7 +37,7 @@ TRAIN_CHARS = 20_000
 # fixed values: the base patterns
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
-_IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+_DOTTED = re.compile(r"[0-9]+(?:\.[0-9]+)*")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
@@ -58,6 +61,22 @@ def _small(part: str) -> bool:
     return len(part) < 4 and int(part or "0") <= 255
 
 
+def _quads(text: str) -> Iterator[tuple[int, int]]:
+    """Leftmost runs of four numbers joined by dots: each maximal dotted run, four numbers at a time.
+
+    The pattern [0-9]+(\\.[0-9]+){3} finds the same, in quadratic time on long runs of digits.
+    """
+    for m in _DOTTED.finditer(text):
+        if m[0].count(".") < 3:
+            continue
+        at, parts = m.start(), m[0].split(".")
+        for i in range(0, len(parts) - 3, 4):
+            end = at + sum(map(len, parts[i : i + 4])) + 3
+            if all(map(_small, parts[i : i + 4])):
+                yield at, end
+            at = end + 1
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(kind, start, end) of the patterns, by kind, then start."""
     out, last, at = [], 0, text.find("@")
@@ -73,7 +92,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     if not _DIGIT.search(text):
         return out
     if text.count(".") > 2:
-        out += [(1, *m.span()) for m in _IP.finditer(text) if all(map(_small, m[0].split(".")))]
+        out += [(1, *x) for x in _quads(text)]
     for m in _CARD.finditer(text):
         if m.end() - m.start() >= 13:
             digits = m[0].replace(" ", "").replace("-", "")
@@ -148,18 +167,34 @@ def candidates(text: str, base: list[tuple[int, int, int]]) -> list[Candidate]:
     kinds = {}
     for k, s, e in base:
         kinds.setdefault((s, e), k)
+    covered = _merged([(s, e) for _, s, e in base])
+    starts = [s for s, _ in covered]
     taken_until = 0
     for s, e in sorted(set(spans), key=lambda x: (x[0], (x not in kinds), -x[1])):
-        if (s, e) not in kinds and (s < taken_until or any(s < b and a < e for _, a, b in base)):
-            continue  # part of a base span, or of an earlier candidate
+        if (s, e) not in kinds:
+            near = bisect_left(starts, e) - 1  # the last covered stretch that starts before the end
+            if s < taken_until or (near >= 0 and covered[near][1] > s):
+                continue  # part of a base span, or of an earlier candidate
         taken_until = max(taken_until, e)
         body = text[s:e]
         digits = re.sub("[^0-9]", "", body)
-        keys = (digits, "~" + digits[-8:]) if len(digits) >= 8 else (body.lower(),)
+        address = re.sub(r"\s", "", body.lower()).replace("(at)", "@").replace("[at]", "@").replace("(dot)", ".").replace("[dot]", ".")
+        keys = (address,) if "@" in address or len(digits) < 8 else (digits, "~" + digits[-8:], digits[:8] + "~")
         out.append(Candidate(s, e, _shape(body, text[s - 1 : s] or " ", text[e : e + 1] or " "), keys, kinds.get((s, e), NONE)))
     return out
 
 
+def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Disjoint stretches that cover the spans, in order."""
+    out: list[tuple[int, int]] = []
+    for s, e in sorted(spans):
+        if out and s < out[-1][1]:
+            out[-1] = (out[-1][0], max(e, out[-1][1]))
+        else:
+            out.append((s, e))
+    return out
+
+
 class Graph:
     """Disjoint union of the documents' graphs: unary features and typed edges."""
 
@@ -173,13 +208,10 @@ class Graph:
                 near = base + i - 1 if i and c.start - d[i - 1].end < 80 else None
                 if near is not None:
                     a.append(near), b.append(base + i), kind.append(0)
-                for key in c.keys:  # each to the one before of its like: edges in proportion to candidates
-                    j = seen.get(key)
-                    if j is not None:
-                        a.append(j), b.append(base + i), kind.append(1)
-                        break
+                for j in dict.fromkeys(seen[key] for key in c.keys if key in seen):  # each to the first of its like: edges in proportion to candidates
+                    a.append(j), b.append(base + i), kind.append(1)
                 for key in c.keys:
-                    seen[key] = base + i
+                    seen.setdefault(key, base + i)
             base += len(d)
         self.a, self.b, self.kind = (np.array(v, int) for v in (a, b, kind))
 
@@ -199,8 +231,8 @@ class Field:
         pair[1] = 2.0 * np.eye(len(LABELS))
         return cls(u, pair)
 
-    def marginals(self, g: Graph, clamp: bool, rounds: int = 6) -> tuple[np.ndarray, np.ndarray]:
-        """Node and edge marginals by loopy sum-product."""
+    def marginals(self, g: Graph, clamp: bool, rounds: int = 60) -> tuple[np.ndarray, np.ndarray]:
+        """Node and edge marginals by loopy sum-product: until messages settle, ``rounds`` at most."""
         n, m, k = len(g.x), len(g.a), len(LABELS)
         local = g.x @ self.unary
         if clamp:
@@ -224,7 +256,10 @@ class Field:
             top = z.max(1)
             new = np.log(np.exp(z - top[:, None, :]).sum(1)) + top
             new -= new.max(1, keepdims=True)
-            msg = 0.3 * msg + 0.7 * new
+            new = 0.3 * msg + 0.7 * new
+            change, msg = np.abs(new - msg).max(), new
+            if change < 1e-4:
+                break
         b = belief()
         cavity = b[src] - msg[back]
         joint = cavity[:m, :, None] + pot[:m] + (b[g.b] - msg[:m])[:, None, :] if m else np.zeros((0, k, k))
@@ -272,11 +307,11 @@ class Field:
 
 
 def train(docs: DataFrame, train_docs: int = 4000) -> Field:
-    """A field from about ``train_docs`` documents with digits, chosen by hash of their id and text."""
+    """A field from about ``train_docs`` documents with digits, chosen by hash of their text; a repeated text counts once."""
     rows = docs.where(F.col("text").rlike("[0-9]{3}") & (F.length("text") <= TRAIN_CHARS))
     have = rows.count()
     share = int(min(1.0, train_docs / max(have, 1)) * (1 << 20))
-    some = rows.where(F.pmod(F.xxhash64("doc_id", F.length("text"), F.lit("train")), F.lit(1 << 20)) < share).select("text").toPandas()["text"]
+    some = rows.where(F.pmod(F.xxhash64("text", F.lit("train")), F.lit(1 << 20)) < share).select("text").distinct().toPandas()["text"]
     texts = sorted(some)
     return Field.start().fit(Graph([candidates(t, base_spans(t)) for t in texts]))
 

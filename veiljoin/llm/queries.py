@@ -164,7 +164,7 @@ def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pattern spans of personal data, and those that the random field adds."""
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
     out = pii_crf.find(docs, pii_crf.train(docs), ["doc_id"])
-    return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(F.encode("base", "UTF-8"), 256).alias("base_sha256"), "spans", "n_added")
+    return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(F.encode("base", "UTF-8"), 256).alias("base_sha256"), "spans", "n_added", (F.col("n_email") + F.col("n_ip") + F.col("n_card") + F.col("n_phone") + F.col("n_added")).alias("n_spans"))
 
 
 def op1_class_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:
