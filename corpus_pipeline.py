@@ -1,8 +1,11 @@
 """A corpus pipeline of five stages over ``documents``; each stage's rows are the next one's input.
 
-1. language: the byte network labels every document; those without a language go.
+1. language: the byte network labels every document; those go that have no letter, or in
+   which no language has half of the positions' probability (LEAST_SCORE).  Without any
+   labelled document there is no network, and all stay.
 2. lines: passages of two or more lines that an earlier place has are removed.
-3. near_duplicates: one document of each group at 0.8 on five-word shingles stays.
+3. near_duplicates: one document of each group at 0.8 on five-word shingles stays.  Rows are
+   judged by their texts: of two texts under one doc_id one may go alone.
 4. decontamination: documents that hold 0.8 of a benchmark item's five-word shingles go.
 5. mixing: each document with the words that the mix of all sources plays.
 
@@ -18,6 +21,8 @@ from pyspark.sql import functions as F
 from veiljoin.llm import decontam, lang_gru, line_chunks, mixing, near_dup
 from veiljoin.llm.storage import Scratch
 
+#: A document whose best language has a smaller share goes.
+LEAST_SCORE = 0.5
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -26,10 +31,12 @@ def _columns(docs: DataFrame) -> list[str]:
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects documents without a language: null, empty, or without a letter."""
+    """Rejects documents without a language: null, empty, without a letter, or of no certain language."""
     docs = docs.select(*_columns(docs))
     net = lang_gru.train(docs)
-    return lang_gru.identify(docs, net, docs.columns).where(F.col("lang_pred") != lang_gru.UNDETERMINED).select(*docs.columns)
+    if not net.labels:
+        return docs
+    return lang_gru.identify(docs, net, docs.columns).where((F.col("lang_pred") != lang_gru.UNDETERMINED) & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,12 +47,13 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the least id of each near-duplicate group."""
+    """Keeps the document with the least id of each near-duplicate group; drops rows, not ids."""
     docs = docs.select(*_columns(docs))
     scratch = Scratch(spark, "pipeline-near")
     found = near_dup.near_duplicates(docs, scratch, k=5, percent=80)
-    drop = scratch.table(found.where(F.col("doc_id").isNotNull() & ~F.col("kept")).select("doc_id").distinct(), "drop")
-    return docs.join(drop, "doc_id", "left_anti").select(*docs.columns)
+    drop = scratch.table(found.where(F.col("doc_id").isNotNull() & ~F.col("kept")).select("doc_id", "text_key").distinct(), "drop")
+    keyed = docs.withColumn("text_key", F.xxhash64("text"))
+    return keyed.join(drop, ["doc_id", "text_key"], "left_anti").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
