@@ -243,13 +243,22 @@ def test_pairs_that_share_a_bucket_are_never_suppressed():
 
 
 def test_near_duplicates_edges(spark, odd, empty):
-    got = [tuple(r) for r in near_dup.near_duplicates(odd, Scratch(spark, "t"), 2).collect()]
+    got = [tuple(r) for r in near_dup.near_duplicates(odd, Scratch(spark, "t"), 2).drop("text_key").collect()]
     by = {r[0]: r for r in got}
     assert len(got) == 12 and by[1][1:] == (0, 1, True) and by[None][2:] == (None, False)
     assert by[6][2] == 5 and by[8][2] == 7 and by[4][2] == 4
     assert near_dup.near_duplicates(empty, Scratch(spark, "t")).count() == 0
 
 
+def test_two_texts_under_one_id(spark):
+    a, b = "one quite different text that stands alone here", "the text that two documents have in common today"
+    rows = documents(spark, [(3, b, "en", "a"), (5, a, "en", "a"), (5, b, "en", "a"), (9, None, None, None)])
+    got = {(r["doc_id"], r["text_key"]): (r["component_id"], r["kept"]) for r in near_dup.near_duplicates(rows, Scratch(spark, "t")).collect()}
+    assert sorted(v for k, v in got.items() if k[0] < 9) == [(3, False), (3, True), (5, True)]
+    kept = corpus_pipeline.near_duplicates(spark, rows, SMALL).collect()
+    assert sorted((r["doc_id"], r["text"]) for r in kept if r["text"]) == [(3, b), (5, a)] and len(kept) == 3
+
+
 def test_star_components(spark):
     rng = random.Random(3)
     edges = [(i, i + 1) for i in range(60)] + [(100, 100 + i) for i in range(50)] + [(200 + rng.randrange(80), 200 + rng.randrange(80)) for _ in range(60)] + [(7, 7)]
@@ -612,7 +621,10 @@ def test_pipeline_against_brute_force(spark):
             assert docs.columns == list(corpus_pipeline.COLUMNS)
         kept = {r["doc_id"] for r in after}
         if name == "language":
-            assert kept == {r["doc_id"] for r in before if r["text"] and any(map(str.isalpha, r["text"]))}
+            net = lang_gru.train(spark.read.parquet(f"{SMALL}/documents.parquet"))
+            best = {r["doc_id"]: net.pooled(*textkit.text_bytes(pa.array([r["text"]]))).max() if r["text"] and any(map(str.isalpha, r["text"])) else 0 for r in before}
+            sure = {i for i, p in best.items() if abs(p - corpus_pipeline.LEAST_SCORE) > 1e-3}
+            assert kept & sure == {i for i in sure if best[i] > corpus_pipeline.LEAST_SCORE} and len(kept) > 0.97 * len(before)
         if name == "near_duplicates":
             want = brute_components([(r["doc_id"], r["text"]) for r in before], 5, 80)
             assert kept == {i for i, (_, c) in want.items() if i == c}
@@ -624,6 +636,15 @@ def test_pipeline_against_brute_force(spark):
             assert kept == {r["doc_id"] for r in before}
 
 
+def test_language_stage_uses_its_model(spark):
+    rows = spark.read.parquet(f"{SMALL}/documents.parquet").select(*corpus_pipeline.COLUMNS)
+    junk = spark.createDataFrame([(10**6, "zq 0101 zzqx%% qj 9f9f xx0 qqq zj", None, "x", 0), (10**6 + 1, "123 456", None, "x", 0)], rows.schema)
+    kept = corpus_pipeline.language(spark, rows.unionByName(junk), SMALL)
+    assert kept.count() < rows.count() + 2 and kept.where("doc_id = 1000001").count() == 0
+    unlabelled = rows.withColumn("lang", F.lit(None).cast("string"))
+    assert corpus_pipeline.language(spark, unlabelled, SMALL).count() == rows.count()
+
+
 def test_pipeline_stages_take_odd_rows(spark, odd, empty):
     for rows in (odd, empty):
         docs = rows

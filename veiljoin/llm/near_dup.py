@@ -12,9 +12,14 @@ discarded if its minima lie five standard deviations below the threshold, or if
 sketches of its sets, 2,048 bits each, differ in more bits than sets at the threshold can:
 that bound is exact.  The rest is decided on full sets.
 
+Sets are named by 128-bit hashes; each distinct name gets a number of its own, the node.
+A bucket of b nodes outside its largest component sends each row about b / BLOCK times.
+
 Defined cases: null or empty text has an empty set and links with nothing; a null doc_id
-links nothing and has a null component; rows of one doc_id share its component; ties go
-to the least doc_id; an empty table gives an empty result.
+links nothing and has a null component; rows are judged by their texts, so two texts under
+one doc_id may be in two components, each named by the least doc_id it reaches (a row is
+kept if that is its own); ties go to the least doc_id; equal rows get equal results; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -44,7 +49,7 @@ _RNG = np.random.Generator(np.random.PCG64(99))
 _A = _RNG.integers(0, 2**31, HASHES, dtype=np.uint32) * np.uint32(2) + np.uint32(1)
 _B = _RNG.integers(0, 2**32, HASHES, dtype=np.uint32)
 _BAND = _RNG.integers(1, 2**63, BANDS, dtype=np.uint64)
-SIGNED = "doc_id long, n_shingles long, node long, bands array<long>, sig binary"
+SIGNED = "doc_id long, text_key long, n_shingles long, name binary, bands array<long>, sig binary"
 
 
 def minima(shingles: np.ndarray) -> np.ndarray:
@@ -66,9 +71,9 @@ def parity(shingles: np.ndarray) -> np.ndarray:
     return np.packbits(np.bincount((shingles & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH) & 1)
 
 
-def set_hash(shingles: np.ndarray) -> int:
-    """64-bit name of a set (two sets share one with probability 2**-64)."""
-    return int.from_bytes(hashlib.blake2b(shingles.tobytes(), digest_size=8).digest(), "little", signed=True)
+def set_name(shingles: np.ndarray) -> bytes:
+    """128-bit name of a set."""
+    return hashlib.blake2b(shingles.tobytes(), digest_size=16).digest()
 
 
 def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
@@ -76,28 +81,28 @@ def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]
         for part in textkit.slices(batch):
             value, bound = textkit.gram_sets(textkit.words(*textkit.text_bytes(part.column("text")), True), k)
             size = np.diff(bound)
-            nodes, bands, sigs = [], [], []
-            known: dict[int, tuple] = {}
+            names, bands, sigs = [], [], []
+            known: dict[bytes, tuple] = {}
             for i in range(part.num_rows):
                 if not size[i]:
-                    nodes.append(None), bands.append(None), sigs.append(None)
+                    names.append(None), bands.append(None), sigs.append(None)
                     continue
                 own = value[bound[i] : bound[i + 1]]
-                node = set_hash(own)
-                if node not in known:
+                name = set_name(own)
+                if name not in known:
                     low = minima(own)
                     with np.errstate(over="ignore"):
                         b = _BAND.copy()
                         for r in range(ROWS):
                             b = textkit.mix(b + low[r::ROWS].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-                    known[node] = (b.view(np.int64), low.astype(np.uint8).tobytes() + parity(own).tobytes())
-                nodes.append(node), bands.append(known[node][0]), sigs.append(known[node][1])
-            yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(size, pa.int64()), pa.array(nodes, pa.int64()), pa.array(bands, pa.list_(pa.int64())), pa.array(sigs, pa.binary())], ["doc_id", "n_shingles", "node", "bands", "sig"])
+                    known[name] = (b.view(np.int64), low.astype(np.uint8).tobytes() + parity(own).tobytes())
+                names.append(name), bands.append(known[name][0]), sigs.append(known[name][1])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("text_key"), pa.array(size, pa.int64()), pa.array(names, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(sigs, pa.binary())], ["doc_id", "text_key", "n_shingles", "name", "bands", "sig"])
         textkit.release()
 
 
 def signatures(docs: DataFrame, k: int) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(lambda it: _sign(it, k), SIGNED)
+    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_key"), "text").mapInArrow(lambda it: _sign(it, k), SIGNED)
 
 
 def _sets(batches: Iterator[pa.RecordBatch], k: int, wanted: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -109,7 +114,7 @@ def _sets(batches: Iterator[pa.RecordBatch], k: int, wanted: np.ndarray) -> Iter
         for part in textkit.slices(picked):
             value, bound = textkit.gram_sets(textkit.words(*textkit.text_bytes(part.column("text")), True), k)
             own = [value[bound[i] : bound[i + 1]] for i in range(part.num_rows)]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([set_hash(x) if len(x) else None for x in own], pa.int64()), pa.array([x.tobytes() for x in own], pa.binary())], ["rep", "node", "shingles"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([set_name(x) if len(x) else None for x in own], pa.binary()), pa.array([x.tobytes() for x in own], pa.binary())], ["rep", "name", "shingles"])
         textkit.release()
 
 
@@ -206,8 +211,9 @@ class _Search:
         self.docs, self.scratch, self.k, self.percent, self.n = docs.select(F.col("doc_id").cast("long"), "text"), scratch, k, percent, 0
         self.signed = scratch.table(signatures(docs, k), "signed")
         self.tasks = self.signed.count() // ROWS_A_TASK + 1
-        have = self.signed.where("node is not null and doc_id is not null")
-        self.nodes = scratch.table(have.groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n")), "nodes", self.tasks)
+        have = self.signed.where("name is not null and doc_id is not null")
+        distinct = have.groupBy("name").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n"))
+        self.nodes = scratch.table(distinct.withColumn("node", F.monotonically_increasing_id()), "nodes", self.tasks)  # the numbers are fixed once written
 
     def _table(self, df: DataFrame, name: str, tasks: int | None = None) -> DataFrame:
         """A table of about as many rows as there are documents, or of ``tasks`` tasks."""
@@ -224,7 +230,7 @@ class _Search:
         """Pairs (u, v) of nodes at the threshold or above, decided on their full sets."""
         near = self._table(pairs, "near")
         ids = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
-        wanted = self._table(ids.join(self.nodes.select("node", "rep"), "node"), "wanted")
+        wanted = self._table(ids.join(self.nodes.select("node", "name", "rep"), "node"), "wanted")
         k, percent = self.k, self.percent
         # a bit field of fixed size keeps texts that are not wanted from being hashed and sent; the join decides
         code = F.pmod("rep", F.lit(FILTER_BITS)) + 1
@@ -233,8 +239,8 @@ class _Search:
         for r in field.collect():  # FILTER_BITS / 8 bytes at most
             bits[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["bits"], np.uint8)
         held = self.docs.sparkSession.sparkContext.broadcast(bits)
-        found = self.docs.mapInArrow(lambda it: _sets(it, k, held.value), "rep long, node long, shingles binary")
-        sets = self._table(found.join(wanted, ["node", "rep"]).groupBy("node").agg(F.first("shingles").alias("shingles")), "sets")
+        found = self.docs.mapInArrow(lambda it: _sets(it, k, held.value), "rep long, name binary, shingles binary")
+        sets = self._table(found.join(wanted, ["name", "rep"]).groupBy("node").agg(F.first("shingles").alias("shingles")), "sets")
         both = near.join(sets.toDF("u", "set_u"), "u").join(sets.toDF("v", "set_v"), "v")
         return self._table(both.mapInArrow(lambda it: _confirm(it, percent), "u long, v long"), "links")
 
@@ -268,15 +274,15 @@ class _Search:
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch, k: int = 5, percent: int = 80) -> DataFrame:
-    """Per row: doc_id, n_shingles, component_id (least doc_id reachable), kept (it is that document)."""
+    """Per row: doc_id, text_key (64-bit hash of the text), n_shingles, component_id (least doc_id reachable), kept (it is that document)."""
     search = _Search(docs, scratch, k, percent)
     comp = search.run()
     named = search.nodes.select("node", "rep").join(comp, "node")
     least = named.groupBy("component").agg(F.min("rep").alias("component_id"))
     of_node = scratch.table(named.join(least, "component").select("node", "component_id"), "of-node")
     # nodes without links are named by their least document
-    all_nodes = search.nodes.select("node", "rep").join(of_node, "node", "left").select("node", F.coalesce("component_id", "rep").alias("component_id"))
-    rows = search.signed.select("doc_id", "n_shingles", "node").join(scratch.table(all_nodes, "all-nodes"), "node", "left")
+    all_nodes = search.nodes.select("node", "name", "rep").join(of_node, "node", "left").select("name", F.coalesce("component_id", "rep").alias("component_id"))
+    rows = search.signed.select("doc_id", "text_key", "n_shingles", "name").join(scratch.table(all_nodes, "all-nodes"), "name", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
-    out = rows.select("doc_id", "n_shingles", component.alias("component_id"))
+    out = rows.select("doc_id", "text_key", "n_shingles", component.alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))

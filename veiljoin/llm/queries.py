@@ -118,7 +118,7 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components of documents at a Jaccard similarity of 0.8 or more on two-word shingles."""
-    return near_dup.near_duplicates(_table(spark, sf_dir, "documents"), Scratch(spark, "near"), k=2, percent=80)
+    return near_dup.near_duplicates(_table(spark, sf_dir, "documents"), Scratch(spark, "near"), k=2, percent=80).drop("text_key")
 
 
 OP3_SQL = f"""
