@@ -150,14 +150,55 @@ PAGE = """<!DOCTYPE html><html><head><title>T &amp; more</title><script>var a =
 
 
 def test_main_text():
-    text, _, _ = html_blocks.main_text(PAGE)
-    assert text == "Title <1>\nFirst bold line & more.\nBe.\nitem\nLast one"
+    tree = html_blocks.grow([])
+    text = lambda html: html_blocks.main_text(html, tree)[0]
+    assert text(PAGE) == "Title <1>\nFirst bold line & more.\nBe.\nitem\nLast one"
     for x in (None, "", "<", "<p", "<!-- open", "<script>x", "<p>" * 500, "&am <b"):
-        html_blocks.main_text(x)
+        text(x)
     plain = "<html><body><div><a href=1>Menu</a> <a href=2>More</a></div>" + "".join(f"<p>{'word ' * 60}</p>" for _ in range(3)) + "<div><a href=3>Imprint</a></div></body></html>"
-    assert html_blocks.main_text(plain)[0].count("\n") == 2
-    x = html_blocks.LABELLED
-    assert (html_blocks.tree().predict(x[:, :-1]) == x[:, -1]).mean() > 0.9
+    assert text(plain).count("\n") == 2
+    rows = html_blocks.labelled_blocks(html_blocks.LABELLED_PAGES)
+    assert (tree.predict(rows[:, :-1]) == rows[:, -1]).mean() > 0.98
+
+
+@pytest.mark.parametrize("start,end", [('<div class="site has-sidebar">', "</div>"), ('<form id="aspnetForm">', "</form>"), ('<div class="page-header-fixed">', "</div>"), ('<div class="nav-open">', "</div>"), ('<div class="social-science">', "</div>")])
+def test_wrappers_are_no_furniture(start, end):
+    tree = html_blocks.grow([])
+    body = "<h1>A title of some words</h1>" + "".join(f"<p>{'word ' * n}</p>" for n in (50, 3, 44))
+    for article in (f"<article>{body}</article>", f"<div>{body}</div>", body.replace("h1", "h2")):
+        page = f"<html><body>{start}<nav><a href=1>Home</a></nav>{article}<div class=sidebar>Side words that go</div><footer>(c) x</footer>{end}</body></html>"
+        got = html_blocks.main_text(page, tree)[0].split("\n")
+        assert got[0] == "A title of some words" and len(got[1].split()) == 50 and len(got[-1].split()) == 44 and not any("Side" in x or "(c)" in x or "Home" in x for x in got)
+
+
+def test_title_after_a_menu_and_comments():
+    tree = html_blocks.grow([])
+    page = "<body><div><a href=1>Menu</a></div><h1>Title right after a link</h1>" + f"<p>{'word ' * 40}</p>" * 2 + f"<div id=comments><article class=comment><p>{'reader ' * 30}</p></article><article><p>{'answer ' * 30}</p></article></div></body>"
+    got = html_blocks.main_text(page, tree)[0]
+    assert got.startswith("Title right after a link\nword") and "reader" not in got and "answer" not in got and "Menu" not in got
+
+
+def test_text_features_decide_most_splits(spark):
+    tree = html_blocks.train(spark.read.parquet(f"{MEDIUM}/pages.parquet"))
+    columns = []
+
+    def walk(t):
+        if t.column is not None:
+            columns.append(t.column)
+            walk(t.left), walk(t.right)
+
+    walk(tree)
+    assert sum(c < html_blocks.TEXT_FEATURES for c in columns) > len(columns) / 2
+    # without any role, text features alone find nearly all words of the articles
+    right = total = 0
+    for r in spark.read.parquet(f"{SMALL}/pages.parquet").collect():
+        found = html_blocks.blocks(r["html"])
+        x = html_blocks.features(found)
+        truth = (x[:, -1] == 1).astype(int)
+        x[:, html_blocks.TEXT_FEATURES] = 0
+        words = np.array([b.words for b in found])
+        right, total = right + words[tree.predict(x) == truth].sum(), total + words.sum()
+    assert right > 0.9 * total
 
 
 def test_pages(spark):
