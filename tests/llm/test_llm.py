@@ -103,11 +103,75 @@ def test_class_ngrams(spark):
     assert all(score > base for base, score in sums.values())
 
 
-def test_class_model_sums_to_one():
-    voc = class_ngrams.Vocabulary(np.array([1 << 60, 1 << 61, 1 << 62], np.uint64), np.array([5, 3, 2]), np.array([2, 2, 3], np.uint8))
+def hashes(words):
+    return textkit.words(*textkit.text_bytes(pa.array([" ".join(words)])), True).hash
+
+
+def model_parts(model):
+    """Class and count of every word of the model, by hash."""
+    found = {int(h): (int(c), int(n)) for h, c, n in zip(model.words.voc.hash, model.words.voc.cls, model.words.voc.count)}
+    return found | {r["key"] % 2**64: (r["cls"], r["n"]) for r in model.words.tail.collect()}
+
+
+@pytest.mark.parametrize("head", [1 << 20, 400])
+def test_class_model_against_brute_force(spark, head):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text")
+    scratch = Scratch(spark, "t")
+    learnt = docs.where("doc_id % 3 > 0")
+    model = class_ngrams.train(learnt.select("text"), scratch, head, seeds=150)
+    got = {r["doc_id"]: r["score"] for r in class_ngrams.score(docs, model, scratch, ["doc_id"]).collect()}
+    count, bigram = Counter(), np.zeros((64, 64))
+    texts = {r["doc_id"]: tokens(r["text"]) for r in docs.collect()}
+    vocabulary = sorted({w for t in texts.values() for w in t})
+    known = model_parts(model)
+    of = {w: known.get(int(h), (class_ngrams.RARE, None))[0] for w, h in zip(vocabulary, hashes(vocabulary))}
+    for i, t in texts.items():
+        if i % 3:
+            count.update([*t, None])
+            c = [0, *(of[w] for w in t), 0]
+            np.add.at(bigram, (c[:-1], c[1:]), 1)
+    assert all(of[w] >= class_ngrams.FIRST for w, n in count.items() if w and n > 1) and all(of[w] == class_ngrams.RARE for w, n in count.items() if w and n == 1)
+    assert {w: n for w, n in count.items() if w and n > 1} == {w: known[int(h)][1] for w, h in zip(vocabulary, hashes(vocabulary)) if int(h) in known}
+    assert model.history[-1] == pytest.approx(class_ngrams.likelihood(bigram) / bigram.sum())
+    n, v = sum(count.values()), len(count)
+    whole = defaultdict(float)
+    for w, m in count.items():
+        whole[of[w] if w else 0] += m + 0.1
+    whole[class_ngrams.RARE] += 0.1
+    p = lambda before, c, m: 0.9 * model.transition[before, c] * (m + 0.1) / whole[c] + 0.1 * (m + 0.1) / (n + 0.1 * (v + 1))
+    for i, t in texts.items():
+        c = [0, *(of[w] for w in t), 0]
+        want = sum(np.log10(p(x, y, count[w])) for x, y, w in zip(c[:-1], c[1:], [*t, None]))
+        assert got[i] == pytest.approx(want, abs=1e-6)
+    for before in range(64):  # all words, the end, and one unknown word
+        assert sum(p(before, of[w] if w else 0, m) for w, m in count.items()) + p(before, class_ngrams.RARE, 0) == pytest.approx(1, abs=1e-9)
+
+
+def test_vocabulary_lookup():
+    voc = class_ngrams.Vocabulary(np.array([1 << 60, 1 << 61, 1 << 62], np.uint64), np.array([5, 3, 2]), np.array([2, 2, 3], np.int8), np.zeros(1 << 23, np.uint8))
     assert voc.find(np.array([1 << 61, 7, 1 << 62], np.uint64)).tolist() == [1, -1, 2]
 
 
+def test_gains_are_differences_of_likelihood():
+    rng = np.random.default_rng(3)
+    seq = rng.integers(0, 30, 4000)
+    cls = class_ngrams.FIRST + rng.integers(0, 20, 30)
+    seq = seq[np.concatenate([[True], cls[seq[1:]] != cls[seq[:-1]]])]
+    of = lambda c: np.bincount(c[seq[:-1]] * 64 + c[seq[1:]], minlength=4096).reshape(64, 64).astype(float)
+    for w in range(30):
+        after, before = cls[seq[1:][seq[:-1] == w]], cls[seq[:-1][seq[1:] == w]]
+        if (after == cls[w]).any() or (before == cls[w]).any():
+            continue  # bigrams with its own class are left out of gains
+        code, n = np.unique(np.concatenate([before, 64 + after]), return_counts=True)
+        best = class_ngrams.Gains(of(cls)).best(np.zeros(len(code), int), code, n, cls[[w]])[0]
+        values = []
+        for c in range(class_ngrams.FIRST, 64):
+            one = cls.copy()
+            one[w] = c
+            values.append(class_ngrams.likelihood(of(one)))
+        assert values[best - class_ngrams.FIRST] == pytest.approx(max(values))
+
+
 def test_exchange_finds_planted_classes():
     rng = np.random.default_rng(1)
     truth = np.arange(40) % 2
@@ -118,25 +182,27 @@ def test_exchange_finds_planted_classes():
     assert max((cls == truth).mean(), (cls != truth).mean()) == 1.0
 
 
-def test_tail_words_are_counted_by_the_join(spark):
+def test_joins_give_what_a_broadcast_gives(spark):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text")
-    out = []
-    for head in (1 << 18, 500):
+    out, parts = [], []
+    for head in (1 << 20, 500):
         scratch = Scratch(spark, "t")
-        model, counts = class_ngrams.train(docs.select("text"), scratch, head)
-        out.append({r["doc_id"]: r for r in class_ngrams.score(docs, model, counts, scratch, ["doc_id"]).collect()})
+        model = class_ngrams.train(docs.select("text"), scratch, head, seeds=200)
+        parts.append(model_parts(model))
+        out.append({r["doc_id"]: r for r in class_ngrams.score(docs, model, scratch, ["doc_id"]).collect()})
+    assert parts[0] == parts[1]
     for i, r in out[0].items():
-        assert r["n_known"] == out[1][i]["n_known"] and r["base_score"] == pytest.approx(out[1][i]["base_score"], abs=1e-6)
+        assert r["n_known"] == out[1][i]["n_known"] and r["base_score"] == pytest.approx(out[1][i]["base_score"], abs=1e-6) and r["score"] == pytest.approx(out[1][i]["score"], abs=1e-6)
 
 
 def test_class_ngrams_edges(spark, odd, empty):
     scratch = Scratch(spark, "t")
-    model, counts = class_ngrams.train(odd.select("text"), scratch)
-    r = class_ngrams.score(odd, model, counts, scratch, ["doc_id"]).collect()
+    model = class_ngrams.train(odd.select("text"), scratch)
+    r = class_ngrams.score(odd, model, scratch, ["doc_id"]).collect()
     assert len(r) == 12 and sum(x["n_tokens"] == 1 for x in r) == 3
-    model, counts = class_ngrams.train(empty.select("text"), scratch)
-    assert class_ngrams.score(odd, model, counts, Scratch(spark, "t"), ["doc_id"]).where("score < 0").count() == 12
-    assert class_ngrams.score(empty, model, counts, Scratch(spark, "t"), ["doc_id"]).count() == 0
+    model = class_ngrams.train(empty.select("text"), scratch)
+    assert class_ngrams.score(odd, model, Scratch(spark, "t"), ["doc_id"]).where("score < 0").count() == 12
+    assert class_ngrams.score(empty, model, Scratch(spark, "t"), ["doc_id"]).count() == 0
 
 
 # 2 -------------------------------------------------------------------------------------------

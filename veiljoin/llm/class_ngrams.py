@@ -1,25 +1,32 @@
 """Language-model scoring with class n-grams.
 
 Words are put into classes by exchange clustering, which seeks the largest likelihood of
-class bigrams: the most frequent words by full sweeps over their bigram counts, all
-further words of the broadcast vocabulary that occur often enough by one exchange move
-against those classes.  A token's probability is its class's transition times the word given
-its class, both smoothed and interpolated with the unigram model.
+class bigrams.  A token's probability is its class's transition times the word given its
+class, both smoothed and interpolated with the unigram model.
 
-Counts cover all words of all training texts and stay distributed.  The broadcast
-vocabulary is bounded by ``head``; the counts of all other words are reached by a join on
-their hash, so nothing is cut off.  Those words share one class, with words seen once and
-unknown words.
+Clustering starts from full sweeps over the bigrams of the SEEDS most frequent words; that
+is a start, not a limit.  Distributed sweeps over the whole text then move words of the
+whole vocabulary by the same gain, seeds included: the first gives every other word its
+class, each further one moves half of all words (by hash, so that neighbours don't swap
+places at once), with class bigrams counted anew each time.  Every word seen twice or more
+has a class of its own choice, whatever its frequency and the corpus's size; words seen
+once tell what unknown words are like, and share a class with them.
 
-Words are told apart by 64-bit hashes.
+Counts cover all words of all training texts and stay distributed.  The ``head`` most
+frequent words are broadcast, which only saves joins: whatever touches another word goes
+through joins on its hash, with the same result (a test compares them).  A bit field of
+fixed size keeps words seen once out of these joins.
+
+Words are told apart by 64-bit hashes.  Gains leave out bigrams of a word with its own class.
 
 Defined cases: null or empty text is the end token alone; a null doc_id counts as empty
-text when documents are held out; rows are scored one by one, equal rows alike; an empty
-training table gives the smoothed values of an empty count table.
+text when documents are held out; equal rows get equal scores but for the rounding of sums;
+an empty training table gives the smoothed values of an empty count table.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -32,16 +39,22 @@ from . import textkit
 from .storage import Scratch
 
 CLASSES = 64
-HEAD = 1 << 18
-FULL_SWEEP = 1024
-ONE_MOVE = 1 << 16
+#: Words that are broadcast (18 MB): a matter of speed alone.
+HEAD = 1 << 20
+SEEDS = 1024
+SWEEPS = 3
 ADD = 0.1
 #: Weight of the class model; the rest is the unigram model's, so that a small corpus can't make it far worse than that.
 LAMBDA = 0.9
-LEAST_MOVED = 10
 END, RARE = 0, 1
 FIRST = 2  # classes from here hold words
-BANDS = 6  # classes of vocabulary words by frequency, before any exchange
+UNSET = -1
+#: Size of the bit field of words seen twice or more that aren't broadcast: 8 MB, whatever the data.
+FIELD_BITS = 1 << 26
+#: Bytes of text per bucket of word statistics.
+BUCKET_BYTES = 16 << 20
+PAIRS = "ah long, ac int, bh long, bc int, n long"
+PASS = "kind string, bucket int, payload binary, ah array<long>, ac array<int>, bh array<long>, bc array<int>, n array<long>"
 
 
 def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, textkit.Words]]:
@@ -63,47 +76,50 @@ class _Tally:
             self.parts.append(np.unique(keys, return_counts=True))
             self.held += len(self.parts[-1][0])
 
-    def merged(self) -> tuple[np.ndarray, np.ndarray]:
+    def take(self, last: bool, limit: int = 3_000_000) -> tuple[np.ndarray, np.ndarray] | None:
+        """Gives up what is held when it is much, or at the end."""
+        if not self.parts or not (last or self.held > limit):
+            return None
         keys = np.concatenate([k for k, _ in self.parts])
         counts = np.concatenate([c for _, c in self.parts])
+        self.parts, self.held = [], 0
         order = np.argsort(keys, kind="stable")
         keys, counts = keys[order], counts[order]
         first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
         return keys[first], np.add.reduceat(counts, first)
 
-    def batches(self, last: bool, limit: int = 4_000_000) -> Iterator[pa.RecordBatch]:
-        """Gives up what is held when it is much, or at the end."""
-        if self.parts and (last or self.held > limit):
-            keys, counts = self.merged()
-            self.parts, self.held = [], 0
-            for i in range(0, len(keys), 500_000):
-                yield pa.RecordBatch.from_arrays([pa.array(keys[i : i + 500_000].view(np.int64)), pa.array(counts[i : i + 500_000])], ["key", "n"])
-
 
 def _tallied(docs: DataFrame, keys) -> DataFrame:
     """Sum per key over all texts; ``keys`` maps Words to an array of 64-bit keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tally = _Tally()
+
+        def given(last: bool) -> Iterator[pa.RecordBatch]:
+            if (got := tally.take(last)) is not None:
+                for i in range(0, len(got[0]), 500_000):
+                    yield pa.RecordBatch.from_arrays([pa.array(got[0][i : i + 500_000].view(np.int64)), pa.array(got[1][i : i + 500_000])], ["key", "n"])
+
         for _, w in _each(batches):
             tally.add(keys(w))
-            yield from tally.batches(False)
-        yield from tally.batches(True)
+            yield from given(False)
+        yield from given(True)
 
     return docs.select("text").mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
 
 
 @dataclass
 class Vocabulary:
-    """Frequent words sorted by hash: hash, count, class."""
+    """The broadcast words sorted by hash: hash, count, class; and the bit field of the others seen twice or more."""
 
     hash: np.ndarray
     count: np.ndarray
     cls: np.ndarray
+    field: np.ndarray
 
     def __post_init__(self):
         self.bits = max(1, int(np.ceil(np.log2(max(2, len(self.hash))))))
-        self.edge = np.searchsorted(self.hash >> np.uint64(64 - self.bits), np.arange((1 << self.bits) + 1, dtype=np.uint64))
+        self.edge = np.searchsorted(self.hash >> np.uint64(64 - self.bits), np.arange((1 << self.bits) + 1, dtype=np.uint64)).astype(np.int32)
 
     def find(self, h: np.ndarray) -> np.ndarray:
         """Place of each hash, or -1."""
@@ -115,19 +131,40 @@ class Vocabulary:
         while len(todo):
             hit = self.hash[at] == h[todo]
             out[todo[hit]] = at[hit]
-            at += 1
+            at = at + 1
             more = ~hit & (at < end)
             todo, at, end = todo[more], at[more], end[more]
         return out
 
+    def read(self, w: textkit.Words) -> _Line:
+        """All tokens in a line, an end before the first and after each text."""
+        at = self.find(w.hash)
+        cell = w.hash & np.uint64(FIELD_BITS - 1)
+        tail = (at < 0) & ((self.field[(cell >> np.uint64(3)).astype(np.int64)] >> (cell & np.uint64(7)).astype(np.uint8)) & 1 == 1)
+        cls = np.where(at >= 0, self.cls[at], RARE) if len(self.cls) else np.full(len(at), RARE)
+        n = len(w.first) - 1
+        place = np.arange(len(at)) + w.text + 1
+        line = _Line(*(np.full(len(at) + n + 1, x, t) for x, t in ((END, np.int16), (-1, np.int64), (0, np.uint64), (False, bool))), place)
+        line.cls[place], line.at[place], line.hash[place], line.tail[place] = cls, at, w.hash, tail
+        return line
+
+
+@dataclass
+class _Line:
+    """Class, place in the vocabulary (or -1), hash and whether the class is to be joined, of each token of a slice."""
+
+    cls: np.ndarray
+    at: np.ndarray
+    hash: np.ndarray
+    tail: np.ndarray
+    place: np.ndarray
 
-def _sequence(w: textkit.Words, ids: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all texts with ``end`` before the first and after each text; places of the words in it."""
-    n = len(w.first) - 1
-    place = np.arange(len(ids)) + w.text + 1
-    seq = np.full(len(ids) + n + 1, end, ids.dtype)
-    seq[place] = ids
-    return seq, place
+    def open_pairs(self, keep: np.ndarray) -> dict[str, np.ndarray]:
+        """Pairs (first index ``keep``) one of whose tokens needs a join, by hash and class; -1 is a class to be joined."""
+        i, j = keep, keep + 1
+        word = self.tail | (self.at >= 0)
+        cls = np.where(self.tail, np.int16(-1), self.cls).astype(np.int32)
+        return {"ah": self.hash[i].view(np.int64), "aw": word[i], "ac": cls[i], "bh": self.hash[j].view(np.int64), "bw": word[j], "bc": cls[j]}
 
 
 def exchange(counts: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
@@ -178,199 +215,349 @@ def exchange(counts: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
     return cls
 
 
+def _phi(x: np.ndarray) -> np.ndarray:
+    return np.where(x > 0, x * np.log(np.maximum(x, 1e-300)), 0.0)
+
+
+class Gains:
+    """What the likelihood of class bigrams gains by a word's being in each class, from its neighbours' classes."""
+
+    SMALL = 16  # counts with a table of their own
+    BLOCK = 100_000  # entries at a time
+
+    def __init__(self, table: np.ndarray):
+        self.table, self.out, self.into = table, table.sum(1), table.sum(0)
+        # rows by side * CLASSES + class of the neighbour: the cells that a word of class c would add to
+        self.cells = np.concatenate([table, table.T])  # [left neighbour j -> c], [right neighbour j <- c]
+        n = np.arange(self.SMALL + 1)[:, None, None]
+        self.small = (_phi(self.cells[None] + n) - _phi(self.cells)[None]).astype(np.float32)
+        self.phi = _phi(self.cells)
+
+    def best(self, word: np.ndarray, code: np.ndarray, n: np.ndarray, cls: np.ndarray) -> np.ndarray:
+        """The class of the largest gain per word.
+
+        ``word``: rising index of each entry's word; ``code``: side * CLASSES + the neighbour's
+        class (side 1: it follows); ``cls``: the words' classes now, or UNSET.
+        """
+        words = len(cls)
+        total = np.zeros((words, CLASSES))
+        side = code >= CLASSES
+        right, left = (np.bincount(word, np.where(x, n, 0), words) for x in (side, ~side))
+        own = cls[word]
+        first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]])) if len(word) else np.zeros(0, int)
+        i = 0
+        while i < len(first):  # blocks of words, to bound what is held
+            j = max(i + 1, int(np.searchsorted(first, first[i] + self.BLOCK)))
+            a, b = first[i], first[j] if j < len(first) else len(word)
+            c, m = code[a:b], n[a:b]
+            gain = self.small[np.minimum(m, self.SMALL), c].astype(np.float64)
+            big = np.flatnonzero(m > self.SMALL)
+            if len(big):
+                gain[big] = _phi(self.cells[c[big]] + m[big, None]) - self.phi[c[big]]
+            # from its own class a word is taken out first
+            has = np.flatnonzero(own[a:b] >= 0)
+            cell = self.cells[c[has], own[a:b][has]]
+            gain[has, own[a:b][has]] = _phi(cell) - _phi(np.maximum(cell - m[has], 0))
+            total[word[first[i:j]]] += np.add.reduceat(gain, first[i:j] - a, axis=0)
+            i = j
+        total -= _phi(self.out[None] + right[:, None]) - _phi(self.out)[None] + _phi(self.into[None] + left[:, None]) - _phi(self.into)[None]
+        has = np.flatnonzero(cls >= 0)
+        g = cls[has]
+        total[has, g] += _phi(self.out[g] + right[has]) - 2 * _phi(self.out[g]) + _phi(np.maximum(self.out[g] - right[has], 0))
+        total[has, g] += _phi(self.into[g] + left[has]) - 2 * _phi(self.into[g]) + _phi(np.maximum(self.into[g] - left[has], 0))
+        total[has, g] += 1e-6  # ties stay
+        return FIRST + total[:, FIRST:].argmax(1)
+
+
+def likelihood(table: np.ndarray) -> float:
+    """Log-likelihood of class bigrams, but for what classes can't change."""
+    return float(_phi(table).sum() - _phi(table.sum(1)).sum() - _phi(table.sum(0)).sum())
+
+
+class _Words:
+    """All words of the training texts, the broadcast ones and the table of the others seen twice or more."""
+
+    def __init__(self, docs: DataFrame, scratch: Scratch, head: int):
+        self.spark, self.docs, self.scratch, self.rounds = docs.sparkSession, docs.select("text"), scratch, 0
+        r = docs.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()
+        self.ends, size = r["n"], int(r["b"])
+        self.buckets = 1 << (size // BUCKET_BYTES).bit_length()
+        self.counts = scratch.table(_tallied(self.docs, lambda w: w.hash), "counts")
+        band = F.floor(F.log2("n") * 4)
+        bands = self.counts.groupBy(band.alias("band")).agg(F.count("*").alias("types"), F.sum("n").alias("tokens")).orderBy(F.desc("band")).collect()
+        self.tokens, self.types = sum(r["tokens"] for r in bands) + self.ends, sum(r["types"] for r in bands) + (self.ends > 0)
+        least, total = None, 0
+        for r in bands:
+            total += r["types"]
+            if total > head:
+                break
+            least = r["band"]
+        inside = (band >= least if least is not None else F.lit(False)) & (F.col("n") > 1)
+        top = self.counts.where(inside).toPandas()
+        h = top["key"].to_numpy(np.int64).view(np.uint64)
+        order = np.argsort(h)
+        self.tail = scratch.table(self.counts.where(~inside & (F.col("n") > 1)).withColumn("cls", F.lit(UNSET)), "tail-0")
+        field = np.zeros(FIELD_BITS // 8, np.uint8)
+        code = F.pmod("key", F.lit(FIELD_BITS)) + 1
+        for r in self.tail.groupBy(F.bitmap_bucket_number(code).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(code)).alias("bits")).collect():  # FIELD_BITS / 8 bytes at most
+            field[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["bits"], np.uint8)
+        self.voc = Vocabulary(h[order], top["n"].to_numpy(np.int64)[order], np.full(len(h), UNSET, np.int8), field)
+
+    def seed(self, seeds: int) -> None:
+        """Classes of the most frequent words, by full sweeps over their bigrams."""
+        by_count = np.lexsort((self.voc.hash, -self.voc.count))
+        m = min(seeds, len(by_count))
+        rank = np.full(len(by_count), -1, np.int16)
+        rank[by_count[:m]] = np.arange(m)
+        held = self.spark.sparkContext.broadcast((self.voc, rank))
+
+        def bigrams(w: textkit.Words) -> np.ndarray:
+            voc, rank = held.value
+            line = voc.read(w)
+            r = np.where(line.at >= 0, rank[line.at], -1).astype(np.int64) if len(rank) else np.full(len(line.at), -1)
+            both = (r[:-1] >= 0) & (r[1:] >= 0)
+            return r[:-1][both] * seeds + r[1:][both]
+
+        found = _tallied(self.docs, bigrams).toPandas()  # seeds**2 rows at most
+        table = np.zeros((m, m))
+        table[found["key"] // seeds, found["key"] % seeds] = found["n"]
+        self.voc.cls[by_count[:m]] = FIRST + exchange(table, CLASSES - FIRST)
+        held.unpersist()
+
+    def resolved(self, pairs: DataFrame) -> DataFrame:
+        """Pairs with classes for those to be joined; a hash that no such word has is of a rare word, and then null."""
+        tail = self.tail.select("key", "cls")
+
+        def side(df: DataFrame, x: str) -> DataFrame:
+            own = df.join(tail.withColumnRenamed("key", f"{x}h").withColumnRenamed("cls", "_c"), f"{x}h", "left")
+            return own.withColumns({f"{x}h": F.when(F.col("_c").isNotNull(), F.col(f"{x}h")), f"{x}c": F.coalesce("_c", F.lit(RARE))}).drop("_c").select(*df.columns)
+
+        a, b = F.col("ac") == UNSET, F.col("bc") == UNSET
+        return side(pairs.where(a & ~b), "a").unionByName(side(pairs.where(~a & b), "b")).unionByName(side(side(pairs.where(a & b), "a"), "b"))
+
+    def count(self, statistics: bool) -> tuple[np.ndarray, DataFrame, DataFrame]:
+        """One pass over all texts: class bigrams, the broadcast words' neighbours, and the pairs that were joined.
+
+        A class that is still UNSET counts nowhere.
+        """
+        held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
+        fields = [pa.field("kind", pa.string()), pa.field("bucket", pa.int32()), pa.field("payload", pa.binary()), pa.field("ah", pa.list_(pa.int64())), pa.field("ac", pa.list_(pa.int32())), pa.field("bh", pa.list_(pa.int64())), pa.field("bc", pa.list_(pa.int32())), pa.field("n", pa.list_(pa.int64()))]
+        schema = pa.schema(fields)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            voc = held.value
+            table, tally = np.zeros(CLASSES * CLASSES, np.int64), _Tally()
+            edge = np.searchsorted(voc.hash, np.arange(1, buckets, dtype=np.uint64) * np.uint64(2**64 // buckets if buckets > 1 else 0)) * (2 * CLASSES)
+
+            def blobs(last: bool) -> Iterator[pa.RecordBatch]:
+                if (got := tally.take(last)) is not None:
+                    keys, n = got
+                    cut = np.concatenate([[0], np.searchsorted(keys, edge), [len(keys)]])
+                    rows = []
+                    for b in np.flatnonzero(np.diff(cut)):
+                        k, m = keys[cut[b] : cut[b + 1]], n[cut[b] : cut[b + 1]].astype(np.uint32)
+                        raw = np.ascontiguousarray(np.diff(k, prepend=0).astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes() + np.ascontiguousarray(m.view(np.uint8).reshape(-1, 4).T).tobytes()
+                        rows.append({"kind": "w", "bucket": int(b), "payload": zlib.compress(raw, 1)})
+                    yield pa.RecordBatch.from_pylist(rows, schema=schema)
+
+            for _, w in _each(batches):
+                line = voc.read(w)
+                open_ = line.tail[:-1] | line.tail[1:]
+                known = (line.cls != UNSET) & ~line.tail
+                both = known[:-1] & known[1:]
+                table += np.bincount(line.cls[:-1][both].astype(np.int64) * CLASSES + line.cls[1:][both], minlength=CLASSES * CLASSES)
+                if statistics:
+                    i = np.flatnonzero((line.at[:-1] >= 0) & known[1:])  # words by what follows
+                    j = np.flatnonzero((line.at[1:] >= 0) & known[:-1])  # and by what comes before
+                    tally.add(np.concatenate([line.at[i] * (2 * CLASSES) + CLASSES + line.cls[i + 1], line.at[j + 1] * (2 * CLASSES) + line.cls[j]]))
+                    yield from blobs(False)
+                p = line.open_pairs(np.flatnonzero(open_))
+                if len(p["ah"]):
+                    lists = lambda x, t: pa.ListArray.from_arrays(pa.array([0, len(x)], pa.int32()), pa.array(x, t))
+                    ah, bh = (pa.array(p[x + "h"], pa.int64(), mask=~p[x + "w"]) for x in "ab")
+                    one = pa.array([0, len(ah)], pa.int32())
+                    # a broadcast word without a class yet has -2: it is not joined, and counts nowhere
+                    ac, bc = (np.where((p[x + "c"] == UNSET) & ~t, -2, p[x + "c"]) for x, t in (("a", line.tail[:-1][open_]), ("b", line.tail[1:][open_])))
+                    yield pa.RecordBatch.from_arrays([pa.array(["p"]), pa.array([0], pa.int32()), pa.array([None], pa.binary()), pa.ListArray.from_arrays(one, ah), lists(ac, pa.int32()), pa.ListArray.from_arrays(one, bh), lists(bc, pa.int32()), lists(np.ones(len(ah), np.int64), pa.int64())], schema=schema)
+            yield from blobs(True)
+            cells = np.flatnonzero(table)
+            yield pa.RecordBatch.from_pylist([{"kind": "t", "bucket": 0, "ah": cells.tolist(), "n": table[cells].tolist()}], schema=schema)
+
+        self.rounds += 1
+        got = self.scratch.table(self.docs.mapInArrow(run, PASS), f"pass-{self.rounds}")
+        pairs = got.where("kind = 'p'").select(F.explode(F.arrays_zip("ah", "ac", "bh", "bc", "n")).alias("x")).select("x.*").groupBy("ah", "ac", "bh", "bc").agg(F.sum("n").alias("n"))
+        pairs = self.scratch.table(self.resolved(pairs), f"pairs-{self.rounds}")
+        table = np.zeros((CLASSES, CLASSES))
+        cells = got.where("kind = 't'").select(F.explode(F.arrays_zip("ah", "n")).alias("x")).groupBy("x.ah").agg(F.sum("x.n").alias("n"))
+        for r in cells.collect():  # CLASSES**2 rows at most
+            table[r["ah"] // CLASSES, r["ah"] % CLASSES] = r["n"]
+        for r in pairs.where("ac >= 0 and bc >= 0").groupBy("ac", "bc").agg(F.sum("n").alias("n")).collect():  # CLASSES**2 rows at most
+            table[r["ac"], r["bc"]] += r["n"]
+        held.unpersist()
+        return table, got.where("kind = 'w'").select("bucket", "payload"), pairs
+
+    def sweep(self, i: int) -> np.ndarray:
+        """Moves words to the classes of the largest gain: in sweep 0 those without a class, then half of all words by turns.  Gives the class bigrams before."""
+        table, blobs, pairs = self.count(True)
+        gains = Gains(table)
+        held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
+        bucket = lambda c: (F.shiftrightunsigned(c, 64 - (buckets.bit_length() - 1)) if buckets > 1 else F.lit(0)).cast("int").alias("bucket")
+        after = pairs.where("ah is not null and bc >= 0").select(bucket(F.col("ah")), F.col("ah").alias("word"), (F.col("bc") + CLASSES).alias("code"), "n")
+        before = pairs.where("bh is not null and ac >= 0").select(bucket(F.col("bh")), F.col("bh").alias("word"), F.col("ac").alias("code"), "n")
+        own = self.tail.select(bucket(F.col("key")), F.col("key").alias("word"), F.lit(-1).alias("code"), F.col("cls").cast("long").alias("n"))
+        rows = after.unionByName(before).unionByName(own)
+
+        def move(blobs: pa.Table, rows: pa.Table) -> pa.Table:
+            voc = held.value
+            h, code, n = [], [], []
+            for x in blobs.column("payload"):
+                raw = np.frombuffer(zlib.decompress(x.as_py()), np.uint8).reshape(8, -1)
+                k, m = (np.ascontiguousarray(raw[a : a + 4].T).view(np.uint32).reshape(-1).astype(np.int64) for a in (0, 4))
+                k = np.cumsum(k)
+                h.append(voc.hash[k // (2 * CLASSES)]), code.append(k % (2 * CLASSES)), n.append(m)
+            word, c, m = (rows.column(x).to_numpy() for x in ("word", "code", "n"))
+            word = word.view(np.uint64) if len(word) else np.zeros(0, np.uint64)
+            is_own = c < 0
+            h.append(word[~is_own]), code.append(c[~is_own].astype(np.int64)), n.append(m[~is_own].astype(np.int64))
+            h, code, n = np.concatenate(h), np.concatenate(code), np.concatenate(n)
+            order = np.lexsort((code, h))
+            h, code, n = h[order], code[order], n[order]
+            first = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (code[1:] != code[:-1])])) if len(h) else np.zeros(0, int)
+            h, code, n = h[first], code[first], np.add.reduceat(n, first) if len(first) else n
+            words, at = np.unique(h, return_inverse=True)
+            cls = np.full(len(words), UNSET, np.int64)
+            place = voc.find(words)
+            inside = place >= 0
+            cls[inside] = voc.cls[place[inside]]
+            t, by = word[is_own], np.argsort(word[is_own])
+            t, value = t[by], m[is_own][by]
+            if len(t):
+                i_ = np.minimum(np.searchsorted(t, words), len(t) - 1)
+                hit = (t[i_] == words) & ~inside
+                cls[hit] = value[i_[hit]]
+            new = gains.best(at, code, n, cls) if len(words) else cls
+            moves = (cls == UNSET) if i == 0 else (cls == UNSET) | ((textkit.mix(words) & np.uint64(1)) == np.uint64(i % 2))
+            textkit.release()
+            return pa.table({"word": pa.array(words.view(np.int64)), "cls": pa.array(np.where(moves, new, cls).astype(np.int32)), "head": pa.array(inside)})
+
+        found = blobs.groupBy("bucket").cogroup(rows.groupBy("bucket")).applyInArrow(move, "word long, cls int, head boolean")
+        found = self.scratch.table(found, f"moved-{self.rounds}")
+        top = found.where("head").select("word", "cls").toPandas()  # as many rows as are broadcast
+        self.voc.cls[self.voc.find(top["word"].to_numpy(np.int64).view(np.uint64))] = top["cls"].to_numpy(np.int8)
+        moved = self.tail.join(found.where("not head").select(F.col("word").alias("key"), F.col("cls").alias("_c")), "key", "left")
+        self.tail = self.scratch.table(moved.select("key", "n", F.coalesce("_c", "cls").alias("cls")), f"tail-{self.rounds}")
+        held.unpersist()
+        for name in (f"pass-{self.rounds}", f"pairs-{self.rounds}", f"moved-{self.rounds}", f"tail-{self.rounds - 1}"):
+            self.scratch.drop(name)
+        return table
+
+
 @dataclass
 class Model:
-    """Class bigram model over a bounded vocabulary; the counts of all other words are in a table."""
+    """Class bigram model: transitions, what each class's emissions are divided by, and all words."""
 
-    vocabulary: Vocabulary
-    tokens: int
-    types: int
+    words: _Words
     transition: np.ndarray  # P(class | class before)
-    emission: np.ndarray  # P(word | class) of vocabulary words
-    rare_total: float  # N + 0.1 (V + 1) of the class of rare and unknown words
-    end_count: int
+    whole: np.ndarray  # count + ADD of each class's words; of RARE with one unknown word
+    history: list[float]  # mean log-likelihood of the bigrams of words with a class, before each sweep after the first, and at the end
+
+    @property
+    def tokens(self) -> int:
+        return self.words.tokens
 
     @property
     def base_total(self) -> float:
-        return self.tokens + ADD * (self.types + 1)
-
-    def score(self, batches: Iterator[pa.RecordBatch], keep: list[str]) -> Iterator[pa.RecordBatch]:
-        """Per text: token counts, sums over vocabulary words, and the other words with their counts."""
-        voc = self.vocabulary
-        for part, w in _each(batches):
-            at = voc.find(w.hash)
-            known = at >= 0
-            cls = np.where(known, voc.cls[at], RARE) if len(voc.cls) else np.full(len(at), RARE)
-            seq, place = _sequence(w, cls.astype(np.int64), END)
-            before = self.transition[seq[:-1], seq[1:]]  # by place in seq, less one
-            n = np.diff(w.first)
-            ends = np.cumsum(n + 1)  # place of each text's end token
-            mixed = np.empty(len(seq) - 1)
-            # other words: both models have the factor (count + 0.1), which the join adds
-            at_word = before[place - 1]
-            p = LAMBDA * at_word / self.rare_total + (1 - LAMBDA) / self.base_total
-            if len(voc.cls):
-                p = np.where(known, LAMBDA * at_word * self.emission[at] + (1 - LAMBDA) * (voc.count[at] + ADD) / self.base_total, p)
-            mixed[place - 1] = p
-            mixed[ends - 1] = LAMBDA * before[ends - 1] + (1 - LAMBDA) * (self.end_count + ADD) / self.base_total
-            step = np.concatenate([[0.0], np.cumsum(np.log10(mixed))])
-            scored = step[ends] - step[ends - n - 1]
-            base = np.bincount(w.text[known], np.log10(voc.count[at[known]] + ADD), len(n)) if len(voc.cls) else np.zeros(len(n))
-            # (text, hash) of all other words, counted
-            other = np.flatnonzero(~known)
-            text, h = w.text[other], w.hash[other]
-            order = np.lexsort((h, text))
-            text, h = text[order], h[order]
-            first = np.flatnonzero(np.concatenate([[True], (text[1:] != text[:-1]) | (h[1:] != h[:-1])])) if len(h) else np.zeros(0, np.int64)
-            times = np.diff(np.append(first, len(h)))
-            bounds = pa.array(np.searchsorted(text[first], np.arange(len(n) + 1)), pa.int32())
-            yield pa.RecordBatch.from_arrays(
-                [part.column(c) for c in keep]
-                + [
-                    pa.array(n + 1), pa.array(np.bincount(w.text[known], minlength=len(n)) + (self.end_count > 0)),
-                    pa.array(base + np.log10(self.end_count + ADD)), pa.array(scored),
-                    pa.ListArray.from_arrays(bounds, pa.array(h[first].view(np.int64))), pa.ListArray.from_arrays(bounds, pa.array(times)),
-                ],
-                [*keep, "n_tokens", "vocabulary_known", "vocabulary_base", "vocabulary_score", "other", "times"],
-            )
-
-
-def train(docs: DataFrame, scratch: Scratch, head: int = HEAD) -> tuple[Model, DataFrame]:
-    """The model, and the table (key, n) of all word counts."""
-    spark = docs.sparkSession
-    ends = docs.count()
-    counts = scratch.table(_tallied(docs, lambda w: w.hash), "counts")
-    band = F.floor(F.log2("n") * 4)
-    bands = counts.groupBy(band.alias("band")).agg(F.count("*").alias("types"), F.sum("n").alias("tokens")).orderBy(F.desc("band")).collect()
-    tokens, types = sum(r["tokens"] for r in bands) + ends, sum(r["types"] for r in bands) + (ends > 0)
-    least, total = None, 0
-    for r in bands:
-        total += r["types"]
-        if total > head:
-            break
-        least = r["band"]
-    top = counts.where(band >= least).toPandas() if least is not None else counts.limit(0).toPandas()
-    h = top["key"].to_numpy(np.int64).view(np.uint64)
-    order = np.argsort(h)
-    voc = Vocabulary(h[order], top["n"].to_numpy(np.int64)[order], np.zeros(len(h), np.uint8))
-    if len(h):
-        voc.cls = _classes(docs, voc)
-        voc.cls[voc.count == 1] = RARE  # words seen once tell what unknown words are like
-    held = spark.sparkContext.broadcast(voc)
-
-    def pairs(w: textkit.Words) -> np.ndarray:
-        v = held.value
-        at = v.find(w.hash)
-        cls = np.where(at >= 0, v.cls[at], RARE).astype(np.int64) if len(v.cls) else np.full(len(at), RARE, np.int64)
-        seq, _ = _sequence(w, cls, END)
-        return seq[:-1] * CLASSES + seq[1:]
-
-    table = np.zeros((CLASSES, CLASSES))
-    for r in _tallied(docs, pairs).collect():  # CLASSES**2 rows at most
-        table[r["key"] // CLASSES, r["key"] % CLASSES] = r["n"]
-    in_class = table.sum(0)
-    unigram = (in_class + ADD) / (in_class + ADD).sum()
+        return self.words.tokens + ADD * (self.words.types + 1)
+
+    @property
+    def weights(self) -> np.ndarray:
+        """log10 of a token's probability by (class before, its class), but for its factor count + ADD."""
+        return np.log10(LAMBDA * self.transition / self.whole[None, :] + (1 - LAMBDA) / self.base_total)
+
+
+def train(docs: DataFrame, scratch: Scratch, head: int = HEAD, seeds: int = SEEDS, sweeps: int = SWEEPS) -> Model:
+    """The model of a table of texts."""
+    words = _Words(docs, scratch, head)
+    words.seed(seeds)
+    history = [likelihood(t) / max(1.0, t.sum()) for t in (words.sweep(i) for i in range(sweeps))][1:]
+    # a word all of whose neighbours never had a class: its class goes by its hash
+    unset = words.voc.cls == UNSET
+    words.voc.cls[unset] = FIRST + (words.voc.hash[unset] % np.uint64(CLASSES - FIRST)).astype(np.int8)
+    words.tail = words.tail.withColumn("cls", F.when(F.col("cls") == UNSET, F.pmod("key", F.lit(CLASSES - FIRST)).cast("int") + FIRST).otherwise(F.col("cls")))
+    table, _, _ = words.count(False)
+    history.append(likelihood(table) / max(1.0, table.sum()))
+    scratch.drop(f"pass-{words.rounds}"), scratch.drop(f"pairs-{words.rounds}")
+    size = np.bincount(words.voc.cls, minlength=CLASSES).astype(float)
+    whole = np.bincount(words.voc.cls, words.voc.count, CLASSES)
+    for r in words.tail.groupBy("cls").agg(F.count("*").alias("types"), F.sum("n").alias("n")).collect():  # a row per class
+        size[r["cls"]] += r["types"]
+        whole[r["cls"]] += r["n"]
+    once = words.types - (words.ends > 0) - size.sum()
+    used = (size > 0) | (np.arange(CLASSES) < FIRST)
+    unigram = (table.sum(0) + ADD) * used
+    unigram /= unigram.sum()
     discount, out = 0.75, table.sum(1, keepdims=True)
     spare = np.where(out > 0, discount * (table > 0).sum(1, keepdims=True) / np.maximum(out, 1), 1.0)
     transition = np.maximum(table - discount, 0) / np.maximum(out, 1) + spare * unigram
-    size = np.bincount(voc.cls, minlength=CLASSES)
-    whole = np.bincount(voc.cls, voc.count, CLASSES) + ADD * size
-    own = voc.cls != RARE
-    rare_types = types - int(own.sum()) - (ends > 0)
-    rare = whole[RARE] = tokens - ends - int(voc.count[own].sum()) + ADD * (rare_types + 1)
-    emission = (voc.count + ADD) / whole[voc.cls] if len(h) else np.zeros(0)
-    return Model(voc, tokens, types, transition, emission, rare, ends), counts
-
-
-def _classes(docs: DataFrame, voc: Vocabulary) -> np.ndarray:
-    """Class of every vocabulary word."""
-    spark = docs.sparkSession
-    by_count = np.lexsort((voc.hash, -voc.count))
-    word_classes = CLASSES - FIRST - BANDS
-    cls = np.empty(len(by_count), np.uint8)
-    bandwidth = np.log2(voc.count.max() + 1) / BANDS
-    cls[:] = CLASSES - BANDS + np.minimum(BANDS - 1, (np.log2(voc.count) / bandwidth).astype(int))
-    m = min(FULL_SWEEP, int((voc.count >= LEAST_MOVED).sum()))
-    rank = np.full(len(by_count), -1, np.int64)
-    rank[by_count[:m]] = np.arange(m)
-    held = spark.sparkContext.broadcast((voc, rank))
-
-    def bigrams(w: textkit.Words) -> np.ndarray:
-        v, rank = held.value
-        at = v.find(w.hash)
-        seq, _ = _sequence(w, np.where(at >= 0, rank[at], -1), -1)
-        both = (seq[:-1] >= 0) & (seq[1:] >= 0)
-        return seq[:-1][both] * FULL_SWEEP + seq[1:][both]
-
-    found = _tallied(docs, bigrams).toPandas()  # FULL_SWEEP**2 rows at most
-    table = np.zeros((m, m))
-    table[found["key"] // FULL_SWEEP, found["key"] % FULL_SWEEP] = found["n"]
-    best = exchange(table, word_classes)
-    cls[by_count[:m]] = FIRST + best
-    # one exchange move of further words against these classes, by their counts beside them
-    more = by_count[m : min(ONE_MOVE, len(by_count))]
-    more = more[voc.count[more] >= LEAST_MOVED]
-    if not len(more):
-        return cls
-    hot = np.zeros((m, word_classes))
-    hot[np.arange(m), best] = 1
-    joint = hot.T @ table @ hot + 0.5
-    right = np.log(joint / joint.sum(0, keepdims=True)).T  # by following class: log P(own class | class after), up to a constant
-    left = np.log(joint / joint.sum(1, keepdims=True))  # by class before: log P(own class | class before)
-    mover = np.zeros(len(by_count), bool)
-    mover[more] = True
-    sides = spark.sparkContext.broadcast((voc, rank, best, mover))
-
-    def beside(w: textkit.Words) -> np.ndarray:
-        v, rank, best, mover = sides.value
-        at = v.find(w.hash)
-        seq, place = _sequence(w, np.where(at >= 0, rank[at], -1), -1)
-        it = np.flatnonzero((at >= 0) & mover[at])
-        out = []
-        for side, step in ((0, -1), (1, 1)):
-            near = seq[place[it] + step]
-            ok = near >= 0
-            out.append(at[it][ok] * 128 + side * 64 + best[near[ok]])
-        return np.concatenate(out)
-
-    prior = np.log(joint.sum(0) / joint.sum())
-    weights = spark.sparkContext.broadcast((left - prior, right - prior))
-
-    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        left, right = weights.value
-        for batch in batches:
-            n = batch.num_rows
-            owner = np.repeat(np.arange(n), np.diff(batch.column("k").offsets.to_numpy()))
-            k, c = batch.column("k").flatten().to_numpy(), batch.column("c").flatten().to_numpy()
-            total = np.zeros((n, left.shape[1]))
-            gain = np.where((k < 64)[:, None], left[np.minimum(k, 63) % len(left)], right[np.maximum(k - 64, 0) % len(right)]) * c[:, None]
-            np.add.at(total, owner, gain)
-            yield pa.RecordBatch.from_arrays([batch.column("word"), pa.array(total.argmax(1), pa.int64())], ["word", "cls"])
-
-    seen = _tallied(docs, beside)
-    lists = seen.groupBy(F.shiftright("key", 7).alias("word")).agg(F.collect_list(F.struct(F.pmod("key", F.lit(128)).alias("k"), "n")).alias("x"))  # 128 entries at most
-    moved = lists.select("word", F.col("x.k").alias("k"), F.col("x.n").alias("c")).mapInArrow(choose, "word long, cls long").toPandas()
-    cls[moved["word"].to_numpy()] = FIRST + moved["cls"].to_numpy()
-    return cls
-
-
-def score(docs: DataFrame, model: Model, counts: DataFrame, scratch: Scratch, keep: list[str]) -> DataFrame:
+    whole = whole + ADD * size
+    whole[RARE] = once + ADD * (once + 1)
+    whole[END] = words.ends + ADD
+    return Model(words, transition, np.maximum(whole, ADD), history)
+
+
+def _score(batches: Iterator[pa.RecordBatch], voc: Vocabulary, weights: np.ndarray, ends: int, keep: list[str]) -> Iterator[pa.RecordBatch]:
+    """Per text: token counts, sums over what is broadcast, all other words with their counts, and pairs to be joined."""
+    for part, w in _each(batches):
+        line = voc.read(w)
+        n = np.diff(w.first)
+        texts = np.repeat(np.arange(len(n)), n + 1)  # of each token, its end included, but for the first end
+        open_ = line.tail[:-1] | line.tail[1:]
+        step = np.where(open_, 0.0, weights[np.where(open_, 0, line.cls[:-1]), np.where(open_, 0, line.cls[1:])])
+        own = line.at[line.place]
+        known = own >= 0
+        base = np.bincount(w.text[known], np.log10(voc.count[own[known]] + ADD), len(n)) if len(voc.cls) else np.zeros(len(n))
+        base += np.log10(ends + ADD)
+        scored = np.bincount(texts, step, len(n)) + base
+        other = np.flatnonzero(~known)
+        bounds = pa.array(np.concatenate([[0], np.cumsum(np.bincount(w.text[other], minlength=len(n)))]), pa.int32())
+        pair = np.flatnonzero(open_)
+        pair_bounds = pa.array(np.concatenate([[0], np.cumsum(np.bincount(texts[pair], minlength=len(n)))]), pa.int32())
+        p = line.open_pairs(pair)
+        listed = lambda x, t: pa.ListArray.from_arrays(pair_bounds, pa.array(x, t))
+        yield pa.RecordBatch.from_arrays(
+            [part.column(c) for c in keep]
+            + [
+                pa.array(n + 1), pa.array(np.bincount(w.text[known], minlength=len(n)) + (ends > 0)), pa.array(base), pa.array(scored), pa.ListArray.from_arrays(bounds, pa.array(w.hash[other].view(np.int64))),
+                listed(p["ah"], pa.int64()), listed(p["ac"], pa.int32()), listed(p["bh"], pa.int64()), listed(p["bc"], pa.int32()),
+            ],
+            [*keep, "n_tokens", "own_known", "own_base", "own_score", "other", "ah", "ac", "bh", "bc"],
+        )
+
+
+def score(docs: DataFrame, model: Model, scratch: Scratch, keep: list[str]) -> DataFrame:
     """``keep`` columns, n_tokens, n_known, base_score and score of every text."""
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    spark, words = docs.sparkSession, model.words
+    held = spark.sparkContext.broadcast((words.voc, model.weights, words.ends))
     fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    fields += ", n_tokens long, vocabulary_known long, vocabulary_base double, vocabulary_score double, other array<long>, times array<long>"
-    rows = docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(lambda it: held.value.score(it, keep), fields)
+    fields += ", n_tokens long, own_known long, own_base double, own_score double, other array<long>, ah array<long>, ac array<int>, bh array<long>, bc array<int>"
+    rows = docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(lambda it: _score(it, *held.value, keep), fields)
     rows = scratch.table(rows.withColumn("_row", F.monotonically_increasing_id()), "scored")
-    pairs = rows.select("_row", F.explode(F.arrays_zip("other", "times")).alias("o")).select("_row", F.col("o.other").alias("key"), F.col("o.times").alias("times"))
-    joined = pairs.join(counts, "key", "left").withColumn("n", F.coalesce("n", F.lit(0)))
+    # words that aren't broadcast, by their counts
+    one = rows.select("_row", F.explode("other").alias("key")).groupBy("_row", "key").agg(F.count("*").alias("times"))
+    joined = one.join(words.counts, "key", "left").withColumn("n", F.coalesce("n", F.lit(0)))
     sums = joined.groupBy("_row").agg(F.sum(F.when(F.col("n") > 0, F.col("times"))).alias("k"), F.sum(F.col("times") * F.log10(F.col("n") + F.lit(ADD))).alias("b"))
-    all_rows = rows.drop("other", "times").join(sums, "_row", "left")
+    # pairs with a word whose class is joined
+    w = model.weights
+    weights = spark.createDataFrame([(a, b, float(w[a, b])) for a in range(CLASSES) for b in range(CLASSES)], "ac int, bc int, w double")
+    pairs = rows.select("_row", F.explode(F.arrays_zip("ah", "ac", "bh", "bc")).alias("x")).select("_row", "x.*")
+    extra = words.resolved(pairs).join(F.broadcast(weights), ["ac", "bc"]).groupBy("_row").agg(F.sum("w").alias("s"))
+    every = rows.select("_row", *keep, "n_tokens", "own_known", "own_base", "own_score").join(sums, "_row", "left").join(extra, "_row", "left")
     zero: Column = F.lit(0)
-    extra = F.coalesce("b", F.lit(0.0))
-    return all_rows.select(
+    more = F.coalesce("b", F.lit(0.0))
+    return every.select(
         *keep,
         "n_tokens",
-        (F.col("vocabulary_known") + F.coalesce("k", zero)).alias("n_known"),
-        (F.col("vocabulary_base") + extra - F.col("n_tokens") * F.log10(F.lit(float(model.base_total)))).alias("base_score"),
-        (F.col("vocabulary_score") + extra).alias("score"),
+        (F.col("own_known") + F.coalesce("k", zero)).alias("n_known"),
+        (F.col("own_base") + more - F.col("n_tokens") * F.log10(F.lit(float(model.base_total)))).alias("base_score"),
+        (F.col("own_score") + more + F.coalesce("s", F.lit(0.0))).alias("score"),
     )

@@ -171,8 +171,8 @@ def op1_class_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Log10 probabilities of all documents under the class model and the unigram base; a tenth is held out."""
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("held_out", _id_bucket(10) == 0)
     scratch = Scratch(spark, "classes")
-    model, counts = class_ngrams.train(docs.where(~F.col("held_out")).select("text"), scratch)
-    out = class_ngrams.score(docs, model, counts, scratch, ["doc_id", "held_out"])
+    model = class_ngrams.train(docs.where(~F.col("held_out")).select("text"), scratch)
+    out = class_ngrams.score(docs, model, scratch, ["doc_id", "held_out"])
     return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), "base_score", "score")
 
 
