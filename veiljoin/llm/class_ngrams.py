@@ -482,7 +482,7 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD, seeds: int = SEED
     history = [likelihood(t) / max(1.0, t.sum()) for t in (words.sweep(i) for i in range(sweeps))][1:]
     # a word all of whose neighbours never had a class: its class goes by its hash
     unset = words.voc.cls == UNSET
-    words.voc.cls[unset] = FIRST + (words.voc.hash[unset] % np.uint64(CLASSES - FIRST)).astype(np.int8)
+    words.voc.cls[unset] = FIRST + (words.voc.hash[unset].view(np.int64) % (CLASSES - FIRST)).astype(np.int8)
     words.tail = words.tail.withColumn("cls", F.when(F.col("cls") == UNSET, F.pmod("key", F.lit(CLASSES - FIRST)).cast("int") + FIRST).otherwise(F.col("cls")))
     table, _, _ = words.count(False)
     history.append(likelihood(table) / max(1.0, table.sum()))
