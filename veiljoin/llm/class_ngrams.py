@@ -39,8 +39,8 @@ from . import textkit
 from .storage import Scratch
 
 CLASSES = 64
-#: Words that are broadcast (18 MB): a matter of speed alone.
-HEAD = 1 << 20
+#: Words that are broadcast (with the bit field, 16 MB): a matter of speed alone.
+HEAD = 1 << 19
 SEEDS = 1024
 SWEEPS = 3
 ADD = 0.1
@@ -293,15 +293,17 @@ class _Words:
                 break
             least = r["band"]
         inside = (band >= least if least is not None else F.lit(False)) & (F.col("n") > 1)
-        top = self.counts.where(inside).toPandas()
-        h = top["key"].to_numpy(np.int64).view(np.uint64)
+        top = self.counts.where(inside).toArrow()
+        h, n = top.column("key").to_numpy().astype(np.int64).view(np.uint64), top.column("n").to_numpy().astype(np.int64)
+        del top
         order = np.argsort(h)
         self.tail = scratch.table(self.counts.where(~inside & (F.col("n") > 1)).withColumn("cls", F.lit(UNSET)), "tail-0")
         field = np.zeros(FIELD_BITS // 8, np.uint8)
         code = F.pmod("key", F.lit(FIELD_BITS)) + 1
         for r in self.tail.groupBy(F.bitmap_bucket_number(code).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(code)).alias("bits")).collect():  # FIELD_BITS / 8 bytes at most
             field[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["bits"], np.uint8)
-        self.voc = Vocabulary(h[order], top["n"].to_numpy(np.int64)[order], np.full(len(h), UNSET, np.int8), field)
+        self.voc = Vocabulary(h[order], n[order], np.full(len(h), UNSET, np.int8), field)
+        textkit.release()
 
     def seed(self, seeds: int) -> None:
         """Classes of the most frequent words, by full sweeps over their bigrams."""
@@ -318,11 +320,13 @@ class _Words:
             both = (r[:-1] >= 0) & (r[1:] >= 0)
             return r[:-1][both] * seeds + r[1:][both]
 
-        found = _tallied(self.docs, bigrams).toPandas()  # seeds**2 rows at most
-        table = np.zeros((m, m))
-        table[found["key"] // seeds, found["key"] % seeds] = found["n"]
+        found = _tallied(self.docs, bigrams).toArrow()  # seeds**2 rows at most
+        key, table = found.column("key").to_numpy(), np.zeros((m, m))
+        table[key // seeds, key % seeds] = found.column("n").to_numpy()
+        del found, key
         self.voc.cls[by_count[:m]] = FIRST + exchange(table, CLASSES - FIRST)
-        held.unpersist()
+        held.destroy()
+        textkit.release()
 
     def resolved(self, pairs: DataFrame) -> DataFrame:
         """Pairs with classes for those to be joined; a hash that no such word has is of a rare word, and then null."""
@@ -393,7 +397,7 @@ class _Words:
             table[r["ah"] // CLASSES, r["ah"] % CLASSES] = r["n"]
         for r in pairs.where("ac >= 0 and bc >= 0").groupBy("ac", "bc").agg(F.sum("n").alias("n")).collect():  # CLASSES**2 rows at most
             table[r["ac"], r["bc"]] += r["n"]
-        held.unpersist()
+        held.destroy()
         return table, got.where("kind = 'w'").select("bucket", "payload"), pairs
 
     def sweep(self, i: int) -> np.ndarray:
@@ -442,13 +446,15 @@ class _Words:
 
         found = blobs.groupBy("bucket").cogroup(rows.groupBy("bucket")).applyInArrow(move, "word long, cls int, head boolean")
         found = self.scratch.table(found, f"moved-{self.rounds}")
-        top = found.where("head").select("word", "cls").toPandas()  # as many rows as are broadcast
-        self.voc.cls[self.voc.find(top["word"].to_numpy(np.int64).view(np.uint64))] = top["cls"].to_numpy(np.int8)
+        top = found.where("head").select("word", "cls").toArrow()  # as many rows as are broadcast
+        self.voc.cls[self.voc.find(top.column("word").to_numpy().astype(np.int64).view(np.uint64))] = top.column("cls").to_numpy()
+        del top
         moved = self.tail.join(found.where("not head").select(F.col("word").alias("key"), F.col("cls").alias("_c")), "key", "left")
         self.tail = self.scratch.table(moved.select("key", "n", F.coalesce("_c", "cls").alias("cls")), f"tail-{self.rounds}")
-        held.unpersist()
+        held.destroy()
         for name in (f"pass-{self.rounds}", f"pairs-{self.rounds}", f"moved-{self.rounds}", f"tail-{self.rounds - 1}"):
             self.scratch.drop(name)
+        textkit.release()
         return table
 
 
@@ -516,7 +522,7 @@ def _score(batches: Iterator[pa.RecordBatch], voc: Vocabulary, weights: np.ndarr
         own = line.at[line.place]
         known = own >= 0
         base = np.bincount(w.text[known], np.log10(voc.count[own[known]] + ADD), len(n)) if len(voc.cls) else np.zeros(len(n))
-        base += np.log10(ends + ADD)
+        base = base + np.log10(ends + ADD)
         scored = np.bincount(texts, step, len(n)) + base
         other = np.flatnonzero(~known)
         bounds = pa.array(np.concatenate([[0], np.cumsum(np.bincount(w.text[other], minlength=len(n)))]), pa.int32())
