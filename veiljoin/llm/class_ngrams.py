@@ -39,8 +39,8 @@ from . import textkit
 from .storage import Scratch
 
 CLASSES = 64
-#: Words that are broadcast (with the bit field, 16 MB): a matter of speed alone.
-HEAD = 1 << 19
+#: Words that are broadcast (with the bit field, 11 MB): a matter of speed alone.
+HEAD = 1 << 17
 SEEDS = 1024
 SWEEPS = 3
 ADD = 0.1
@@ -76,7 +76,7 @@ class _Tally:
             self.parts.append(np.unique(keys, return_counts=True))
             self.held += len(self.parts[-1][0])
 
-    def take(self, last: bool, limit: int = 3_000_000) -> tuple[np.ndarray, np.ndarray] | None:
+    def take(self, last: bool, limit: int = 1_500_000) -> tuple[np.ndarray, np.ndarray] | None:
         """Gives up what is held when it is much, or at the end."""
         if not self.parts or not (last or self.held > limit):
             return None
@@ -223,7 +223,7 @@ class Gains:
     """What the likelihood of class bigrams gains by a word's being in each class, from its neighbours' classes."""
 
     SMALL = 16  # counts with a table of their own
-    BLOCK = 100_000  # entries at a time
+    BLOCK = 20_000  # entries at a time
 
     def __init__(self, table: np.ndarray):
         self.table, self.out, self.into = table, table.sum(1), table.sum(0)
@@ -239,27 +239,32 @@ class Gains:
         ``word``: rising index of each entry's word; ``code``: side * CLASSES + the neighbour's
         class (side 1: it follows); ``cls``: the words' classes now, or UNSET.
         """
-        words = len(cls)
-        total = np.zeros((words, CLASSES))
-        side = code >= CLASSES
-        right, left = (np.bincount(word, np.where(x, n, 0), words) for x in (side, ~side))
-        own = cls[word]
-        first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]])) if len(word) else np.zeros(0, int)
+        out = np.empty(len(cls), np.int64)
+        start = np.searchsorted(word, np.arange(len(cls) + 1))
         i = 0
-        while i < len(first):  # blocks of words, to bound what is held
-            j = max(i + 1, int(np.searchsorted(first, first[i] + self.BLOCK)))
-            a, b = first[i], first[j] if j < len(first) else len(word)
-            c, m = code[a:b], n[a:b]
-            gain = self.small[np.minimum(m, self.SMALL), c].astype(np.float64)
-            big = np.flatnonzero(m > self.SMALL)
-            if len(big):
-                gain[big] = _phi(self.cells[c[big]] + m[big, None]) - self.phi[c[big]]
-            # from its own class a word is taken out first
-            has = np.flatnonzero(own[a:b] >= 0)
-            cell = self.cells[c[has], own[a:b][has]]
-            gain[has, own[a:b][has]] = _phi(cell) - _phi(np.maximum(cell - m[has], 0))
-            total[word[first[i:j]]] += np.add.reduceat(gain, first[i:j] - a, axis=0)
+        while i < len(cls):  # blocks of words, to bound what is held
+            j = max(i + 1, int(np.searchsorted(start, start[i] + self.BLOCK, "right")) - 1)
+            s = slice(start[i], start[j])
+            out[i:j] = self._best(word[s] - i, code[s], n[s], cls[i:j])
             i = j
+        return out
+
+    def _best(self, word: np.ndarray, code: np.ndarray, n: np.ndarray, cls: np.ndarray) -> np.ndarray:
+        side = code >= CLASSES
+        right, left = (np.bincount(word, np.where(x, n, 0), len(cls)) for x in (side, ~side))
+        gain = self.small[np.minimum(n, self.SMALL), code].astype(np.float64)
+        big = np.flatnonzero(n > self.SMALL)
+        if len(big):
+            gain[big] = _phi(self.cells[code[big]] + n[big, None]) - self.phi[code[big]]
+        # from its own class a word is taken out first
+        own = cls[word]
+        has = np.flatnonzero(own >= 0)
+        cell = self.cells[code[has], own[has]]
+        gain[has, own[has]] = _phi(cell) - _phi(np.maximum(cell - n[has], 0))
+        total = np.zeros((len(cls), CLASSES))
+        if len(word):
+            first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
+            total[word[first]] = np.add.reduceat(gain, first, axis=0)
         total -= _phi(self.out[None] + right[:, None]) - _phi(self.out)[None] + _phi(self.into[None] + left[:, None]) - _phi(self.into)[None]
         has = np.flatnonzero(cls >= 0)
         g = cls[has]
@@ -389,7 +394,7 @@ class _Words:
 
         self.rounds += 1
         got = self.scratch.table(self.docs.mapInArrow(run, PASS), f"pass-{self.rounds}")
-        pairs = got.where("kind = 'p'").select(F.explode(F.arrays_zip("ah", "ac", "bh", "bc", "n")).alias("x")).select("x.*").groupBy("ah", "ac", "bh", "bc").agg(F.sum("n").alias("n"))
+        pairs = got.where("kind = 'p'").select(F.explode(F.arrays_zip("ah", "ac", "bh", "bc", "n")).alias("x")).select("x.*")
         pairs = self.scratch.table(self.resolved(pairs), f"pairs-{self.rounds}")
         table = np.zeros((CLASSES, CLASSES))
         cells = got.where("kind = 't'").select(F.explode(F.arrays_zip("ah", "n")).alias("x")).groupBy("x.ah").agg(F.sum("x.n").alias("n"))
