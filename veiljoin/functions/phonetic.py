@@ -15,12 +15,17 @@ RULES: list[tuple[str, str]] = [
 ] + [(f"{x}{x}+", x) for x in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"] + [("(.)S$", "{1}"), ("AY$", "Y"), ("(.)A$", "{1}")]
 
 
-def nysiis(name: Column) -> Column:
-    """Null or empty stays null."""
+def chain(name: Column) -> Column:
+    """The replacements one after the other; an empty name gives empty text."""
     out = F.upper(name)
     for pattern, new in RULES:
         out = F.regexp_replace(out, pattern, new.replace("{", "$").replace("}", ""))
-    return F.nullif(out, F.lit(""))
+    return out
+
+
+def nysiis(name: Column) -> Column:
+    """Null or empty stays null."""
+    return F.nullif(chain(name), F.lit(""))
 
 
 def nysiis_sql(name: str) -> str:

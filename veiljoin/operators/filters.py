@@ -42,13 +42,9 @@ def probe_list(site: DataFrame, flt: DataFrame, n: float, by: tuple[str, ...] =
 def probe_bitmap(site: DataFrame, flt: DataFrame, n: float, by: tuple[str, ...] = ()) -> DataFrame:
     """Site rows whose code's bit is set."""
     c = F.col("code") + 1
-    rows = site.withColumns({"bucket": F.bitmap_bucket_number(c), "_pos": F.bitmap_bit_position(c)})
-    return rows.join(bounded(flt, n, "bitmap"), [*by, "bucket"]).where(bit_is_set(F.col("bits"), F.col("_pos"))).drop("bucket", "_pos", "bits")
-
-
-def bits_set(flt: DataFrame) -> DataFrame:
-    """(bucket, n_set) of a bit field."""
-    return flt.select("bucket", F.bitmap_count("bits").alias("n_set"))
+    rows = site.withColumns({"_vj_bucket": F.bitmap_bucket_number(c), "_vj_pos": F.bitmap_bit_position(c)})
+    held = flt.withColumnsRenamed({"bucket": "_vj_bucket", "bits": "_vj_bits"})
+    return rows.join(bounded(held, n, "bitmap"), [*by, "_vj_bucket"]).where(bit_is_set(F.col("_vj_bits"), F.col("_vj_pos"))).drop("_vj_bucket", "_vj_pos", "_vj_bits")
 
 
 def merge(a: DataFrame, b: DataFrame, how: str = "or") -> DataFrame:

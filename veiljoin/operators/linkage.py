@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 import math
-import uuid
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.scratch import cut, drop
+
 
 def edges(left: DataFrame, right: DataFrame) -> DataFrame:
     """(left_id, right_id, rule_id) of records that agree on a rule's code.
@@ -32,17 +33,19 @@ def gamma(pairs: DataFrame, rules: list[int]) -> DataFrame:
     return pairs.groupBy("left_id", "right_id").agg(total.alias("gamma"))
 
 
-def accuracy(predicted: DataFrame, true: DataFrame) -> DataFrame:
-    """tp, fp, fn, sensitivity, ppv, f1 of distinct pairs (left_id, right_id)."""
+def accuracy(predicted: DataFrame, true: DataFrame, records: DataFrame | None = None) -> DataFrame:
+    """tp, fp, fn, sensitivity, ppv, f1 of distinct pairs (left_id, right_id).
+
+    ``records`` (one row: n_left, n_right) adds specificity, the share of all untrue pairs that were not predicted.
+    """
     p, t = predicted.select("left_id", "right_id", F.lit(1).alias("p")), true.select("left_id", "right_id", F.lit(1).alias("t"))
     c = p.join(t, ["left_id", "right_id"], "full").agg(F.count_if(F.col("p").isNotNull() & F.col("t").isNotNull()).alias("tp"), F.count_if(F.col("t").isNull()).alias("fp"), F.count_if(F.col("p").isNull()).alias("fn"))
     tp, fp, fn = F.col("tp"), F.col("fp"), F.col("fn")
-    return c.select("tp", "fp", "fn", F.round(tp / (tp + fn), 6).alias("sensitivity"), F.round(tp / (tp + fp), 6).alias("ppv"), F.round(2 * tp / (2 * tp + fp + fn), 6).alias("f1"))
-
-
-def specificity(tp_fp: tuple[int, int], left: int, right: int, true: int) -> float:
-    """Share of untrue pairs that were not predicted."""
-    return 1 - tp_fp[1] / (left * right - true)
+    out = c.select("tp", "fp", "fn", F.round(tp / (tp + fn), 6).alias("sensitivity"), F.round(tp / (tp + fp), 6).alias("ppv"), F.round(2 * tp / (2 * tp + fp + fn), 6).alias("f1"))
+    if records is None:
+        return out
+    untrue = F.col("n_left").cast("double") * F.col("n_right") - (tp + fn)
+    return out.crossJoin(F.broadcast(records)).withColumn("specificity", F.round(1 - fp / untrue, 9)).drop("n_left", "n_right")
 
 
 def star_edges(records: DataFrame) -> DataFrame:
@@ -54,32 +57,26 @@ def star_edges(records: DataFrame) -> DataFrame:
 def components(edge: DataFrame, nodes: DataFrame, max_iter: int = 40) -> DataFrame:
     """(id, class) of all records by least labels, with pointer jumping, until nothing changes.
 
-    Each round is written to the shared checkpoint folder, so that a lost executor costs one round.
+    Each round is a table in the shared folder, so that a lost executor costs one round; the
+    last round's goes when the next is written.
     """
-    both = edge.select("u", "v").unionByName(edge.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct()
-    both = _cut(both)
-    label = _cut(nodes.select("id", F.col("id").alias("class")))
+    both = cut(edge.select("u", "v").unionByName(edge.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct(), "edges")
+    label = nodes.select("id", F.col("id").alias("class"))
+    last = None
     for _ in range(max_iter):
         near = both.join(label, both["v"] == label["id"]).groupBy("u").agg(F.min("class").alias("m"))
         step = label.join(near, label["id"] == near["u"], "left").select("id", F.col("class").alias("old"), F.least("class", F.coalesce("m", "class")).alias("class"))
         jump = step.select(F.col("id").alias("_i"), F.col("class").alias("_c"))
-        new = _cut(step.join(jump, step["class"] == jump["_i"], "left").select("id", "old", F.least("class", F.coalesce("_c", "class")).alias("class")))
-        if not new.where("old <> class").limit(1).count():
+        new = cut(step.join(jump, step["class"] == jump["_i"], "left").select("id", "old", F.least("class", F.coalesce("_c", "class")).alias("class")), "classes")
+        if last is not None:
+            drop(last)
+        last = new
+        if new.where("old <> class").isEmpty():
             return new.select("id", "class")
         label = new.select("id", "class")
     raise RuntimeError("classes did not settle")
 
 
-def _cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage in the folder the session names; a temporary one only where none is set."""
-    sc = df.sparkSession.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        import tempfile
-
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/veiljoin-{uuid.uuid4().hex}")
-    return df.checkpoint()
-
-
 def missed_share(records: DataFrame, have_code: Column, by: list[Column] | None = None) -> DataFrame:
     """Share of people for whom a rule has no code, in all or by sub-population."""
     return records.groupBy(*(by or [])).agg(F.count("*").alias("people"), F.count_if(have_code.isNull()).alias("missed")).withColumn("share", F.round(F.col("missed") / F.col("people"), 6))

@@ -34,13 +34,13 @@ def policy(site_id: int, people: int, trust: str, m: int, k: int = 1, selectivit
     """
     everything = people * selectivity
     none = SitePlan(site_id, SHIP_ALL, 1.0, 0, 1.0, 1.0, everything, everything * row_bytes)
+    if people == 0 or m == 0:  # nobody to find, or nobody to look for
+        return SitePlan(site_id, SKIP, 1.0, 0, 1.0, 1.0, 0.0, 0.0)
     if not filter_allowed or trust == "none":
         return none
-    if people == 0:
-        return SitePlan(site_id, SKIP, 1.0, 0, 1.0, 1.0, 0.0, 0.0)
     if target is None:
         target = 1 + (TARGETS[trust] - 1) * min(1.0, people / 1_000_000)
-    if target <= 1 or m == 0:
+    if target <= 1:
         return none
     n = sizing.range_for(target, m) if k == 1 else sizing.range_for_attack(target, m, k, layout)[0]
     bits = int(sizing.math.floor(sizing.math.log2(max(1.0, n)) + 1e-12))
@@ -55,6 +55,13 @@ def policy(site_id: int, people: int, trust: str, m: int, k: int = 1, selectivit
     return SitePlan(site_id, FILTER, real, bits, sizing.likelihood_ratio(real, m, k), sizing.likelihood_ratio(real, m, k, k), people * share * selectivity, sent)
 
 
+def at_width(plan: SitePlan, bits: int, m: int, people: int, row_bytes: float, k: int = 1) -> SitePlan:
+    """A filter plan at the width that the site already has."""
+    n = 2.0**bits
+    sent = people * sizing.occupancy(n, m, k)
+    return SitePlan(plan.site_id, FILTER, n, bits, sizing.likelihood_ratio(n, m, k), sizing.likelihood_ratio(n, m, k, k), sent, sizing.transfer_cost(n, m, k, people, 1.0, row_bytes)["filter"] + sent * row_bytes)
+
+
 def audit(plans: list[SitePlan]) -> list[dict]:
     """Rows of the audit table."""
     return [asdict(p) for p in plans]

@@ -41,13 +41,13 @@ def src_event_relation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.groupBy("carrier", "event_class").agg(F.count("*").alias("n"), F.count_distinct("person").alias("persons"), F.round(F.sum("value_num"), 2).alias("total"))
 
 
-@query("SELECT n_nationkey, n_name, n_regionkey, event_n FROM nation CROSS JOIN (SELECT count(*) AS event_n FROM events WHERE event_id % 10 = 0)")
+@query("SELECT n_nationkey, n_name, n_regionkey, event_n FROM nation CROSS JOIN (SELECT count(*) AS event_n FROM events)")
 def src_csv_json_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = scratch_dir(spark, "text")
     load(spark, sf_dir, "nation").write.option("header", True).csv(f"{d}/nation")
     load(spark, sf_dir, "events").select("event_id", "event_type").write.json(f"{d}/events")
     n = spark.read.schema(SCHEMAS["nation"]).option("header", True).csv(f"{d}/nation")
-    e = spark.read.schema("event_id bigint, event_type string").json(f"{d}/events").where("event_id % 10 = 0").agg(F.count("*").alias("event_n"))
+    e = spark.read.schema("event_id bigint, event_type string").json(f"{d}/events").agg(F.count("*").alias("event_n"))
     return n.crossJoin(F.broadcast(e))
 
 
@@ -215,13 +215,13 @@ def join_nested_loop(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "region").select("r_name").crossJoin(F.broadcast(spark.range(8).select(F.col("id").alias("site_id")))).withColumn("bits", F.col("site_id") * 2)
 
 
-@query("""SELECT r_name, p_brand, count(*) AS n, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue
+@query("""SELECT r_name, p_brand, count(*) AS n, sum((l_extendedprice * 100)::BIGINT * (100 - (l_discount * 100)::BIGINT))::BIGINT AS revenue_e4
 FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON p_partkey = l_partkey GROUP BY ALL""")
 def join_natural_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = {n: load(spark, sf_dir, n) for n in ("region", "nation", "customer", "orders", "lineitem", "part")}
     j = t["lineitem"].join(t["orders"], F.col("l_orderkey") == F.col("o_orderkey")).join(t["part"], F.col("l_partkey") == F.col("p_partkey")).join(t["customer"], F.col("o_custkey") == F.col("c_custkey"))
     j = j.join(t["nation"], F.col("c_nationkey") == F.col("n_nationkey")).join(t["region"], F.col("n_regionkey") == F.col("r_regionkey"))
-    return j.groupBy("r_name", "p_brand").agg(F.count("*").alias("n"), F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 2).alias("revenue"))
+    return j.groupBy("r_name", "p_brand").agg(F.count("*").alias("n"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long") * (100 - F.round(F.col("l_discount") * 100).cast("long"))).alias("revenue_e4"))
 
 
 # aggregates --------------------------------------------------------------------------------

@@ -14,6 +14,7 @@ from ..functions.sql import register
 from ..plans import mediator, planner, studies
 from ..plans.network import Network
 from ..sources import identity, sites
+from ..sources.scratch import cut
 from ..sources.tables import load
 from . import query
 
@@ -290,8 +291,8 @@ def _sides(spark: SparkSession, sf_dir: str, rules) -> tuple[DataFrame, DataFram
 
 
 def _accuracy_sql(rules) -> str:
-    return f"""SELECT tp, fp, fn, round(tp / (tp + fn), 6) AS sensitivity, round(tp / (tp + fp), 6) AS ppv, round(2 * tp / (2 * tp + fp + fn), 6) AS f1 FROM (
-      SELECT count(*) FILTER (WHERE left_id = right_id) AS tp, count(*) FILTER (WHERE left_id <> right_id) AS fp, (SELECT count(*) FROM customer) - count(*) FILTER (WHERE left_id = right_id) AS fn
+    return f"""SELECT tp, fp, fn, round(tp / (tp + fn), 6) AS sensitivity, round(tp / (tp + fp), 6) AS ppv, round(2 * tp / (2 * tp + fp + fn), 6) AS f1, round(1 - fp / (n::DOUBLE * n - n), 9) AS specificity FROM (
+      SELECT count(*) FILTER (WHERE left_id = right_id) AS tp, count(*) FILTER (WHERE left_id <> right_id) AS fp, (SELECT count(*) FROM customer) - count(*) FILTER (WHERE left_id = right_id) AS fn, (SELECT count(*) FROM customer) AS n
       FROM (SELECT DISTINCT left_id, right_id FROM {_link_sql(rules)}))"""
 
 
@@ -299,10 +300,14 @@ def _true_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("left_id"), F.col("c_custkey").alias("right_id"))
 
 
+def _records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return load(spark, sf_dir, "customer").agg(F.count("*").alias("n_left"), F.count("*").alias("n_right"))
+
+
 for _name, _rules in (("link_rule_single", [identity.RULE_NUMBER_YEAR]), ("link_rules_1_4", identity.RULES_1_4), ("link_rules_or4", identity.RULES_OR4), ("link_rule_coarse", [identity.RULE_COARSE])):
 
     def _linked(spark: SparkSession, sf_dir: str, rules=_rules) -> DataFrame:
-        return linkage.accuracy(linkage.match_any(*_sides(spark, sf_dir, rules)), _true_pairs(spark, sf_dir))
+        return linkage.accuracy(linkage.match_any(*_sides(spark, sf_dir, rules)), _true_pairs(spark, sf_dir), _records(spark, sf_dir))
 
     _linked.__name__ = _name
     query(_accuracy_sql(_rules))(_linked)
@@ -316,7 +321,7 @@ def link_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for r in identity.RULES_OR4:
         pick = F.col("rule_id") == r.rule_id
-        one = linkage.accuracy(linkage.match_any(a.where(pick), b.where(pick)), true).withColumn("rule_id", F.lit(r.rule_id))
+        one = linkage.accuracy(linkage.match_any(a.where(pick), b.where(pick)), true, _records(spark, sf_dir)).withColumn("rule_id", F.lit(r.rule_id))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -399,8 +404,7 @@ def _registry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("id", "rule_id", "code")
 
 
-_SOME = "(SELECT * FROM customer WHERE c_custkey < 400)"
-_REG = " UNION ALL ".join(f"SELECT truth_id * 10 + {i} AS id, rule_id, code FROM ({identity.rule_codes_sql('(' + s + ')', identity.RULES_OR4, TEST_KEY)})" for i, s in enumerate((identity.clean_sql(_SOME), identity.corrupt_sql("err1", _SOME), identity.corrupt_sql("err2", _SOME))))
+_REG = " UNION ALL ".join(f"SELECT truth_id * 10 + {i} AS id, rule_id, code FROM ({identity.rule_codes_sql('(' + s + ')', identity.RULES_OR4, TEST_KEY)})" for i, s in enumerate((identity.clean_sql(), identity.corrupt_sql("err1"), identity.corrupt_sql("err2"))))
 _CLASSES = f"""WITH RECURSIVE g AS MATERIALIZED ({_REG}), e AS MATERIALIZED (SELECT DISTINCT a.id AS u, b.id AS v FROM g a JOIN g b USING (rule_id, code)),
 r(id, seen) AS (SELECT id, id FROM g UNION SELECT r.id, e.v FROM r JOIN e ON e.u = r.seen), c AS (SELECT id, min(seen) AS class FROM r GROUP BY id)"""
 
@@ -408,7 +412,7 @@ r(id, seen) AS (SELECT id, id FROM g UNION SELECT r.id, e.v FROM r JOIN e ON e.u
 @query(f"{_CLASSES} SELECT id, class FROM c")
 def link_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Equivalence classes of records that the rules tie together."""
-    g = _registry(spark, sf_dir)
+    g = cut(_registry(spark, sf_dir), "registry")
     return linkage.components(linkage.star_edges(g), g.select("id").distinct())
 
 
@@ -468,12 +472,15 @@ def _order_sites(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mediator.tokenise(sites.scatter(o, "o_orderkey", 16), "o_custkey", TEST_KEY)
 
 
-def _order_policy(spark: SparkSession, m: int) -> DataFrame:
-    """Widths of 16 sites: by trust, and none for some."""
-    plans = []
-    for s in range(16):
-        _, trust, lam, ok = sites.POLICY_ROWS[s % 8]
-        plans.append(planner.policy(s, 700, trust, m, target=lam, filter_allowed=ok, row_bytes=1000.0))
+def _site_rules() -> list[dict]:
+    """Trust, target and permission of 16 sites."""
+    return [{"site_id": s, "trust": t, "target_lam": lam, "filter_allowed": ok} for s in range(16) for _, t, lam, ok in [sites.POLICY_ROWS[s % 8]]]
+
+
+def _order_policy(spark: SparkSession, orders: DataFrame, m: int) -> DataFrame:
+    """Widths of 16 sites: by their people and trust, and none for some."""
+    people = {r["site_id"]: r["n"] for r in orders.groupBy("site_id").agg(F.count_distinct("token").alias("n")).collect()}  # one row per site
+    plans = [planner.policy(r["site_id"], people.get(r["site_id"], 0), r["trust"], m, target=r["target_lam"], filter_allowed=r["filter_allowed"], row_bytes=1000.0) for r in _site_rules()]
     return spark.createDataFrame([(p.site_id, p.bits if p.action == planner.FILTER else None) for p in plans], "site_id int, bits int")
 
 
@@ -483,10 +490,11 @@ def mediate_select(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.groupBy("site_id").agg(F.count("*").alias("n"), F.count_distinct("token").alias("persons"))
 
 
-def _round(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    members = mediator.cohort(mediator.select_round(_event_sites(spark, sf_dir), SEED))
-    back = mediator.semi_join_round(_order_sites(spark, sf_dir), members, _order_policy(spark, members.count()), F.col("o_totalprice") > 300000)
-    return members, back
+def _round(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    members = cut(mediator.cohort(mediator.select_round(_event_sites(spark, sf_dir), SEED)), "cohort")
+    orders = _order_sites(spark, sf_dir)
+    policy = _order_policy(spark, orders, members.count())
+    return members, mediator.semi_join_round(orders, members, policy, F.col("o_totalprice") > 300000), policy
 
 
 _TRUTH = f"SELECT count(DISTINCT o_custkey) AS persons, count(*) AS facts FROM orders WHERE o_totalprice > 300000 AND o_custkey IN ({_SEED})"
@@ -495,39 +503,55 @@ _TRUTH = f"SELECT count(DISTINCT o_custkey) AS persons, count(*) AS facts FROM o
 @query(_TRUTH)
 def mediate_exact_equals_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """After the exact step no width, trust or replica changes the answer."""
-    members, back = _round(spark, sf_dir)
+    members, back, _ = _round(spark, sf_dir)
     return mediator.dedupe(mediator.exact_match(back, members)).agg(F.count_distinct("token").alias("persons"), F.count("*").alias("facts"))
 
 
-@query()
+_BACK = f"SELECT site_id, count(*) AS true_rows, count(DISTINCT o_custkey) AS true_persons, true AS all_true_are_back FROM ({sites.scatter_sql('orders', 'o_orderkey', 16)}) WHERE o_totalprice > 300000 AND o_custkey IN ({_SEED}) GROUP BY site_id"
+
+
+@query(_BACK)
 def mediate_semijoin(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows back per site, true and false, beside the width it was given."""
-    members, back = _round(spark, sf_dir)
-    true = mediator.exact_match(back, members).groupBy("site_id").agg(F.count("*").alias("true_rows"))
-    return back.groupBy("site_id").agg(F.count("*").alias("rows_back")).join(true, "site_id", "left").join(_order_policy(spark, members.count()), "site_id")
+    """Members' rows back per site: whatever its width, a filter loses none."""
+    members, back, policy = _round(spark, sf_dir)
+    true = mediator.exact_match(back, members).groupBy("site_id").agg(F.count("*").alias("true_rows"), F.count_distinct("token").alias("true_persons"))
+    rows = back.groupBy("site_id").agg(F.count("*").alias("rows_back")).join(policy, "site_id")
+    return true.join(rows, "site_id").select("site_id", "true_rows", "true_persons", (F.col("rows_back") >= F.col("true_rows")).alias("all_true_are_back"))
 
 
-@query(f"SELECT count(DISTINCT l.truth_id) AS persons FROM {_I} l WHERE l.truth_id IN (SELECT right_id FROM {_link_sql(identity.RULES_OR4)} WHERE left_id % 20 = 0)")
+_COARSE_BITS = 12
+_P5 = f"(SELECT truth_id, ('0x' || substr(code, 1, 15))::BIGINT >> {PREFIX_BITS - _COARSE_BITS} AS c FROM ({{0}}))"
+_CLEAN5 = _P5.format(identity.rule_codes_sql("(" + identity.clean_sql() + ")", [identity.RULE_COARSE], TEST_KEY))
+_SITE5 = _P5.format(identity.rule_codes_sql("(" + identity.corrupt_sql() + ")", [identity.RULE_COARSE], TEST_KEY))
+
+
+@query(f"""WITH f AS (SELECT DISTINCT c FROM {_CLEAN5} WHERE truth_id % 20 = 0), p AS (SELECT DISTINCT truth_id FROM {_SITE5} WHERE c IN (SELECT c FROM f)),
+l AS (SELECT DISTINCT left_id, right_id FROM {_link_sql(identity.RULES_OR4)} WHERE left_id % 20 = 0)
+SELECT (SELECT count(*) FROM l) AS links, (SELECT count(*) FROM l WHERE right_id IN (SELECT truth_id FROM p)) AS found,
+  round((SELECT count(*) FROM l WHERE right_id IN (SELECT truth_id FROM p)) / (SELECT count(*) FROM l), 6) AS recall,
+  round((SELECT count(*) FROM p) / (SELECT count(*) FROM customer), 6) AS retrieved""")
 def mediate_coarse_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Only the coarse fifth combination goes into the filter; the mediator links on rules 1 to 4."""
+    """Only the coarse fifth combination goes into the filter; the mediator links what comes back on rules 1 to 4.
+
+    An error in the coarse combination keeps a member out of the filter: ``recall`` is the
+    share of links left, ``retrieved`` the share of the site's people that came back.
+    """
     c = load(spark, sf_dir, "customer")
     site, cohort = identity.corrupt(c), identity.clean(c).where("truth_id % 20 = 0")
-    flt = filters.build_list(identity.rule_codes(cohort, [identity.RULE_COARSE], TEST_KEY).select(short_code(F.col("code"), 12).alias("code")))
-    coarse = identity.rule_codes(site, [identity.RULE_COARSE], TEST_KEY).withColumn("code", short_code(F.col("code"), 12))
-    passed = filters.probe_list(coarse, flt, 1 << 12).select("truth_id").distinct()
-    full = identity.rule_codes(site, identity.RULES_OR4, TEST_KEY).join(passed, "truth_id", "left_semi")
-    # members whose coarse combination has an error are missed by the filter: the union with a second round on rule 4 restores them
-    second = filters.build_list(identity.rule_codes(cohort, identity.RULES_OR4, TEST_KEY).select("rule_id", short_code(F.col("code"), 12).alias("code")), ("rule_id",))
-    rest = filters.probe_list(identity.rule_codes(site, identity.RULES_OR4, TEST_KEY).withColumn("full", F.col("code")).withColumn("code", short_code(F.col("code"), 12)), second, 4 << 12, ("rule_id",))
-    every = full.unionByName(rest.select("truth_id", "rule_id", F.col("full").alias("code"))).distinct()
-    pairs = linkage.match_any(identity.rule_codes(cohort, identity.RULES_OR4, TEST_KEY).withColumnRenamed("truth_id", "id"), every.withColumnRenamed("truth_id", "id"))
-    return pairs.agg(F.count_distinct("right_id").alias("persons"))
-
-
-def _conditions(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    code = short_code(F.col("code"), _COARSE_BITS)
+    flt = filters.build_list(identity.rule_codes(cohort, [identity.RULE_COARSE], TEST_KEY).select(code.alias("code")))
+    passed = cut(filters.probe_list(identity.rule_codes(site, [identity.RULE_COARSE], TEST_KEY).withColumn("code", code), flt, 1 << _COARSE_BITS).select("truth_id").distinct(), "passed")
+    links = lambda s: linkage.match_any(*[identity.rule_codes(x, identity.RULES_OR4, TEST_KEY).withColumnRenamed("truth_id", "id") for x in (cohort, s)])
+    found = links(site.join(passed, "truth_id", "left_semi")).agg(F.count("*").alias("found"))
+    every = links(site).agg(F.count("*").alias("links")).crossJoin(F.broadcast(found))
+    share = passed.agg(F.count("*").alias("p")).crossJoin(F.broadcast(c.agg(F.count("*").alias("n"))))
+    return every.crossJoin(F.broadcast(share)).select("links", "found", F.round(F.col("found") / F.col("links"), 6).alias("recall"), F.round(F.col("p") / F.col("n"), 6).alias("retrieved"))
+
+
+def _conditions(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
     e = _event_sites(spark, sf_dir)
     o = _order_sites(spark, sf_dir)
-    return [e.where(SEED), o.where("o_orderpriority = '1-URGENT' and o_totalprice > 200000"), e.where("event_type = 'purchase' and value > 100")]
+    return {"error": e.where(SEED), "urgent order": o.where("o_orderpriority = '1-URGENT' and o_totalprice > 200000"), "purchase": e.where("event_type = 'purchase' and value > 100")}
 
 
 _FUSION = f"SELECT count(*) AS persons FROM ({_SEED}) WHERE p IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT' AND o_totalprice > 200000) AND p IN (SELECT user_id FROM events WHERE event_type = 'purchase' AND value > 100)"
@@ -535,12 +559,22 @@ _FUSION = f"SELECT count(*) AS persons FROM ({_SEED}) WHERE p IN (SELECT o_custk
 for _name, _strategy in (("fusion_filter", "filter"), ("fusion_semijoin", "semijoin"), ("fusion_adaptive", "adaptive")):
 
     def _fused(spark: SparkSession, sf_dir: str, strategy: str = _strategy) -> DataFrame:
-        return mediator.fusion(_conditions(spark, sf_dir), strategy, _order_policy(spark, 100)).agg(F.count("*").alias("persons"))
+        return mediator.fusion(_conditions(spark, sf_dir), strategy, _site_rules())[0].agg(F.count("*").alias("persons"))
 
     _fused.__name__ = _name
     query(_FUSION)(_fused)
 
 
+@query()
+def fusion_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rounds, rows and bytes of each strategy for the same answer."""
+    rows = []
+    for strategy in ("filter", "semijoin", "adaptive"):
+        members, log = mediator.fusion(_conditions(spark, sf_dir), strategy, _site_rules())
+        rows.append((strategy, members.count(), len(log), sum(x["rows"] for x in log), float(sum(x["bytes"] for x in log))))
+    return spark.createDataFrame(rows, "strategy string, persons long, rounds int, rows long, bytes double")
+
+
 @query()
 def plan_site_policies(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The audit table: what each site gets for a cohort of 1e5, by size and trust."""
@@ -673,6 +707,39 @@ def study_prevalence(spark: SparkSession, sf_dir: str) -> DataFrame:
     return studies.case_control(spark, sf_dir).cube("nation", "segment").agg(F.count("*").alias("people"), F.round(F.avg(F.col("is_case").cast("double")), 6).alias("prevalence"))
 
 
+_DEMO = f"(SELECT truth_id AS person, gender, (year(birth_date) // 10 * 10)::INT AS born FROM {_I})"
+_AFTER = "(SELECT o_custkey AS person, l_shipdate FROM lineitem JOIN part ON p_partkey = l_partkey JOIN orders ON o_orderkey = l_orderkey WHERE l_returnflag = 'R' AND contains(p_type, 'PROMO') AND l_quantity >= 45)"
+
+
+@query(f"""WITH x AS (SELECT e.person, e.first_exposure, count(l_shipdate) AS k, min(CASE WHEN l_shipdate > e.first_exposure THEN l_shipdate END) AS first_outcome FROM {_EXP} e LEFT JOIN {_AFTER} o USING (person) GROUP BY ALL)
+SELECT count(*) AS exposed, count(*) FILTER (WHERE k > 0) AS with_outcome, count(first_outcome) AS diseased, round(count(first_outcome) / count(*), 6) AS incidence, strftime(min(first_outcome), '%Y-%m-%d') AS earliest FROM x""")
+def study_cohort_mediated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The cohort study through tokens, site filters and the exact step."""
+    c = studies.Mediated(spark, sf_dir, TEST_KEY).cohort()
+    out = c.agg(F.count("*").alias("exposed"), F.count("outcomes").alias("with_outcome"), F.count("first_outcome").alias("diseased"), F.date_format(F.min("first_outcome"), "yyyy-MM-dd").alias("earliest"))
+    return out.withColumn("incidence", F.round(F.col("diseased") / F.col("exposed"), 6))
+
+
+@query(f"""WITH x AS (SELECT e.person, min(CASE WHEN l_shipdate > e.first_exposure THEN l_shipdate END) AS first_outcome FROM {_EXP} e LEFT JOIN {_AFTER} o USING (person) GROUP BY ALL)
+SELECT gender, born, count(*) AS people, count(first_outcome) AS diseased FROM x JOIN {_DEMO} USING (person) GROUP BY ALL HAVING count(*) >= 5""")
+def study_cohort_demographics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mediated cohort by gender and decade of birth; groups under five people are not released."""
+    c = studies.Mediated(spark, sf_dir, TEST_KEY).cohort()
+    return disclosure.release(c, ["gender", "born"], "token", {"diseased": F.count("first_outcome")})
+
+
+@query(f"WITH x AS (SELECT {_CELLS} FROM {_CC}) SELECT a, b, c, d, round((a + b) / (a + b + c + d), 6) AS prevalence, round((a / (a + c)) / nullif(b / (b + d), 0), 6) AS relative_risk, round(a * d / nullif(b * c, 0), 6) AS odds_ratio FROM x")
+def study_case_control_mediated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return studies.ratios(studies.two_by_two(studies.Mediated(spark, sf_dir, TEST_KEY).case_control()))
+
+
+@query(f"SELECT nation, segment, count(*) AS people, round(avg(is_case::INT), 6) AS prevalence FROM {_CC} GROUP BY CUBE (nation, segment) HAVING count(*) >= 5")
+def study_prevalence_mediated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prevalence by nation and segment, for groups of five people or more."""
+    c = studies.Mediated(spark, sf_dir, TEST_KEY).case_control().cube("nation", "segment")
+    return c.agg(F.count("*").alias("people"), F.round(F.avg(F.col("is_case").cast("double")), 6).alias("prevalence")).where("people >= 5")
+
+
 _HIST = "(PARTITION BY user_id ORDER BY ts, event_id)"
 
 
@@ -731,7 +798,7 @@ _FLAG = "SELECT DISTINCT user_id AS p FROM events WHERE event_type = 'error' AND
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Seed a cohort in one source, follow it through a filter of ratio 2 into another, exact at the end."""
     e = mediator.tokenise(sites.scatter(load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value"), "event_id", 8), "user_id", TEST_KEY)
-    members = mediator.cohort(mediator.select_round(e, (F.col("event_type") == "error") & (F.col("value") > 50)))
+    members = cut(mediator.cohort(mediator.select_round(e, (F.col("event_type") == "error") & (F.col("value") > 50))), "cohort")
     m = members.count()
     bits = sizing.bits_for(2.0, m) if m else None
     policy = spark.createDataFrame([(s, bits) for s in range(16)], "site_id int, bits int")
@@ -747,13 +814,13 @@ def mediate_flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 
-@query(f"SELECT event_type, count(DISTINCT user_id) AS people, count(*) AS facts FROM events WHERE value > 20 AND user_id IN ({_SEED}) GROUP BY event_type HAVING count(DISTINCT user_id) >= 5")
+@query(f"SELECT event_type, count(DISTINCT user_id) AS people, count(*) AS facts, 8::INT AS sites_asked, (SELECT count(DISTINCT site_id) FROM ({sites.scatter_sql('events', 'event_id', 8)}))::INT AS sites_answered FROM events WHERE value > 20 AND user_id IN ({_SEED}) GROUP BY event_type HAVING count(DISTINCT user_id) >= 5")
 def network_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Select, semi-join, exact step and release through the network object."""
     e = sites.scatter(load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value"), "event_id", 8)
     q = Network(spark, e, "user_id", sites.policy(spark)).query("study", TEST_KEY)
     facts = q.semi_join(q.select(SEED), "value > 20")
-    return q.release(facts, ["event_type"], {"facts": F.count("*")}).drop("sites_asked")
+    return q.release(facts, ["event_type"], {"facts": F.count("*")})
 
 
 @query("SELECT b AS bits, round(1 - exp(1000 * ln(1 - 1.0::DOUBLE / (1 << b))), 6) AS occ, round(lam / (lam + 99), 6) AS after FROM (SELECT b, 1 / (1 - exp(1000 * ln(1 - 1.0::DOUBLE / (1 << b)))) AS lam FROM (SELECT unnest(range(4, 25)) AS b))")

@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keyedhash import QueryKey, hmac_code, message
-from ..functions.phonetic import nysiis, nysiis_sql
+from ..functions.phonetic import chain, nysiis, nysiis_sql
 
 # fixed values: 64 common first names, the first ones the most frequent
 FIRST = "JOHN JON MARY ROBERT PATRICIA MICHAEL JENNIFER DAVID LINDA WILLIAM ELIZABETH RICHARD BARBARA JOSEPH SUSAN THOMAS JESSICA CHARLES SARAH DANIEL KAREN MATTHEW LISA ANTHONY NANCY MARK BETTY DONALD SANDRA STEVEN ASHLEY PAUL EMILY ANDREW DONNA JOSHUA MICHELLE KENNETH CAROL KEVIN AMANDA BRIAN DOROTHY GEORGE MELISSA TIMOTHY DEBORAH RONALD STEPHANIE EDWARD REBECCA JASON SHARON JEFFREY LAURA RYAN CYNTHIA JACOB KATHLEEN GARY AMY NICHOLAS ANGELA ERIC".split()
@@ -120,18 +120,18 @@ RULE_NUMBER_YEAR = RULES_OR4[0]
 RULE_COARSE = RuleSpec(5, ("phonetic", "gender", "year"))
 
 
-def part(name: str) -> Column:
+def part(name: str, phonetic: Column | None = None) -> Column:
     d = F.col("birth_date")
-    return {"phonetic": nysiis(F.col("first_name")), "year": F.year(d), "month": F.month(d), "day": F.dayofmonth(d)}.get(name, F.col(name))
+    return {"phonetic": nysiis(F.col("first_name")) if phonetic is None else phonetic, "year": F.year(d), "month": F.month(d), "day": F.dayofmonth(d)}.get(name, F.col(name))
 
 
 def part_sql(name: str) -> str:
     return {"phonetic": nysiis_sql("first_name"), "year": "year(birth_date)", "month": "month(birth_date)", "day": "day(birth_date)"}.get(name, name)
 
 
-def rule_message(rule: RuleSpec) -> Column:
+def rule_message(rule: RuleSpec, phonetic: Column | None = None) -> Column:
     """The text that is hashed for a rule; null if any part is missing."""
-    return message(F.lit(f"r{rule.rule_id}"), *[part(p) for p in rule.parts])
+    return message(F.lit(f"r{rule.rule_id}"), *[part(p, phonetic) for p in rule.parts])
 
 
 def message_sql(*parts: str) -> str:
@@ -144,7 +144,9 @@ def rule_message_sql(rule: RuleSpec) -> str:
 
 def rule_codes(people: DataFrame, rules: list[RuleSpec], key: QueryKey, keep: tuple[str, ...] = ("truth_id",)) -> DataFrame:
     """One row per person and rule with a full code; rules with a missing part give none."""
-    codes = F.array(*[F.struct(F.lit(r.rule_id).alias("rule_id"), hmac_code(rule_message(r), key).alias("code")) for r in rules])
+    # the phonetic chain is a column of its own: the optimiser doesn't copy it into every message
+    people = people.withColumn("_chain", chain(F.col("first_name"))).withColumn("_phonetic", F.nullif(F.col("_chain"), F.lit("")))
+    codes = F.array(*[F.struct(F.lit(r.rule_id).alias("rule_id"), hmac_code(rule_message(r, F.col("_phonetic")), key).alias("code")) for r in rules])
     return people.select(*keep, F.explode(codes).alias("c")).select(*keep, "c.rule_id", "c.code").where("code is not null")
 
 

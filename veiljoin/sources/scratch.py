@@ -6,12 +6,16 @@ import atexit
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_dir(spark: SparkSession, name: str) -> str:
     """A new folder below ``spark.checkpoint.dir``; below a temporary one only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir names no folder that the driver and all executors share")
+        base = f"file://{tempfile.gettempdir()}"
     path = f"{base.rstrip('/')}/veiljoin-{name}-{uuid.uuid4().hex}"
 
     def forget() -> None:
@@ -23,3 +27,18 @@ def scratch_dir(spark: SparkSession, name: str) -> str:
 
     atexit.register(forget)
     return path
+
+
+def cut(df: DataFrame, name: str = "cut") -> DataFrame:
+    """``df`` written once and read again: no lineage before it, and columns are pruned after it."""
+    path = scratch_dir(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def drop(df: DataFrame) -> None:
+    """Deletes what ``cut`` wrote for this frame."""
+    spark = df.sparkSession
+    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        p = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
