@@ -273,3 +273,83 @@ def test_trust_sweep_takes_its_cohort_from_the_table(spark):
     m = tables.load(spark, SMALL, "customer").where("c_custkey % 10 = 0").count()
     got = {r["target"]: r["n"] for r in registry.queries()["trust_sweep"](spark, SMALL).collect()}
     assert got == {x: int(round(sizing.range_for(x, m))) for x in got} and m != 150
+
+
+def test_sites_without_a_filter_never_get_codes(spark):
+    """Under every strategy a site that may not have a filter sends what it has, and no code goes out to it."""
+    from veiljoin.plans import mediator
+
+    rows = [(s, bytes([p]) * 32, c) for p in range(60) for s in range(3) for c in ("a", "b") if c == "b" or p < 20]
+    d = spark.createDataFrame(rows, "site_id int, token binary, c string")
+    conditions = {c: d.where(f"c = '{c}'") for c in "ab"}
+    closed = [{"site_id": s, "trust": "none", "target_lam": 1.0, "filter_allowed": False} for s in range(3)]
+    for strategy in ("filter", "semijoin", "adaptive"):
+        members, log = mediator.fusion(conditions, strategy, closed, row_bytes=10.0)
+        assert members.count() == 20 and [x["condition"] for x in log] == ["a", "b"]
+        assert log[1]["rows"] == 180 and log[1]["bytes"] == 1800.0  # all rows, and not a byte of a filter
+    opened = [p | {"trust": "trusted", "target_lam": 10.0, "filter_allowed": p["site_id"] > 0} for p in closed]
+    _, log = mediator.fusion(conditions, "semijoin", opened, row_bytes=10.0)
+    assert 60 + 2 * 20 <= log[1]["rows"] < 180
+
+
+def test_rounds_take_any_names_of_facts(spark):
+    """Facts called code, bits and bucket pass through rounds and probes unharmed."""
+    from veiljoin.operators import filters
+    from veiljoin.plans import mediator
+
+    d = spark.createDataFrame([(s, bytes([p]) * 32, f"E{p}", 7, 9) for p in range(40) for s in (0, 1)], "site_id int, token binary, code string, bits int, bucket int")
+    members = d.where("code in ('E3', 'E5')").select("token").distinct()
+    policy = spark.createDataFrame([(0, 8), (1, None)], "site_id int, bits int")
+    back = mediator.semi_join_round(d, members, policy)
+    assert back.columns == d.columns and {(r["code"], r["bits"], r["bucket"]) for r in mediator.exact_match(back, members).collect()} == {("E3", 7, 9), ("E5", 7, 9)}
+    site = spark.createDataFrame([(c, "x", "y") for c in range(50)], "code long, bucket string, bits string")
+    hit = filters.probe_bitmap(site, filters.build_bitmap(site.where("code % 7 = 0").select("code")), 64)
+    assert {r["code"] for r in hit.collect()} == set(range(0, 50, 7)) and sorted(hit.columns) == ["bits", "bucket", "code"]
+
+
+def test_an_empty_cohort_ends_the_plan(spark):
+    from veiljoin.plans import mediator, planner
+    from veiljoin.plans.network import Network
+    from veiljoin.sources import sites
+
+    assert planner.policy(0, 1000, "trusted", 0).action == planner.SKIP
+    d = spark.createDataFrame([(0, b"a" * 32)], "site_id int, token binary")
+    members, log = mediator.fusion({"none": d.where("site_id > 5"), "all": d}, "adaptive", [{"site_id": 0, "trust": "trusted", "target_lam": 10.0, "filter_allowed": True}])
+    assert members.count() == 0 and len(log) == 1
+    rows = spark.createDataFrame([(s, p, p) for s in range(8) for p in range(50)], "site_id int, person int, v int")
+    q = Network(spark, rows, "person", sites.policy(spark)).query("x")
+    assert q.semi_join(q.select("v > 1000")).count() == 0 and {r["action"] for r in q.audit().collect()} == {planner.SKIP}
+
+
+def test_a_site_keeps_one_width(spark):
+    from veiljoin.plans.network import Network
+    from veiljoin.sources import sites
+
+    rows = spark.createDataFrame([(s, p, p) for s in range(8) for p in range(3000)], "site_id int, person int, v int")
+    q = Network(spark, rows, "person", sites.policy(spark)).query("x")
+    for most in (300, 20):
+        assert q.semi_join(q.select(f"v < {most}"), row_bytes=1e6).count() == most
+    widths = {}
+    for r in q.audit().where("action = 'filter'").collect():
+        widths.setdefault(r["site_id"], set()).add(r["bits"])
+    assert widths and all(len(w) == 1 for w in widths.values())
+
+
+def test_mediated_studies_hold_no_clear_key(spark):
+    from tests.conftest import SMALL
+    from veiljoin.functions.keyedhash import TEST_KEY
+    from veiljoin.plans import studies
+
+    m = studies.Mediated(spark, SMALL, TEST_KEY)
+    clear = {"o_custkey", "c_custkey", "truth_id", "c_name", "first_name", "last_name", "number", "birth_date"}
+    for q in (m.orders, m.outcomes, m.registry):
+        assert "token" in q.sites.columns and not clear & set(q.sites.columns)
+    assert not clear & set(m.cohort().columns) and not clear & set(m.case_control().columns)
+
+
+def test_tokens_cost_no_exchange(spark):
+    from veiljoin.functions.keyedhash import TEST_KEY
+    from veiljoin.plans import mediator
+
+    d = mediator.tokenise(spark.range(1000).withColumnRenamed("id", "p").withColumn("site_id", F.lit(0)), "p", TEST_KEY)
+    assert "Exchange" not in d._jdf.queryExecution().executedPlan().toString()

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import sizing
 from ..functions.keyedhash import PREFIX_BITS, TEST_KEY, QueryKey, hmac_code, message, plain_hash, prefix, ranged_code, short_code
 from ..operators import attack, baselines, disclosure, entropy, filters, linkage
+from ..functions.phonetic import chain
 from ..functions.sql import register
 from ..plans import mediator, planner, studies
 from ..plans.network import Network
@@ -165,7 +166,13 @@ def flt_multi_per_rule(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filters.probe_multi(c, filters.build_multi(c.where("truth_id % 10 = 0"), "per_rule"), 4 << 11, "per_rule", "truth_id")
 
 
-@query()
+_BLOOM = f"""WITH c AS (SELECT c_custkey, p & {(1 << 50) - 1} AS a, (('0x' || right(hex, 15))::BIGINT | 1) & {(1 << 50) - 1} AS b FROM ({_CODES})),
+e AS (SELECT c_custkey, h, (a + i * b) % 2048 AS pos FROM c, (SELECT unnest([1, 2, 4]) AS h), (SELECT unnest(range(4)) AS i) WHERE i < h), f AS (SELECT DISTINCT h, pos FROM e WHERE c_custkey % 10 = 0),
+k AS (SELECT h, c_custkey FROM e JOIN f USING (h, pos) GROUP BY ALL HAVING count(*) = h)
+SELECT h AS hashes, count(*) AS passed, count(*) FILTER (WHERE c_custkey % 10 = 0) AS members FROM k GROUP BY h"""
+
+
+@query(_BLOOM)
 def bloom_multi_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classical filter with 1 to 4 hash functions: more of them buy selectivity and lose privacy."""
     p, out = people(spark, sf_dir), None
@@ -249,6 +256,21 @@ def attack_target_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "lam double, k int, load double, any_share double").select("lam", "k", F.round("load", 6).alias("load"), F.round("any_share", 6).alias("any_share"))
 
 
+@query(f"SELECT n, m, round(occ, 6) AS fp_max, round(1 - pow(1 - occ, 4) - 4 * occ * pow(1 - occ, 3), 6) AS two_of_four, round(log2(1 / (1 - exp(ln(1 - (1 - pow(0.9, 0.25))) / (4 * m)))), 6) AS log2_range_for_tenth FROM (SELECT n, m, {_OCC.format(k=1)} AS occ FROM ({_GRID}))")
+def sizing_limits_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Largest false-positive share, the chance of two of four codes, and the range for a tenth retrieved by any of four in a shared filter."""
+    grid = [(float(n), float(m)) for n in (16, 512, 4096, 65536, 1_000_000, 1 << 20, 1 << 24) for m in (1, 10, 150, 1000, 100_000)]
+    rows = [(n, m, sizing.fp_max(n, m), _two_of_four(n, m), sizing.range_for_retrieval(0.1, m, 4, "shared")) for n, m in grid]
+    d = spark.createDataFrame(rows, "n double, m double, f double, t double, r double")
+    return d.select("n", "m", F.round("f", 6).alias("fp_max"), F.round("t", 6).alias("two_of_four"), F.round(F.log2("r"), 6).alias("log2_range_for_tenth"))
+
+
+def _two_of_four(n: float, m: float) -> float:
+    """With one code per member in the filter and four per outsider."""
+    p = sizing.occupancy(n, m)
+    return 1 - (1 - p) ** 4 - 4 * p * (1 - p) ** 3
+
+
 def _hashed(spark: SparkSession, rows: int, rules: int, n: int, tag: str) -> DataFrame:
     """Invented people: person, rule_id, code below n."""
     p = spark.range(rows).select(F.col("id").alias("person"), F.explode(F.sequence(F.lit(1), F.lit(rules))).alias("rule_id"))
@@ -333,6 +355,36 @@ def link_gamma16(spark: SparkSession, sf_dir: str) -> DataFrame:
     return g.groupBy(F.col("gamma").cast("long").alias("gamma")).agg(F.count("*").alias("pairs"))
 
 
+_UBITS = 5
+_SIDE = lambda x: f"(SELECT truth_id, rule_id, code, ('0x' || substr(code, 1, 15))::BIGINT >> {PREFIX_BITS - _UBITS} AS c FROM ({identity.rule_codes_sql(x, identity.RULES_OR4, TEST_KEY)}))"
+
+
+@query(f"""WITH a AS MATERIALIZED {_SIDE(_I)}, b AS MATERIALIZED {_SIDE(_C)}, n AS (SELECT count(*)::DOUBLE AS n FROM customer),
+f AS (SELECT rule_id, sum(x * y) AS pairs FROM (SELECT rule_id, code, count(*) AS x FROM a GROUP BY ALL) JOIN (SELECT rule_id, code, count(*) AS y FROM b GROUP BY ALL) USING (rule_id, code) GROUP BY rule_id),
+g AS (SELECT rule_id, sum(x * y) AS pairs FROM (SELECT rule_id, c, count(*) AS x FROM a GROUP BY ALL) JOIN (SELECT rule_id, c, count(*) AS y FROM b GROUP BY ALL) USING (rule_id, c) GROUP BY rule_id),
+t AS (SELECT rule_id, count(*) FILTER (WHERE a.code = b.code) AS tf, count(*) FILTER (WHERE a.c = b.c) AS tc, count(*) AS both FROM a JOIN b USING (rule_id, truth_id) GROUP BY rule_id),
+x AS (SELECT rule_id, tc / n AS m, (f.pairs - tf) / (n * n - n) AS u, (g.pairs - tc) / (n * n - n) AS uc FROM t JOIN f USING (rule_id) JOIN g USING (rule_id), n)
+SELECT rule_id, round(m, 6) AS m, round(u, 9) AS u, round(uc, 6) AS u_clipped, round(u + (1 - u) / {1 << _UBITS}, 6) AS u_predicted, round(m / uc, 6) AS ratio FROM x""")
+def link_clipped_u(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Clipping the codes raises chance agreement u and leaves true agreement m: the rules' acceptance ratio falls to the tens.
+
+    Pairs are counted per code, never formed.  Codes that are missing make the measured u lie below the prediction.
+    """
+    sides = [s.withColumn("c", short_code(F.col("code"), _UBITS)) for s in _sides(spark, sf_dir, identity.RULES_OR4)]
+    n = load(spark, sf_dir, "customer").agg(F.count("*").cast("double").alias("n"))
+
+    def pairs(by: str, name: str) -> DataFrame:
+        x, y = (s.groupBy("rule_id", by).agg(F.count("*").alias(k)) for s, k in zip(sides, "xy"))
+        return x.join(y, ["rule_id", by]).groupBy("rule_id").agg(F.sum(F.col("x") * F.col("y")).alias(name))
+
+    a, b = sides[0], sides[1].withColumnsRenamed({"code": "code_b", "c": "c_b"})
+    true = a.join(b, ["rule_id", "id"]).groupBy("rule_id").agg(F.count_if(F.col("code") == F.col("code_b")).alias("tf"), F.count_if(F.col("c") == F.col("c_b")).alias("tc"))
+    x = true.join(pairs("code", "pf"), "rule_id").join(pairs("c", "pc"), "rule_id").crossJoin(F.broadcast(n))
+    untrue = F.col("n") * F.col("n") - F.col("n")
+    x = x.withColumns({"m": F.col("tc") / F.col("n"), "u": (F.col("pf") - F.col("tf")) / untrue, "uc": (F.col("pc") - F.col("tc")) / untrue})
+    return x.select("rule_id", F.round("m", 6).alias("m"), F.round("u", 9).alias("u"), F.round("uc", 6).alias("u_clipped"), F.round(linkage.fs_clipped_u(F.col("u"), 1 / (1 << _UBITS)), 6).alias("u_predicted"), F.round(F.col("m") / F.col("uc"), 6).alias("ratio"))
+
+
 _FIELDS = ("first", "last", "year", "month", "day", "num")
 _AGREE = {"first": ("nysiis", "first_name"), "last": ("last_name", "last_name")}
 _PAIRS = f"""(SELECT a.truth_id AS l, b.truth_id AS r, a.truth_id = b.truth_id AS is_match, {identity.nysiis_sql('a.first_name')} = {identity.nysiis_sql('b.first_name')} AS first, a.last_name = b.last_name AS last,
@@ -346,8 +398,12 @@ def _blocked(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = load(spark, sf_dir, "customer")
     a, b = identity.clean(c), identity.corrupt(c)
     keys = F.array(F.concat(F.lit("l"), "last_name"), F.concat(F.lit("n"), "number"), F.concat(F.lit("d"), F.date_format("birth_date", "yyyyMM")))
-    pick = lambda d, side: d.select(F.struct("truth_id", identity.nysiis(F.col("first_name")).alias("code"), "last_name", "birth_date", "number").alias(side), F.explode(F.array_compact(keys)).alias("block"))
-    j = pick(a, "a").join(pick(b, "b"), "block").drop("block").dropDuplicates(["a", "b"])
+    named = lambda d: d.withColumn("_chain", chain(F.col("first_name")))
+    pick = lambda d, side: named(d).select(F.struct("truth_id", F.nullif("_chain", F.lit("")).alias("code"), "last_name", "birth_date", "number").alias(side), F.explode(F.array_compact(keys)).alias("block"))
+    # a pair that shares several blocks is formed in the first of them alone
+    same = lambda x: F.coalesce(F.col(f"a.{x}") == F.col(f"b.{x}"), F.lit(False))
+    kind = F.substring("block", 1, 1)
+    j = pick(a, "a").join(pick(b, "b"), "block").where((kind == "l") | ~same("last_name") & ((kind == "n") | ~same("number"))).drop("block")
     f = {"first": F.col("a.code") == F.col("b.code"), "last": F.col("a.last_name") == F.col("b.last_name"), "num": F.col("a.number") == F.col("b.number")}
     f |= {n: fn("a.birth_date") == fn("b.birth_date") for n, fn in (("year", F.year), ("month", F.month), ("day", F.dayofmonth))}
     return j.select(F.col("a.truth_id").alias("l"), F.col("b.truth_id").alias("r"), (F.col("a.truth_id") == F.col("b.truth_id")).alias("is_match"), *[x.alias(n) for n, x in f.items()], F.col("a.last_name").alias("surname"))
@@ -582,7 +638,9 @@ def plan_site_policies(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(planner.audit(plans), "site_id int, action string, n double, bits int, lam_single double, lam_worst double, expected_rows double, bytes_out double")
 
 
-@query()
+@query(f"""WITH c AS (SELECT c_custkey, p FROM ({_CODES})), t AS (SELECT unnest([1.2, 1.5, 2.0, 3.0, 5.0, 10.0])::DOUBLE AS target), m AS (SELECT count(*) AS m FROM c WHERE c_custkey % 10 = 0),
+n AS (SELECT target, round(1 / (1 - exp(ln(1 - 1 / target) / m)))::BIGINT AS n FROM t, m), f AS (SELECT DISTINCT target, p % n AS code FROM c, n WHERE c_custkey % 10 = 0)
+SELECT target, n, count(*) AS rows_back FROM c, n WHERE EXISTS (SELECT 1 FROM f WHERE f.target = n.target AND f.code = c.p % n.n) GROUP BY ALL""")
 def trust_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows that a site of all customers returns as its target ratio grows: close to 1/ratio of outsiders."""
     p = people(spark, sf_dir)
@@ -593,7 +651,7 @@ def trust_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
         c = p.withColumn("code", ranged_code(F.col("token"), n))
         members = c.where("c_custkey % 10 = 0")
         hit = filters.probe_list(c, filters.build_list(members), n)
-        one = hit.agg(F.lit(lam).alias("target"), F.lit(n).alias("n"), F.count("*").alias("rows_back"))
+        one = hit.agg(F.lit(lam).alias("target"), F.lit(n).cast("long").alias("n"), F.count("*").alias("rows_back"))
         out = one if out is None else out.unionByName(one)
     return out
 
