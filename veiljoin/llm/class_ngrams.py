@@ -7,8 +7,8 @@ class, both smoothed and interpolated with the unigram model.
 Clustering starts from full sweeps over the bigrams of the SEEDS most frequent words; that
 is a start, not a limit.  Distributed sweeps over the whole text then move words of the
 whole vocabulary by the same gain, seeds included: the first gives every other word its
-class, each further one moves half of all words (by hash, so that neighbours don't swap
-places at once), with class bigrams counted anew each time.  Every word seen twice or more
+class, each further one moves half of all words by turns (by hash, so that neighbours
+don't swap places at once), with class bigrams counted anew each time.  Every word seen twice or more
 has a class of its own choice, whatever its frequency and the corpus's size; words seen
 once tell what unknown words are like, and share a class with them.
 
@@ -42,7 +42,7 @@ CLASSES = 64
 #: Words that are broadcast (with the bit field, 11 MB): a matter of speed alone.
 HEAD = 1 << 17
 SEEDS = 1024
-SWEEPS = 3
+SWEEPS = 2
 ADD = 0.1
 #: Weight of the class model; the rest is the unigram model's, so that a small corpus can't make it far worse than that.
 LAMBDA = 0.9
@@ -279,6 +279,11 @@ def likelihood(table: np.ndarray) -> float:
     return float(_phi(table).sum() - _phi(table.sum(1)).sum() - _phi(table.sum(0)).sum())
 
 
+def _moves(hashes: np.ndarray, turn: int) -> np.ndarray:
+    """Whether a word may move in this sweep: all in the first, then half of them by turns."""
+    return np.ones(len(hashes), bool) if turn == 0 else (hashes & np.uint64(1)) == np.uint64(turn % 2)
+
+
 class _Words:
     """All words of the training texts, the broadcast ones and the table of the others seen twice or more."""
 
@@ -344,8 +349,8 @@ class _Words:
         a, b = F.col("ac") == UNSET, F.col("bc") == UNSET
         return side(pairs.where(a & ~b), "a").unionByName(side(pairs.where(~a & b), "b")).unionByName(side(side(pairs.where(a & b), "a"), "b"))
 
-    def count(self, statistics: bool) -> tuple[np.ndarray, DataFrame, DataFrame]:
-        """One pass over all texts: class bigrams, the broadcast words' neighbours, and the pairs that were joined.
+    def count(self, turn: int | None) -> tuple[np.ndarray, DataFrame, DataFrame]:
+        """One pass over all texts: class bigrams, the neighbours of the broadcast words whose ``turn`` it is, and the pairs that were joined.
 
         A class that is still UNSET counts nowhere.
         """
@@ -355,6 +360,7 @@ class _Words:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             voc = held.value
+            moves = _moves(voc.hash, turn) if turn is not None else None
             table, tally = np.zeros(CLASSES * CLASSES, np.int64), _Tally()
             edge = np.searchsorted(voc.hash, np.arange(1, buckets, dtype=np.uint64) * np.uint64(2**64 // buckets if buckets > 1 else 0)) * (2 * CLASSES)
 
@@ -375,9 +381,10 @@ class _Words:
                 known = (line.cls != UNSET) & ~line.tail
                 both = known[:-1] & known[1:]
                 table += np.bincount(line.cls[:-1][both].astype(np.int64) * CLASSES + line.cls[1:][both], minlength=CLASSES * CLASSES)
-                if statistics:
-                    i = np.flatnonzero((line.at[:-1] >= 0) & known[1:])  # words by what follows
-                    j = np.flatnonzero((line.at[1:] >= 0) & known[:-1])  # and by what comes before
+                if moves is not None and len(moves):
+                    mover = (line.at >= 0) & moves[line.at]
+                    i = np.flatnonzero(mover[:-1] & known[1:])  # words by what follows
+                    j = np.flatnonzero(mover[1:] & known[:-1])  # and by what comes before
                     tally.add(np.concatenate([line.at[i] * (2 * CLASSES) + CLASSES + line.cls[i + 1], line.at[j + 1] * (2 * CLASSES) + line.cls[j]]))
                     yield from blobs(False)
                 p = line.open_pairs(np.flatnonzero(open_))
@@ -407,7 +414,7 @@ class _Words:
 
     def sweep(self, i: int) -> np.ndarray:
         """Moves words to the classes of the largest gain: in sweep 0 those without a class, then half of all words by turns.  Gives the class bigrams before."""
-        table, blobs, pairs = self.count(True)
+        table, blobs, pairs = self.count(i)
         gains = Gains(table)
         held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
         bucket = lambda c: (F.shiftrightunsigned(c, 64 - (buckets.bit_length() - 1)) if buckets > 1 else F.lit(0)).cast("int").alias("bucket")
@@ -415,6 +422,8 @@ class _Words:
         before = pairs.where("bh is not null and ac >= 0").select(bucket(F.col("bh")), F.col("bh").alias("word"), F.col("ac").alias("code"), "n")
         own = self.tail.select(bucket(F.col("key")), F.col("key").alias("word"), F.lit(-1).alias("code"), F.col("cls").cast("long").alias("n"))
         rows = after.unionByName(before).unionByName(own)
+        if i:  # _moves, in an expression
+            rows = rows.where(F.col("word").bitwiseAND(F.lit(1)) == i % 2)
 
         def move(blobs: pa.Table, rows: pa.Table) -> pa.Table:
             voc = held.value
@@ -445,7 +454,7 @@ class _Words:
                 hit = (t[i_] == words) & ~inside
                 cls[hit] = value[i_[hit]]
             new = gains.best(at, code, n, cls) if len(words) else cls
-            moves = (cls == UNSET) if i == 0 else (cls == UNSET) | ((textkit.mix(words) & np.uint64(1)) == np.uint64(i % 2))
+            moves = cls == UNSET if i == 0 else _moves(words, i)
             textkit.release()
             return pa.table({"word": pa.array(words.view(np.int64)), "cls": pa.array(np.where(moves, new, cls).astype(np.int32)), "head": pa.array(inside)})
 
@@ -495,7 +504,7 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD, seeds: int = SEED
     unset = words.voc.cls == UNSET
     words.voc.cls[unset] = FIRST + (words.voc.hash[unset].view(np.int64) % (CLASSES - FIRST)).astype(np.int8)
     words.tail = words.tail.withColumn("cls", F.when(F.col("cls") == UNSET, F.pmod("key", F.lit(CLASSES - FIRST)).cast("int") + FIRST).otherwise(F.col("cls")))
-    table, _, _ = words.count(False)
+    table, _, _ = words.count(None)
     history.append(likelihood(table) / max(1.0, table.sum()))
     scratch.drop(f"pass-{words.rounds}"), scratch.drop(f"pairs-{words.rounds}")
     size = np.bincount(words.voc.cls, minlength=CLASSES).astype(float)
