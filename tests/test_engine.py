@@ -265,7 +265,7 @@ def test_json_roundtrip_writes_all_events(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(basics, "scratch_dir", lambda *_: str(tmp_path))
     events = tables.load(spark, SMALL, "events")
     got = registry.queries()["src_csv_json_roundtrip"](spark, SMALL).collect()
-    assert {r["event_n"] for r in got} == {events.where("event_id % 10 = 0").count()}
+    assert {r["event_n"] for r in got} == {events.count()}
     assert spark.read.schema("event_id bigint").json(f"{tmp_path}/events").count() == events.count()
 
 
