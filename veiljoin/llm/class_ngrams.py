@@ -42,7 +42,7 @@ CLASSES = 64
 #: Words that are broadcast (with the bit field, 11 MB): a matter of speed alone.
 HEAD = 1 << 17
 SEEDS = 1024
-SWEEPS = 2
+SWEEPS = 3
 ADD = 0.1
 #: Weight of the class model; the rest is the unigram model's, so that a small corpus can't make it far worse than that.
 LAMBDA = 0.9
