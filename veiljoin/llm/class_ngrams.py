@@ -279,9 +279,9 @@ def likelihood(table: np.ndarray) -> float:
     return float(_phi(table).sum() - _phi(table.sum(1)).sum() - _phi(table.sum(0)).sum())
 
 
-def _moves(hashes: np.ndarray, turn: int) -> np.ndarray:
-    """Whether a word may move in this sweep: all in the first, then half of them by turns."""
-    return np.ones(len(hashes), bool) if turn == 0 else (hashes & np.uint64(1)) == np.uint64(turn % 2)
+def _moves(hashes: np.ndarray, cls: np.ndarray, turn: int) -> np.ndarray:
+    """Whether a word may move in this sweep: those without a class in the first, then half of all by turns."""
+    return cls == UNSET if turn == 0 else (hashes & np.uint64(1)) == np.uint64(turn % 2)
 
 
 class _Words:
@@ -360,7 +360,7 @@ class _Words:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             voc = held.value
-            moves = _moves(voc.hash, turn) if turn is not None else None
+            moves = _moves(voc.hash, voc.cls, turn) if turn is not None else None
             table, tally = np.zeros(CLASSES * CLASSES, np.int64), _Tally()
             edge = np.searchsorted(voc.hash, np.arange(1, buckets, dtype=np.uint64) * np.uint64(2**64 // buckets if buckets > 1 else 0)) * (2 * CLASSES)
 
@@ -454,7 +454,7 @@ class _Words:
                 hit = (t[i_] == words) & ~inside
                 cls[hit] = value[i_[hit]]
             new = gains.best(at, code, n, cls) if len(words) else cls
-            moves = cls == UNSET if i == 0 else _moves(words, i)
+            moves = _moves(words, cls, i)
             textkit.release()
             return pa.table({"word": pa.array(words.view(np.int64)), "cls": pa.array(np.where(moves, new, cls).astype(np.int32)), "head": pa.array(inside)})
 
