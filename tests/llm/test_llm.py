@@ -9,6 +9,7 @@ import re
 import sys
 import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -481,6 +482,24 @@ def test_short_passages_are_removed_in_any_surroundings(spark):
     assert got == want
 
 
+def test_passages_that_occur_once_are_not_sent(spark):
+    """With joins as on large tables each text is sent twice, and no pair of lines but those that repeat."""
+    rng = random.Random(8)
+    rows = [(i, "\n".join(rng.randbytes(300).hex() for _ in range(40)), None, None) for i in range(60)] + [(60, "a\nb", None, None), (61, "a\nb\nc", None, None)]
+    docs = spark.createDataFrame(spark.sparkContext.parallelize(rows, 4), "doc_id long, text string, lang string, source string")
+    sent = lambda: spark.sparkContext._jsc.sc().statusStore().executorList(True).apply(0).totalShuffleWrite()
+    scratch, held = Scratch(spark, "t"), spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        before = sent()
+        got = {r["doc_id"]: r["n_removed"] for r in line_chunks.dedup_lines(docs, scratch).select("doc_id", "text_kept", "n_removed").collect()}
+        size = sum(len(r[1]) for r in rows)
+        assert {i: n for i, n in got.items() if n} == {61: 2} and sent() - before < 2.3 * size
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
+    assert [x.name for x in Path(scratch.root.removeprefix("file:")).iterdir()] == ["cuts"]  # later stages find no leftovers on disk
+
+
 # 7 -------------------------------------------------------------------------------------------
 
 

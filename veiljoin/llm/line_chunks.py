@@ -41,38 +41,52 @@ def chunked(docs: DataFrame, divisor: int = 4) -> DataFrame:
 
 
 def neighbours(docs: DataFrame) -> DataFrame:
-    """One row per two neighbouring lines: doc_id, text_md5, idx, n, chunk, hash."""
+    """One row per two neighbouring lines: doc_id, text_md5, idx, n, hash."""
     body = docs.where(F.length("text") > 0).select("doc_id", F.md5("text").alias("text_md5"), F.split("text", "\n").alias("lines")).where(F.size("lines") > 1)
     pair = lambda i: F.concat_ws("\n", F.col("lines")[i], F.col("lines")[i + 1])
     one = body.select(*KEY, F.posexplode(F.transform(F.sequence(F.lit(0), F.size("lines") - 2), pair)).alias("idx", "chunk"))
-    return one.select(*KEY, "idx", F.lit(2).alias("n"), "chunk", F.xxhash64("chunk").alias("hash"))
+    return one.select(*KEY, "idx", F.lit(2).alias("n"), F.xxhash64("chunk").alias("hash"))
 
 
 def occurrences(docs: DataFrame, divisor: int | None) -> DataFrame:
-    """One row per chunk of two or more lines: doc_id, text_md5, idx, n, chunk, hash."""
+    """One row per chunk of two or more lines: doc_id, text_md5, idx, n, hash."""
     if divisor is None:
         return neighbours(docs)
     one = chunked(docs, divisor).select(*KEY, F.size("lines").alias("n_lines"), F.posexplode(F.filter(F.transform("spans", lambda s: F.struct(s["at"].alias("at"), s["n"].alias("n"), F.array_join(F.slice(F.col("lines"), s["at"] + 1, s["n"]), "\n").alias("chunk"))), lambda s: s["n"] > 1)).alias("pos", "s"))
-    return one.select(*KEY, F.col("s.at").alias("idx"), F.col("s.n").alias("n"), F.col("s.chunk").alias("chunk"), F.xxhash64("s.chunk").alias("hash"))
+    return one.select(*KEY, F.col("s.at").alias("idx"), F.col("s.n").alias("n"), F.xxhash64("s.chunk").alias("hash"))
+
+
+def repeating(docs: DataFrame, scratch: Scratch, divisor: int | None = None) -> DataFrame:
+    """The chunks whose hash occurs more than once, with their bytes: doc_id, text_md5, idx, n, hash, chunk."""
+    found = occurrences(docs, divisor)
+    common = scratch.table(found.groupBy("hash").agg(F.count("*").alias("c")).where("c > 1").select("hash"), "common")
+    # hashes and places alone are sent to be matched; then each text is sent once and gives the bytes of what repeats
+    at = found.join(common, "hash", "left_semi").groupBy(*KEY).agg(F.collect_set(F.struct("idx", "n", "hash")).alias("at"))
+    at = at.select(F.col("doc_id").alias("_id"), F.col("text_md5").alias("_md5"), "at").hint("merge")
+    body = docs.where(F.length("text") > 0).select("doc_id", "text", F.md5("text").alias("text_md5"))
+    body = body.join(at, body["doc_id"].eqNullSafe(at["_id"]) & (body["text_md5"] == at["_md5"]))
+    cut = lambda x: F.transform("at", lambda p: F.struct(p["idx"].alias("idx"), p["n"].alias("n"), p["hash"].alias("hash"), F.array_join(F.slice(x, p["idx"] + 1, p["n"]), "\n").alias("chunk")))
+    one = body.select(*KEY, F.explode(F.flatten(F.transform(F.array(F.split("text", "\n")), cut))).alias("s"))  # the text is split once
+    again = scratch.table(one.select(*KEY, "s.idx", "s.n", "s.hash", "s.chunk"), "again")
+    scratch.drop("common")
+    return again
 
 
 def repeated_chunks(docs: DataFrame, scratch: Scratch, divisor: int | None = None) -> DataFrame:
     """Chunks to remove: doc_id, text_md5, cut - array of (first line, number of lines)."""
-    found = occurrences(docs, divisor)
-    # counts of hashes first: only chunks whose hash repeats send their bytes
-    common = found.select("hash", *KEY, "idx").groupBy("hash").agg(F.count("*").alias("c")).where("c > 1").select("hash")
-    common = scratch.table(common, "common")
-    again = scratch.table(found.join(common, "hash", "left_semi"), "again")
+    again = repeating(docs, scratch, divisor)
     first = again.groupBy("hash", "chunk").agg(F.min(F.struct(*KEY, "idx")).alias("first"), F.count("*").alias("c")).where("c > 1").drop("c")
     first = scratch.table(first, "first")  # so that both sides of the join are plain exchanges, which are split where a chunk is hot
     own = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_md5") == F.col("first.text_md5")) & (F.col("idx") - F.col("first.idx") < F.col("n"))
     later = again.join(first, ["hash", "chunk"]).where(~own)
-    return later.groupBy(*KEY).agg(F.sort_array(F.collect_set(F.struct("idx", "n"))).alias("cut"))
+    cuts = scratch.table(later.groupBy(*KEY).agg(F.sort_array(F.collect_set(F.struct("idx", "n"))).alias("cut")), "cuts")
+    scratch.drop("again"), scratch.drop("first")
+    return cuts
 
 
 def dedup_lines(docs: DataFrame, scratch: Scratch, divisor: int | None = None) -> DataFrame:
     """``docs`` with text_kept (text without repeated chunks), n_lines and n_removed."""
-    cuts = repeated_chunks(docs, scratch, divisor).select(F.col("doc_id").alias("_id"), F.col("text_md5").alias("_md5"), F.col("cut").alias("_cut"))
+    cuts = repeated_chunks(docs, scratch, divisor).select(F.col("doc_id").alias("_id"), F.col("text_md5").alias("_md5"), F.col("cut").alias("_cut")).hint("merge")
     d = docs.withColumn("_key", F.md5("text"))
     d = d.join(cuts, d["doc_id"].eqNullSafe(cuts["_id"]) & (d["_key"] == cuts["_md5"]), "left").drop("_id", "_md5", "_key")
     lines = F.split("text", "\n")
