@@ -684,6 +684,23 @@ def test_windows_do_not_depend_on_splits(spark):
     assert got[0] == got[1] == got[2] == brute_windows(rows)
 
 
+def test_rows_of_a_bucket_do_not_grow_with_documents():
+    """A bucket gives a row a share, whatever number of documents have hits; gathered, each document comes once."""
+    text, buckets = " ".join(f"w{i}" for i in range(40)), 4
+    for n in (20, 200):
+        ids = [2**62 * (-1) ** i + 7 * i for i in range(n)]
+        rows = pa.RecordBatch.from_pydict({"doc_id": pa.array([*ids, ids[0]], pa.int64()), "text": [text + f" u{i}" for i in range(n)] + [text]})
+        sent = pa.Table.from_batches(window_index._send([rows], 13, buckets, 1 << 20))
+        packed = [x for b in range(buckets) for x in window_index._merge(sent.filter(pa.array([v == b for v in sent.column("bucket").to_pylist()])).to_batches(), [], None, buckets)]
+        assert all(x.num_rows <= buckets for x in packed)
+        got = []
+        for share in range(buckets):
+            got += [r for x in window_index._gather([x.filter(pa.array([v == share for v in x.column("share").to_pylist()])) for x in packed]) for r in x.to_pylist()]
+        low = min(ids)
+        own = [(i, text + f" u{j}") for j, i in enumerate(ids)] + [(ids[0], text)]
+        assert sorted((r["doc_id"], r["crc"], r["places"]) for r in got) == sorted((i, zlib.crc32(t.encode()), list(range(28))) for i, t in own if i != low)
+
+
 def test_index_is_incremental_and_compacts(spark):
     t = " ".join(f"w{i}" for i in range(30))
     index = window_index.WindowIndex(spark, Scratch(spark, "t"), buckets=4, fanout=2)
