@@ -196,6 +196,56 @@ def test_joins_give_what_a_broadcast_gives(spark):
         assert r["n_known"] == out[1][i]["n_known"] and r["base_score"] == pytest.approx(out[1][i]["base_score"], abs=1e-6) and r["score"] == pytest.approx(out[1][i]["score"], abs=1e-6)
 
 
+class Recorded(Scratch):
+    """Keeps the number of rows of every table."""
+
+    def table(self, df, name, tasks=None):
+        out = super().table(df, name, tasks)
+        self.__dict__.setdefault("rows", {})[name] = out.count()
+        return out
+
+
+def test_class_passes_give_rows_by_block_not_by_pair(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text").coalesce(1)
+    scratch = Recorded(spark, "t")
+    model = class_ngrams.train(docs.select("text"), scratch, 400, seeds=150)
+    n = class_ngrams.score(docs, model, scratch, ["doc_id"]).count()
+    rows = {name: x for name, x in scratch.rows.items() if name != "counts" and not name.startswith("tail")}  # these have a row a word
+    assert n < model.words.types and max(rows.values()) <= n + 10, rows
+
+
+def test_class_blocks_and_buckets_change_nothing(spark, monkeypatch):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text")
+    out = []
+    batch = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    try:
+        for parts, tokens, size, records in ((1, 1 << 20, 16 << 20, 10_000), (3, 5000, 20_000, 10)):
+            monkeypatch.setattr(class_ngrams, "BLOCK_TOKENS", tokens)
+            monkeypatch.setattr(class_ngrams, "BUCKET_BYTES", size)
+            spark.conf.set(batch, records)
+            scratch, texts = Recorded(spark, "t"), docs.repartition(parts, "doc_id")
+            model = class_ngrams.train(texts.select("text"), scratch, 500, seeds=200)
+            scores = {r["doc_id"]: r for r in class_ngrams.score(texts, model, scratch, ["doc_id"]).collect()}
+            out.append((scratch.rows["blocks"], model.words.buckets, model_parts(model), model.history, scores))
+    finally:
+        spark.conf.unset(batch)
+    assert out[0][:2] == (1, 1) and out[1][0] > 3 and out[1][1] > 4
+    assert out[0][2:4] == out[1][2:4]
+    for i, r in out[0][4].items():
+        assert r["n_known"] == out[1][4][i]["n_known"] and r["base_score"] == pytest.approx(out[1][4][i]["base_score"], abs=1e-6) and r["score"] == pytest.approx(out[1][4][i]["score"], abs=1e-6)
+
+
+def test_sums_of_keys():
+    rng = np.random.default_rng(5)
+    for high in (50, 1 << 40):  # packed into one number, and not
+        keys, n = rng.integers(0, high, 300), rng.integers(1, 9, 300)
+        got = class_ngrams._summed(keys, n)
+        want = Counter()
+        for k, x in zip(keys.tolist(), n.tolist()):
+            want[k] += x
+        assert list(zip(*(x.tolist() for x in got))) == sorted(want.items())
+
+
 def test_class_ngrams_edges(spark, odd, empty):
     scratch = Scratch(spark, "t")
     model = class_ngrams.train(odd.select("text"), scratch)

@@ -12,10 +12,12 @@ don't swap places at once), with class bigrams counted anew each time.  Every wo
 has a class of its own choice, whatever its frequency and the corpus's size; words seen
 once tell what unknown words are like, and share a class with them.
 
-Counts cover all words of all training texts and stay distributed.  The ``head`` most
-frequent words are broadcast, which only saves joins: whatever touches another word goes
-through joins on its hash, with the same result (a test compares them).  A bit field of
-fixed size keeps words seen once out of these joins.
+Counts cover all words of all training texts and stay distributed.  Texts are read once into
+blocks of bounded size: a block's distinct words and its bigrams, by the words' places in it.
+Each pass goes over these.  The ``head`` most frequent words are broadcast, which only saves
+questions: a block asks once a pass for the classes of its other words, by buckets of
+their hashes, with the same result (a test compares them).  A bit field of fixed size keeps
+words seen once out of these questions.
 
 Words are told apart by 64-bit hashes.  Gains leave out bigrams of a word with its own class.
 
@@ -26,12 +28,12 @@ an empty training table gives the smoothed values of an empty count table.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -53,8 +55,11 @@ UNSET = -1
 FIELD_BITS = 1 << 26
 #: Bytes of text per bucket of word statistics.
 BUCKET_BYTES = 16 << 20
-PAIRS = "ah long, ac int, bh long, bc int, n long"
-PASS = "kind string, bucket int, payload binary, ah array<long>, ac array<int>, bh array<long>, bc array<int>, n array<long>"
+#: Tokens after which a block is given up: bounds what a task holds.
+BLOCK_TOKENS = 1 << 20
+BLOCK = "block long, ends long, size long, hash binary, seen binary, follow binary, next binary, times binary"
+ASKED = "block long, bucket int, payload binary"
+PASS = "bucket int, payload binary, cell array<int>, n array<long>"
 
 
 def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, textkit.Words]]:
@@ -64,48 +69,136 @@ def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, t
         textkit.release()
 
 
-class _Tally:
-    """Sums of integer keys, merged as they come."""
+def _summed(keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, rising, and the sum of each one's ``n``."""
+    if not len(keys):
+        return keys, n
+    if keys.min() >= 0 and keys.max() < 1 << 31 and n.max() < 1 << 32:  # one sort of both is much faster
+        both = (keys << 32) | n
+        both.sort()
+        keys, n = both >> 32, both & 0xFFFFFFFF
+    else:
+        order = np.argsort(keys, kind="stable")
+        keys, n = keys[order], n[order]
+    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    return keys[first], np.add.reduceat(n, first)
 
-    def __init__(self):
-        self.parts: list[tuple[np.ndarray, np.ndarray]] = []
-        self.held = 0
 
-    def add(self, keys: np.ndarray) -> None:
-        if len(keys):
-            self.parts.append(np.unique(keys, return_counts=True))
-            self.held += len(self.parts[-1][0])
+def _pack(x: np.ndarray) -> bytes:
+    """Numbers below 2**32 by byte planes, which compress well."""
+    return np.ascontiguousarray(x.astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes()
 
-    def take(self, last: bool, limit: int = 1_500_000) -> tuple[np.ndarray, np.ndarray] | None:
-        """Gives up what is held when it is much, or at the end."""
-        if not self.parts or not (last or self.held > limit):
-            return None
-        keys = np.concatenate([k for k, _ in self.parts])
-        counts = np.concatenate([c for _, c in self.parts])
-        self.parts, self.held = [], 0
-        order = np.argsort(keys, kind="stable")
-        keys, counts = keys[order], counts[order]
-        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-        return keys[first], np.add.reduceat(counts, first)
 
+def _unpack(raw: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view(np.uint32).reshape(-1).astype(np.int64)
 
-def _tallied(docs: DataFrame, keys) -> DataFrame:
-    """Sum per key over all texts; ``keys`` maps Words to an array of 64-bit keys."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tally = _Tally()
+def _block(number: int, held: list[textkit.Words]) -> dict:
+    """A row of BLOCK: words by rising hash; bigrams by places from 1, as an end is 0; ``follow`` counts each first one's."""
+    hashes, at = np.unique(np.concatenate([w.hash for w in held]), return_inverse=True)
+    ends = sum(len(w.first) - 1 for w in held)
+    line, i, j = np.zeros(len(at) + ends + 1, np.int64), 0, 1
+    for w in held:
+        line[j + np.arange(len(w.hash)) + w.text] = at[i : i + len(w.hash)] + 1
+        i, j = i + len(w.hash), j + len(w.hash) + len(w.first) - 1
+    keys, n = np.unique(line[:-1] * (len(hashes) + 1) + line[1:], return_counts=True)
+    before, after = np.divmod(keys, len(hashes) + 1)
+    return {
+        "block": number, "ends": ends, "size": sum(len(w.data) for w in held), "hash": hashes.tobytes(), "seen": _pack(np.bincount(at, minlength=len(hashes))),
+        "follow": _pack(np.bincount(before, minlength=len(hashes) + 1)), "next": _pack(after), "times": _pack(n),
+    }
+
 
-        def given(last: bool) -> Iterator[pa.RecordBatch]:
-            if (got := tally.take(last)) is not None:
-                for i in range(0, len(got[0]), 500_000):
-                    yield pa.RecordBatch.from_arrays([pa.array(got[0][i : i + 500_000].view(np.int64)), pa.array(got[1][i : i + 500_000])], ["key", "n"])
+def _blocks(docs: DataFrame) -> DataFrame:
+    schema = pa.schema([("block", pa.int64()), ("ends", pa.int64()), ("size", pa.int64()), *((c, pa.binary()) for c in ("hash", "seen", "follow", "next", "times"))])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        number, held, tokens = TaskContext.get().partitionId() << 32, [], 0
         for _, w in _each(batches):
-            tally.add(keys(w))
-            yield from given(False)
-        yield from given(True)
+            held.append(w)
+            tokens += len(w.hash) + len(w.first) - 1
+            if tokens > BLOCK_TOKENS:
+                yield pa.RecordBatch.from_pylist([_block(number, held)], schema=schema)
+                number, held, tokens = number + 1, [], 0
+        if held:
+            yield pa.RecordBatch.from_pylist([_block(number, held)], schema=schema)
+
+    return docs.select("text").mapInArrow(run, BLOCK)
+
+
+def _bigrams(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    follow = _unpack(row["follow"])
+    return np.repeat(np.arange(len(follow)), follow), _unpack(row["next"]), _unpack(row["times"])
+
+
+def _tallied(blocks: DataFrame, columns: list[str], keys) -> DataFrame:
+    """Sum per key over all blocks; ``keys`` maps a row of a block to distinct 64-bit keys and their numbers."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, held = [], 0
+
+        def given() -> Iterator[pa.RecordBatch]:
+            k, n = _summed(np.concatenate([k for k, _ in parts]), np.concatenate([n for _, n in parts]))
+            for i in range(0, len(k), 500_000):
+                yield pa.RecordBatch.from_arrays([pa.array(k[i : i + 500_000]), pa.array(n[i : i + 500_000])], ["key", "n"])
+
+        for batch in batches:
+            for i in range(batch.num_rows):
+                parts.append(keys(batch.slice(i, 1).to_pylist()[0]))
+                held += len(parts[-1][0])
+                if held > 1_500_000:
+                    yield from given()
+                    parts, held = [], 0
+            textkit.release()
+        if parts:
+            yield from given()
+
+    return blocks.select(*columns).mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+
+
+def _edges(buckets: int) -> np.ndarray:
+    """The least hash of each bucket after the first."""
+    return np.arange(1, buckets, dtype=np.uint64) * np.uint64(2**64 // buckets if buckets > 1 else 0)
+
+
+def _by_bucket(hashes: np.ndarray, buckets: int) -> Iterator[tuple[int, int, int]]:
+    """Each bucket that has some of the rising hashes, and their bounds."""
+    at = np.concatenate([[0], np.searchsorted(hashes, _edges(buckets)), [len(hashes)]])
+    return ((int(b), int(at[b]), int(at[b + 1])) for b in np.flatnonzero(np.diff(at)))
+
+
+def _answers(asked: DataFrame, lexicon: DataFrame, buckets: int) -> DataFrame:
+    """Classes, then counts, of the hashes that blocks ask for; RARE and 0 where ``lexicon`` (key, n, cls) has none."""
+
+    def run(asked: pa.Table, lexicon: pa.Table) -> pa.Table:
+        h = lexicon.column("key").to_numpy().astype(np.int64).view(np.uint64)
+        order = np.argsort(h)
+        h, cls, n = h[order], lexicon.column("cls").to_numpy()[order].astype(np.int8), lexicon.column("n").to_numpy()[order].astype(np.int64)
+        out = []
+        for x in asked.column("payload").to_pylist():
+            q = np.frombuffer(x, np.uint64)
+            c, m = np.full(len(q), RARE, np.int8), np.zeros(len(q), np.int64)
+            if len(h):
+                at = np.minimum(np.searchsorted(h, q), len(h) - 1)
+                hit = h[at] == q
+                c[hit], m[hit] = cls[at[hit]], n[at[hit]]
+            out.append(c.tobytes() + m.tobytes())
+        return pa.table({"block": asked.column("block"), "bucket": asked.column("bucket"), "payload": pa.array(out, pa.binary())})
+
+    lexicon = lexicon.select(_bucket(F.col("key"), buckets), "key", "n", "cls")
+    return asked.groupBy("bucket").cogroup(lexicon.groupBy("bucket")).applyInArrow(run, ASKED)
+
+
+def _answered(answers: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Class and count of all hashes that a block asked for, in their order."""
+    rows = [x for _, x in sorted(zip(answers.column("bucket").to_pylist(), answers.column("payload").to_pylist()))]
+    cls = [np.frombuffer(x, np.int8, len(x) // 9) for x in rows]
+    n = [np.frombuffer(x, np.int64, len(x) // 9, len(x) // 9) for x in rows]
+    return np.concatenate([np.zeros(0, np.int8), *cls]).astype(np.int64), np.concatenate([np.zeros(0, np.int64), *n])
+
 
-    return docs.select("text").mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+def _bucket(key: Column, buckets: int) -> Column:
+    return (F.shiftrightunsigned(key, 64 - (buckets.bit_length() - 1)) if buckets > 1 else F.lit(0)).cast("int").alias("bucket")
 
 
 @dataclass
@@ -136,22 +229,26 @@ class Vocabulary:
             todo, at, end = todo[more], at[more], end[more]
         return out
 
+    def classes(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Place of each hash, or -1, its class, and whether that is to be asked for."""
+        at = self.find(h)
+        cell = h & np.uint64(FIELD_BITS - 1)
+        tail = (at < 0) & ((self.field[(cell >> np.uint64(3)).astype(np.int64)] >> (cell & np.uint64(7)).astype(np.uint8)) & 1 == 1)
+        return at, np.where(at >= 0, self.cls[at], RARE) if len(self.cls) else np.full(len(at), RARE), tail
+
     def read(self, w: textkit.Words) -> _Line:
         """All tokens in a line, an end before the first and after each text."""
-        at = self.find(w.hash)
-        cell = w.hash & np.uint64(FIELD_BITS - 1)
-        tail = (at < 0) & ((self.field[(cell >> np.uint64(3)).astype(np.int64)] >> (cell & np.uint64(7)).astype(np.uint8)) & 1 == 1)
-        cls = np.where(at >= 0, self.cls[at], RARE) if len(self.cls) else np.full(len(at), RARE)
+        at, cls, tail = self.classes(w.hash)
         n = len(w.first) - 1
         place = np.arange(len(at)) + w.text + 1
-        line = _Line(*(np.full(len(at) + n + 1, x, t) for x, t in ((END, np.int16), (-1, np.int64), (0, np.uint64), (False, bool))), place)
+        line = _Line(*(np.full(len(at) + n + 1, x, t) for x, t in ((END, np.int32), (-1, np.int64), (0, np.uint64), (False, bool))), place)
         line.cls[place], line.at[place], line.hash[place], line.tail[place] = cls, at, w.hash, tail
         return line
 
 
 @dataclass
 class _Line:
-    """Class, place in the vocabulary (or -1), hash and whether the class is to be joined, of each token of a slice."""
+    """Class, place in the vocabulary (or -1), hash and whether the class is to be asked for, of each token of a slice."""
 
     cls: np.ndarray
     at: np.ndarray
@@ -159,13 +256,6 @@ class _Line:
     tail: np.ndarray
     place: np.ndarray
 
-    def open_pairs(self, keep: np.ndarray) -> dict[str, np.ndarray]:
-        """Pairs (first index ``keep``) one of whose tokens needs a join, by hash and class; -1 is a class to be joined."""
-        i, j = keep, keep + 1
-        word = self.tail | (self.at >= 0)
-        cls = np.where(self.tail, np.int16(-1), self.cls).astype(np.int32)
-        return {"ah": self.hash[i].view(np.int64), "aw": word[i], "ac": cls[i], "bh": self.hash[j].view(np.int64), "bw": word[j], "bc": cls[j]}
-
 
 def exchange(counts: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
     """Classes 0..classes-1 of words from their bigram counts (words, words), by exchange clustering.
@@ -288,11 +378,12 @@ class _Words:
     """All words of the training texts, the broadcast ones and the table of the others seen twice or more."""
 
     def __init__(self, docs: DataFrame, scratch: Scratch, head: int):
-        self.spark, self.docs, self.scratch, self.rounds = docs.sparkSession, docs.select("text"), scratch, 0
-        r = docs.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()
+        self.spark, self.scratch, self.rounds = docs.sparkSession, scratch, 0
+        self.blocks = scratch.table(_blocks(docs), "blocks")
+        r = self.blocks.agg(F.coalesce(F.sum("ends"), F.lit(0)).alias("n"), F.coalesce(F.sum("size"), F.lit(0)).alias("b")).first()
         self.ends, size = r["n"], int(r["b"])
         self.buckets = 1 << (size // BUCKET_BYTES).bit_length()
-        self.counts = scratch.table(_tallied(self.docs, lambda w: w.hash), "counts")
+        self.counts = scratch.table(_tallied(self.blocks, ["hash", "seen"], lambda r: (np.frombuffer(r["hash"], np.int64), _unpack(r["seen"]))), "counts")
         band = F.floor(F.log2("n") * 4)
         bands = self.counts.groupBy(band.alias("band")).agg(F.count("*").alias("types"), F.sum("n").alias("tokens")).orderBy(F.desc("band")).collect()
         self.tokens, self.types = sum(r["tokens"] for r in bands) + self.ends, sum(r["types"] for r in bands) + (self.ends > 0)
@@ -313,8 +404,24 @@ class _Words:
         for r in self.tail.groupBy(F.bitmap_bucket_number(code).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(code)).alias("bits")).collect():  # FIELD_BITS / 8 bytes at most
             field[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["bits"], np.uint8)
         self.voc = Vocabulary(h[order], n[order], np.full(len(h), UNSET, np.int8), field)
+        self.asked = scratch.table(self.questions(), "asked")
         textkit.release()
 
+    def questions(self) -> DataFrame:
+        """The words whose classes a block asks for, by bucket; the same in all passes."""
+        held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for block, raw in zip(batch.column("block").to_pylist(), batch.column("hash")):
+                    h = np.frombuffer(raw.as_buffer(), np.uint64)
+                    h = h[held.value.classes(h)[2]]
+                    cut = [(b, h[i:j].tobytes()) for b, i, j in _by_bucket(h, buckets)]
+                    yield pa.RecordBatch.from_arrays([pa.array([block] * len(cut), pa.int64()), pa.array([b for b, _ in cut], pa.int32()), pa.array([x for _, x in cut], pa.binary())], ["block", "bucket", "payload"])
+                textkit.release()
+
+        return self.blocks.select("block", "hash").mapInArrow(run, ASKED)
+
     def seed(self, seeds: int) -> None:
         """Classes of the most frequent words, by full sweeps over their bigrams."""
         by_count = np.lexsort((self.voc.hash, -self.voc.count))
@@ -323,14 +430,16 @@ class _Words:
         rank[by_count[:m]] = np.arange(m)
         held = self.spark.sparkContext.broadcast((self.voc, rank))
 
-        def bigrams(w: textkit.Words) -> np.ndarray:
+        def bigrams(row: dict) -> tuple[np.ndarray, np.ndarray]:
             voc, rank = held.value
-            line = voc.read(w)
-            r = np.where(line.at >= 0, rank[line.at], -1).astype(np.int64) if len(rank) else np.full(len(line.at), -1)
-            both = (r[:-1] >= 0) & (r[1:] >= 0)
-            return r[:-1][both] * seeds + r[1:][both]
-
-        found = _tallied(self.docs, bigrams).toArrow()  # seeds**2 rows at most
+            at = voc.find(np.frombuffer(row["hash"], np.uint64))
+            r = np.concatenate([[-1], np.where(at >= 0, rank[at], -1) if len(rank) else at]).astype(np.int64)
+            a, b, n = _bigrams(row)
+            a, b = r[a], r[b]
+            both = (a >= 0) & (b >= 0)
+            return a[both] * seeds + b[both], n[both]
+
+        found = _tallied(self.blocks, ["hash", "follow", "next", "times"], bigrams).toArrow()  # seeds**2 rows at most
         key, table = found.column("key").to_numpy(), np.zeros((m, m))
         table[key // seeds, key % seeds] = found.column("n").to_numpy()
         del found, key
@@ -338,135 +447,99 @@ class _Words:
         held.destroy()
         textkit.release()
 
-    def resolved(self, pairs: DataFrame) -> DataFrame:
-        """Pairs with classes for those to be joined; a hash that no such word has is of a rare word, and then null."""
-        tail = self.tail.select("key", "cls")
-
-        def side(df: DataFrame, x: str) -> DataFrame:
-            own = df.join(tail.withColumnRenamed("key", f"{x}h").withColumnRenamed("cls", "_c"), f"{x}h", "left")
-            return own.withColumns({f"{x}h": F.when(F.col("_c").isNotNull(), F.col(f"{x}h")), f"{x}c": F.coalesce("_c", F.lit(RARE))}).drop("_c").select(*df.columns)
-
-        a, b = F.col("ac") == UNSET, F.col("bc") == UNSET
-        return side(pairs.where(a & ~b), "a").unionByName(side(pairs.where(~a & b), "b")).unionByName(side(side(pairs.where(a & b), "a"), "b"))
-
-    def count(self, turn: int | None) -> tuple[np.ndarray, DataFrame, DataFrame]:
-        """One pass over all texts: class bigrams, the neighbours of the broadcast words whose ``turn`` it is, and the pairs that were joined.
+    def count(self, turn: int | None) -> tuple[np.ndarray, DataFrame]:
+        """One pass over all blocks: class bigrams, and the neighbours' classes of the words whose ``turn`` it is, by bucket.
 
         A class that is still UNSET counts nowhere.
         """
         held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
-        fields = [pa.field("kind", pa.string()), pa.field("bucket", pa.int32()), pa.field("payload", pa.binary()), pa.field("ah", pa.list_(pa.int64())), pa.field("ac", pa.list_(pa.int32())), pa.field("bh", pa.list_(pa.int64())), pa.field("bc", pa.list_(pa.int32())), pa.field("n", pa.list_(pa.int64()))]
-        schema = pa.schema(fields)
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            voc = held.value
-            moves = _moves(voc.hash, voc.cls, turn) if turn is not None else None
-            table, tally = np.zeros(CLASSES * CLASSES, np.int64), _Tally()
-            edge = np.searchsorted(voc.hash, np.arange(1, buckets, dtype=np.uint64) * np.uint64(2**64 // buckets if buckets > 1 else 0)) * (2 * CLASSES)
-
-            def blobs(last: bool) -> Iterator[pa.RecordBatch]:
-                if (got := tally.take(last)) is not None:
-                    keys, n = got
-                    cut = np.concatenate([[0], np.searchsorted(keys, edge), [len(keys)]])
-                    rows = []
-                    for b in np.flatnonzero(np.diff(cut)):
-                        k, m = keys[cut[b] : cut[b + 1]], n[cut[b] : cut[b + 1]].astype(np.uint32)
-                        raw = np.ascontiguousarray(np.diff(k, prepend=0).astype(np.uint32).view(np.uint8).reshape(-1, 4).T).tobytes() + np.ascontiguousarray(m.view(np.uint8).reshape(-1, 4).T).tobytes()
-                        rows.append({"kind": "w", "bucket": int(b), "payload": zlib.compress(raw, 1)})
-                    yield pa.RecordBatch.from_pylist(rows, schema=schema)
-
-            for _, w in _each(batches):
-                line = voc.read(w)
-                open_ = line.tail[:-1] | line.tail[1:]
-                known = (line.cls != UNSET) & ~line.tail
-                both = known[:-1] & known[1:]
-                table += np.bincount(line.cls[:-1][both].astype(np.int64) * CLASSES + line.cls[1:][both], minlength=CLASSES * CLASSES)
-                if moves is not None and len(moves):
-                    mover = (line.at >= 0) & moves[line.at]
-                    i = np.flatnonzero(mover[:-1] & known[1:])  # words by what follows
-                    j = np.flatnonzero(mover[1:] & known[:-1])  # and by what comes before
-                    tally.add(np.concatenate([line.at[i] * (2 * CLASSES) + CLASSES + line.cls[i + 1], line.at[j + 1] * (2 * CLASSES) + line.cls[j]]))
-                    yield from blobs(False)
-                p = line.open_pairs(np.flatnonzero(open_))
-                if len(p["ah"]):
-                    lists = lambda x, t: pa.ListArray.from_arrays(pa.array([0, len(x)], pa.int32()), pa.array(x, t))
-                    ah, bh = (pa.array(p[x + "h"], pa.int64(), mask=~p[x + "w"]) for x in "ab")
-                    one = pa.array([0, len(ah)], pa.int32())
-                    # a broadcast word without a class yet has -2: it is not joined, and counts nowhere
-                    ac, bc = (np.where((p[x + "c"] == UNSET) & ~t, -2, p[x + "c"]) for x, t in (("a", line.tail[:-1][open_]), ("b", line.tail[1:][open_])))
-                    yield pa.RecordBatch.from_arrays([pa.array(["p"]), pa.array([0], pa.int32()), pa.array([None], pa.binary()), pa.ListArray.from_arrays(one, ah), lists(ac, pa.int32()), pa.ListArray.from_arrays(one, bh), lists(bc, pa.int32()), lists(np.ones(len(ah), np.int64), pa.int64())], schema=schema)
-            yield from blobs(True)
-            cells = np.flatnonzero(table)
-            yield pa.RecordBatch.from_pylist([{"kind": "t", "bucket": 0, "ah": cells.tolist(), "n": table[cells].tolist()}], schema=schema)
+        schema = pa.schema([("bucket", pa.int32()), ("payload", pa.binary()), ("cell", pa.list_(pa.int32())), ("n", pa.list_(pa.int64()))])
+
+        def run(block: pa.Table, answers: pa.Table) -> pa.Table:
+            voc, out = held.value, []
+            for row in block.to_pylist():  # one
+                h = np.frombuffer(row["hash"], np.uint64)
+                at, cls, tail = voc.classes(h)
+                cls = cls.astype(np.int64)
+                cls[tail] = _answered(answers)[0]
+                a, b, n = _bigrams(row)
+                every = np.concatenate([[END], cls])
+                ca, cb = every[a], every[b]
+                both = (ca != UNSET) & (cb != UNSET)
+                table = np.bincount(ca[both] * CLASSES + cb[both], n[both], CLASSES * CLASSES).astype(np.int64)
+                cells = np.flatnonzero(table)
+                out.append({"bucket": None, "payload": None, "cell": cells, "n": table[cells]})
+                if turn is None:
+                    continue
+                mover = np.concatenate([[False], ((at >= 0) | (tail & (cls != RARE))) & _moves(h, cls, turn)])
+                i = np.flatnonzero(mover[a] & (cb != UNSET))  # words by what follows
+                j = np.flatnonzero(mover[b] & (ca != UNSET))  # and by what comes before
+                keys, n = _summed(np.concatenate([a[i] * (2 * CLASSES) + CLASSES + cb[i], b[j] * (2 * CLASSES) + ca[j]]), np.concatenate([n[i], n[j]]))
+                word, code = keys // (2 * CLASSES), (keys % (2 * CLASSES)).astype(np.uint8)
+                first = np.flatnonzero(np.diff(word, prepend=0))  # places start at 1
+                word, first = h[word[first] - 1], np.concatenate([first, [len(word)]])
+                entries = np.diff(first).astype(np.uint8)  # of a word, 2 * CLASSES at most
+                for bucket, x, y in _by_bucket(word, buckets):
+                    s = slice(first[x], first[y])
+                    out.append({"bucket": bucket, "payload": np.uint32(y - x).tobytes() + word[x:y].tobytes() + entries[x:y].tobytes() + code[s].tobytes() + _pack(n[s]), "cell": None, "n": None})
+            textkit.release()
+            return pa.Table.from_pylist(out, schema=schema)
 
         self.rounds += 1
-        got = self.scratch.table(self.docs.mapInArrow(run, PASS), f"pass-{self.rounds}")
-        pairs = got.where("kind = 'p'").select(F.explode(F.arrays_zip("ah", "ac", "bh", "bc", "n")).alias("x")).select("x.*")
-        pairs = self.scratch.table(self.resolved(pairs), f"pairs-{self.rounds}")
+        answers = _answers(self.asked, self.tail, buckets)
+        blocks = self.blocks.select("block", "hash", "follow", "next", "times")
+        got = self.scratch.table(blocks.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(run, PASS), f"pass-{self.rounds}")
         table = np.zeros((CLASSES, CLASSES))
-        cells = got.where("kind = 't'").select(F.explode(F.arrays_zip("ah", "n")).alias("x")).groupBy("x.ah").agg(F.sum("x.n").alias("n"))
+        cells = got.where("bucket is null").select(F.explode(F.arrays_zip("cell", "n")).alias("x")).groupBy("x.cell").agg(F.sum("x.n").alias("n"))
         for r in cells.collect():  # CLASSES**2 rows at most
-            table[r["ah"] // CLASSES, r["ah"] % CLASSES] = r["n"]
-        for r in pairs.where("ac >= 0 and bc >= 0").groupBy("ac", "bc").agg(F.sum("n").alias("n")).collect():  # CLASSES**2 rows at most
-            table[r["ac"], r["bc"]] += r["n"]
+            table[r["cell"] // CLASSES, r["cell"] % CLASSES] = r["n"]
         held.destroy()
-        return table, got.where("kind = 'w'").select("bucket", "payload"), pairs
+        return table, got.where("bucket is not null").select("bucket", "payload")
 
     def sweep(self, i: int) -> np.ndarray:
         """Moves words to the classes of the largest gain: in sweep 0 those without a class, then half of all words by turns.  Gives the class bigrams before."""
-        table, blobs, pairs = self.count(i)
+        table, blobs = self.count(i)
         gains = Gains(table)
         held, buckets = self.spark.sparkContext.broadcast(self.voc), self.buckets
-        bucket = lambda c: (F.shiftrightunsigned(c, 64 - (buckets.bit_length() - 1)) if buckets > 1 else F.lit(0)).cast("int").alias("bucket")
-        after = pairs.where("ah is not null and bc >= 0").select(bucket(F.col("ah")), F.col("ah").alias("word"), (F.col("bc") + CLASSES).alias("code"), "n")
-        before = pairs.where("bh is not null and ac >= 0").select(bucket(F.col("bh")), F.col("bh").alias("word"), F.col("ac").alias("code"), "n")
-        own = self.tail.select(bucket(F.col("key")), F.col("key").alias("word"), F.lit(-1).alias("code"), F.col("cls").cast("long").alias("n"))
-        rows = after.unionByName(before).unionByName(own)
-        if i:  # _moves, in an expression
-            rows = rows.where(F.col("word").bitwiseAND(F.lit(1)) == i % 2)
-
-        def move(blobs: pa.Table, rows: pa.Table) -> pa.Table:
+
+        def move(blobs: pa.Table, tail: pa.Table) -> pa.Table:
             voc = held.value
-            h, code, n = [], [], []
+            h, entries, code, n = [], [], [], []
             for x in blobs.column("payload"):
-                raw = np.frombuffer(zlib.decompress(x.as_py()), np.uint8).reshape(8, -1)
-                k, m = (np.ascontiguousarray(raw[a : a + 4].T).view(np.uint32).reshape(-1).astype(np.int64) for a in (0, 4))
-                k = np.cumsum(k)
-                h.append(voc.hash[k // (2 * CLASSES)]), code.append(k % (2 * CLASSES)), n.append(m)
-            word, c, m = (rows.column(x).to_numpy() for x in ("word", "code", "n"))
-            word = word.view(np.uint64) if len(word) else np.zeros(0, np.uint64)
-            is_own = c < 0
-            h.append(word[~is_own]), code.append(c[~is_own].astype(np.int64)), n.append(m[~is_own].astype(np.int64))
-            h, code, n = np.concatenate(h), np.concatenate(code), np.concatenate(n)
-            order = np.lexsort((code, h))
-            h, code, n = h[order], code[order], n[order]
-            first = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (code[1:] != code[:-1])])) if len(h) else np.zeros(0, int)
-            h, code, n = h[first], code[first], np.add.reduceat(n, first) if len(first) else n
-            words, at = np.unique(h, return_inverse=True)
-            cls = np.full(len(words), UNSET, np.int64)
+                raw = np.frombuffer(x.as_buffer(), np.uint8)
+                k = int(raw[:4].view(np.uint32)[0])
+                h.append(np.frombuffer(raw[4 : 4 + 8 * k].tobytes(), np.uint64))
+                entries.append(raw[4 + 8 * k : 4 + 9 * k].astype(np.int64))
+                m = int(entries[-1].sum())
+                code.append(raw[4 + 9 * k : 4 + 9 * k + m])
+                n.append(_unpack(raw[4 + 9 * k + m :]))
+            words, at = np.unique(np.concatenate([np.zeros(0, np.uint64), *h]), return_inverse=True)
+            at = np.repeat(at, np.concatenate([np.zeros(0, np.int64), *entries])).astype(np.int64)
+            keys, n = _summed(at * (2 * CLASSES) + np.concatenate([np.zeros(0, np.uint8), *code]), np.concatenate([np.zeros(0, np.int64), *n]))
+            t, t_n, t_cls = (tail.column(x).to_numpy() for x in ("key", "n", "cls"))
+            t = t.astype(np.int64).view(np.uint64)
+            order = np.argsort(t)
+            t, t_n, t_cls = t[order], t_n[order], t_cls[order].astype(np.int64)
             place = voc.find(words)
             inside = place >= 0
-            cls[inside] = voc.cls[place[inside]]
-            t, by = word[is_own], np.argsort(word[is_own])
-            t, value = t[by], m[is_own][by]
-            if len(t):
-                i_ = np.minimum(np.searchsorted(t, words), len(t) - 1)
-                hit = (t[i_] == words) & ~inside
-                cls[hit] = value[i_[hit]]
-            new = gains.best(at, code, n, cls) if len(words) else cls
-            moves = _moves(words, cls, i)
+            own = np.searchsorted(t, words[~inside])  # of every other word there is a row
+            cls = np.full(len(words), UNSET, np.int64)
+            cls[inside], cls[~inside] = voc.cls[place[inside]], t_cls[own]
+            new = gains.best(keys // (2 * CLASSES), keys % (2 * CLASSES), n, cls) if len(words) else cls
+            t_cls[own] = new[~inside]
             textkit.release()
-            return pa.table({"word": pa.array(words.view(np.int64)), "cls": pa.array(np.where(moves, new, cls).astype(np.int32)), "head": pa.array(inside)})
-
-        found = blobs.groupBy("bucket").cogroup(rows.groupBy("bucket")).applyInArrow(move, "word long, cls int, head boolean")
-        found = self.scratch.table(found, f"moved-{self.rounds}")
-        top = found.where("head").select("word", "cls").toArrow()  # as many rows as are broadcast
-        self.voc.cls[self.voc.find(top.column("word").to_numpy().astype(np.int64).view(np.uint64))] = top.column("cls").to_numpy()
+            key, head = np.concatenate([words[inside], t]).view(np.int64), np.arange(inside.sum() + len(t)) < inside.sum()
+            return pa.table({"key": key, "n": np.concatenate([voc.count[place[inside]], t_n]).astype(np.int64), "cls": np.concatenate([new[inside], t_cls]).astype(np.int32), "head": head})
+
+        tail = self.tail.select(_bucket(F.col("key"), buckets), "key", "n", "cls")
+        found = blobs.groupBy("bucket").cogroup(tail.groupBy("bucket")).applyInArrow(move, "key long, n long, cls int, head boolean")
+        found = self.scratch.table(found, f"tail-{self.rounds}")
+        top = found.where("head").select("key", "cls").toArrow()  # as many rows as are broadcast
+        self.voc.cls[self.voc.find(top.column("key").to_numpy().astype(np.int64).view(np.uint64))] = top.column("cls").to_numpy()
         del top
-        moved = self.tail.join(found.where("not head").select(F.col("word").alias("key"), F.col("cls").alias("_c")), "key", "left")
-        self.tail = self.scratch.table(moved.select("key", "n", F.coalesce("_c", "cls").alias("cls")), f"tail-{self.rounds}")
+        self.tail = found.where("not head").select("key", "n", "cls")
         held.destroy()
-        for name in (f"pass-{self.rounds}", f"pairs-{self.rounds}", f"moved-{self.rounds}", f"tail-{self.rounds - 1}"):
+        for name in (f"pass-{self.rounds}", f"tail-{self.rounds - 1}"):
             self.scratch.drop(name)
         textkit.release()
         return table
@@ -504,9 +577,10 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD, seeds: int = SEED
     unset = words.voc.cls == UNSET
     words.voc.cls[unset] = FIRST + (words.voc.hash[unset].view(np.int64) % (CLASSES - FIRST)).astype(np.int8)
     words.tail = words.tail.withColumn("cls", F.when(F.col("cls") == UNSET, F.pmod("key", F.lit(CLASSES - FIRST)).cast("int") + FIRST).otherwise(F.col("cls")))
-    table, _, _ = words.count(None)
+    table, _ = words.count(None)
     history.append(likelihood(table) / max(1.0, table.sum()))
-    scratch.drop(f"pass-{words.rounds}"), scratch.drop(f"pairs-{words.rounds}")
+    for name in (f"pass-{words.rounds}", "blocks", "asked"):
+        scratch.drop(name)
     size = np.bincount(words.voc.cls, minlength=CLASSES).astype(float)
     whole = np.bincount(words.voc.cls, words.voc.count, CLASSES)
     for r in words.tail.groupBy("cls").agg(F.count("*").alias("types"), F.sum("n").alias("n")).collect():  # a row per class
@@ -525,8 +599,30 @@ def train(docs: DataFrame, scratch: Scratch, head: int = HEAD, seeds: int = SEED
     return Model(words, transition, np.maximum(whole, ADD), history)
 
 
-def _score(batches: Iterator[pa.RecordBatch], voc: Vocabulary, weights: np.ndarray, ends: int, keep: list[str]) -> Iterator[pa.RecordBatch]:
-    """Per text: token counts, sums over what is broadcast, all other words with their counts, and pairs to be joined."""
+def _score(batches: Iterator[pa.RecordBatch], voc: Vocabulary, weights: np.ndarray, ends: int, keep: list[str], buckets: int) -> Iterator[pa.RecordBatch]:
+    """Per text: token counts, sums over what is broadcast, places of all other words, and pairs that need a class asked for.
+
+    Texts come in blocks, each followed by its questions: its other words, by bucket.  A pair's class
+    to be asked for is -1 less the word's place.
+    """
+    names = ["_block", "bucket", "payload", *keep, "n_tokens", "_known", "_base", "_score", "_other", "_pairs"]
+    number, held, tokens = TaskContext.get().partitionId() << 32, [], 0
+
+    def binary(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
+        return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer((bounds * 4).astype(np.int32).tobytes()), pa.py_buffer(values.astype(np.int32).tobytes())])
+
+    def given() -> Iterator[pa.RecordBatch]:
+        asked = np.unique(np.concatenate([x[2] for x in held]))
+        for own, sums, other, bounds, pairs, pair_hash, pair_open, pair_bounds in held:
+            pairs[pair_open] = -1 - np.searchsorted(asked, pair_hash)
+            k = len(bounds) - 1
+            lists = [binary(np.searchsorted(asked, other), bounds), binary(pairs.reshape(-1), 2 * pair_bounds)]
+            yield pa.RecordBatch.from_arrays([pa.array([number] * k, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary()), *own, *sums, *lists], names)
+        cut = [(b, asked[i:j].tobytes()) for b, i, j in _by_bucket(asked, buckets)]
+        if cut:
+            none = [pa.nulls(len(cut), x.type) for x in [*own, *sums, *lists]]
+            yield pa.RecordBatch.from_arrays([pa.array([number] * len(cut), pa.int64()), pa.array([b for b, _ in cut], pa.int32()), pa.array([x for _, x in cut], pa.binary()), *none], names)
+
     for part, w in _each(batches):
         line = voc.read(w)
         n = np.diff(w.first)
@@ -539,45 +635,59 @@ def _score(batches: Iterator[pa.RecordBatch], voc: Vocabulary, weights: np.ndarr
         base = base + np.log10(ends + ADD)
         scored = np.bincount(texts, step, len(n)) + base
         other = np.flatnonzero(~known)
-        bounds = pa.array(np.concatenate([[0], np.cumsum(np.bincount(w.text[other], minlength=len(n)))]), pa.int32())
+        bounds = np.concatenate([[0], np.cumsum(np.bincount(w.text[other], minlength=len(n)))])
         pair = np.flatnonzero(open_)
-        pair_bounds = pa.array(np.concatenate([[0], np.cumsum(np.bincount(texts[pair], minlength=len(n)))]), pa.int32())
-        p = line.open_pairs(pair)
-        listed = lambda x, t: pa.ListArray.from_arrays(pair_bounds, pa.array(x, t))
-        yield pa.RecordBatch.from_arrays(
-            [part.column(c) for c in keep]
-            + [
-                pa.array(n + 1), pa.array(np.bincount(w.text[known], minlength=len(n)) + (ends > 0)), pa.array(base), pa.array(scored), pa.ListArray.from_arrays(bounds, pa.array(w.hash[other].view(np.int64))),
-                listed(p["ah"], pa.int64()), listed(p["ac"], pa.int32()), listed(p["bh"], pa.int64()), listed(p["bc"], pa.int32()),
-            ],
-            [*keep, "n_tokens", "own_known", "own_base", "own_score", "other", "ah", "ac", "bh", "bc"],
-        )
+        pair_bounds = np.concatenate([[0], np.cumsum(np.bincount(texts[pair], minlength=len(n)))])
+        both = np.stack([pair, pair + 1], 1)
+        sums = [pa.array(n + 1), pa.array(np.bincount(w.text[known], minlength=len(n)) + (ends > 0)), pa.array(base), pa.array(scored)]
+        held.append(([part.column(c) for c in keep], sums, w.hash[other], bounds, line.cls[both], line.hash[both][line.tail[both]], line.tail[both], pair_bounds))
+        tokens += len(w.hash) + len(n)
+        if tokens > BLOCK_TOKENS:
+            yield from given()
+            number, held, tokens = number + 1, [], 0
+    if held:
+        yield from given()
+
+
+def _numbers(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """The 32-bit numbers that a binary column holds, and how many each row has."""
+    column = column.combine_chunks().cast(pa.large_binary())
+    if not len(column):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    _, offsets, data = column.buffers()
+    at = np.frombuffer(offsets, np.int64)[column.offset : column.offset + len(column) + 1]
+    raw = np.frombuffer(data, np.uint8)[at[0] : at[-1]] if data is not None and data.size else np.zeros(0, np.uint8)
+    return np.frombuffer(raw.tobytes(), np.int32).astype(np.int64), np.diff(at) // 4
 
 
 def score(docs: DataFrame, model: Model, scratch: Scratch, keep: list[str]) -> DataFrame:
     """``keep`` columns, n_tokens, n_known, base_score and score of every text."""
-    spark, words = docs.sparkSession, model.words
+    spark, words, buckets = docs.sparkSession, model.words, model.words.buckets
     held = spark.sparkContext.broadcast((words.voc, model.weights, words.ends))
-    fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    fields += ", n_tokens long, own_known long, own_base double, own_score double, other array<long>, ah array<long>, ac array<int>, bh array<long>, bc array<int>"
-    rows = docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(lambda it: _score(it, *held.value, keep), fields)
-    rows = scratch.table(rows.withColumn("_row", F.monotonically_increasing_id()), "scored")
-    # words that aren't broadcast, by their counts
-    one = rows.select("_row", F.explode("other").alias("key")).groupBy("_row", "key").agg(F.count("*").alias("times"))
-    joined = one.join(words.counts, "key", "left").withColumn("n", F.coalesce("n", F.lit(0)))
-    sums = joined.groupBy("_row").agg(F.sum(F.when(F.col("n") > 0, F.col("times"))).alias("k"), F.sum(F.col("times") * F.log10(F.col("n") + F.lit(ADD))).alias("b"))
-    # pairs with a word whose class is joined
-    w = model.weights
-    weights = spark.createDataFrame([(a, b, float(w[a, b])) for a in range(CLASSES) for b in range(CLASSES)], "ac int, bc int, w double")
-    pairs = rows.select("_row", F.explode(F.arrays_zip("ah", "ac", "bh", "bc")).alias("x")).select("_row", "x.*")
-    extra = words.resolved(pairs).join(F.broadcast(weights), ["ac", "bc"]).groupBy("_row").agg(F.sum("w").alias("s"))
-    every = rows.select("_row", *keep, "n_tokens", "own_known", "own_base", "own_score").join(sums, "_row", "left").join(extra, "_row", "left")
-    zero: Column = F.lit(0)
-    more = F.coalesce("b", F.lit(0.0))
-    return every.select(
-        *keep,
-        "n_tokens",
-        (F.col("own_known") + F.coalesce("k", zero)).alias("n_known"),
-        (F.col("own_base") + more - F.col("n_tokens") * F.log10(F.lit(float(model.base_total)))).alias("base_score"),
-        (F.col("own_score") + more + F.coalesce("s", F.lit(0.0))).alias("score"),
-    )
+    kept = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    kept += ", " if keep else ""
+    fields = f"_block long, bucket int, payload binary, {kept}n_tokens long, _known long, _base double, _score double, _other binary, _pairs binary"
+    rows = docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(lambda it: _score(it, *held.value, keep, buckets), fields)
+    rows = scratch.table(rows, "scored")
+    weights, total = model.weights, float(model.base_total)
+
+    def finish(rows: pa.Table, answers: pa.Table) -> pa.Table:
+        cls, count = _answered(answers)
+        other, n = _numbers(rows.column("_other"))
+        row = np.repeat(np.arange(len(n)), n)
+        known = np.bincount(row, count[other] > 0, len(n)).astype(np.int64)
+        more = np.bincount(row, np.log10(count[other] + ADD), len(n))
+        pairs, n = _numbers(rows.column("_pairs"))
+        to_ask = pairs < 0
+        pairs[to_ask] = cls[-1 - pairs[to_ask]]
+        extra = np.bincount(np.repeat(np.arange(len(n)), n // 2), weights[pairs[::2], pairs[1::2]], len(n))
+        tokens, own, base, scored = (rows.column(c).to_numpy() for c in ("n_tokens", "_known", "_base", "_score"))
+        textkit.release()
+        return pa.table([*(rows.column(c) for c in keep), pa.array(tokens), pa.array(own + known), pa.array(base + more - tokens * np.log10(total)), pa.array(scored + more + extra)], [*keep, "n_tokens", "n_known", "base_score", "score"])
+
+    # all words that aren't broadcast
+    lexicon = words.tail.select("key", "n", "cls").unionByName(words.counts.where("n = 1").withColumn("cls", F.lit(RARE)))
+    asked = rows.where("bucket is not null").select(F.col("_block").alias("block"), "bucket", "payload")
+    texts = rows.where("bucket is null").drop("bucket", "payload")
+    answers = _answers(asked, lexicon, buckets)
+    return texts.groupBy("_block").cogroup(answers.groupBy("block")).applyInArrow(finish, f"{kept}n_tokens long, n_known long, base_score double, score double")
