@@ -353,3 +353,46 @@ def test_tokens_cost_no_exchange(spark):
 
     d = mediator.tokenise(spark.range(1000).withColumnRenamed("id", "p").withColumn("site_id", F.lit(0)), "p", TEST_KEY)
     assert "Exchange" not in d._jdf.queryExecution().executedPlan().toString()
+
+
+def test_outcomes_are_counted_as_pairs_would_be(spark):
+    """Against all pairs formed, with missing and repeated values in every field, on either side alone too."""
+    rows = lambda seed, n: [tuple(None if (x := (i * 7919 + seed * 104729 + j * 31) ** 2 // 97 % m) == m - 1 else x for j, m in enumerate((41, 4, 3, 5, 37))) for i in range(n)]
+    fields = ["id", "p", "q", "r", "num"]
+    a, b = (spark.createDataFrame(rows(s, n), ", ".join(f"{f} int" for f in fields)) for s, n in ((1, 90), (2, 70)))
+    blocks = [("p",), ("num",), ("q", "r")]
+    j = a.alias("a").join(b.alias("b"), F.expr("a.p = b.p or a.num = b.num or (a.q = b.q and a.r = b.r)"))
+    same = [(F.col(f"a.{f}") == F.col(f"b.{f}")).alias(f) for f in fields]
+    want = j.select(*same, F.when(F.expr("a.p = b.p"), F.col("a.p")).alias("value")).groupBy(*fields, "value").agg(F.count("*").alias("pairs"))
+    got = lambda by, rare: linkage.outcome_counts(a, b, fields, blocks, rare, by)
+    plain = sorted(map(tuple, want.collect()), key=str)
+    assert len(plain) > 60
+    for rare in (["num", "id"], ["id"], []):
+        assert sorted(map(tuple, got("p", rare).collect()), key=str) == plain
+    bare = want.groupBy(*fields).agg(F.sum("pairs").alias("pairs"))
+    assert sorted(map(tuple, got(None, ["num", "id"]).collect()), key=str) == sorted(map(tuple, bare.collect()), key=str)
+    for x, y in ((a.limit(0), b), (a, b.limit(0))):
+        assert linkage.outcome_counts(x, y, fields, blocks, ["num", "id"]).collect() == []
+
+
+def _most_joined(spark, run) -> int:
+    """The most rows that a join gave in what ``run`` executes."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    ids = lambda: {e.apply(i).executionId() for e in [store.executionsList()] for i in range(e.size())}
+    before, most = ids(), 0
+    run()
+    for e in ids() - before:
+        values, nodes = store.executionMetrics(e), store.planGraph(e).allNodes()
+        for node in (nodes.apply(i) for i in range(nodes.size())):
+            for m in (node.metrics().apply(i) for i in range(node.metrics().size())):
+                if "Join" in node.name() and m.name() == "number of output rows" and values.contains(m.accumulatorId()):
+                    most = max(most, int(values.apply(m.accumulatorId()).replace(",", "")))
+    return most
+
+
+@pytest.mark.parametrize("name", ["attack_fs_threshold"])
+def test_a_common_last_name_makes_no_pairs(spark, monkeypatch, name):
+    """1,500 people of one last name are 2,250,000 pairs of it; joins give rows in proportion to people."""
+    for side in ("clean", "corrupt"):
+        monkeypatch.setattr(identity, side, lambda c, make=getattr(identity, side): make(c).withColumn("last_name", F.lit("SMITH")))
+    assert 1500 <= _most_joined(spark, lambda: registry.queries()[name](spark, MEDIUM).collect()) < 15_000

@@ -65,8 +65,8 @@ def tuple_association(members: DataFrame, outsiders: DataFrame) -> DataFrame:
 
 
 def fs_threshold_sweep(scored: DataFrame, thresholds: list[float]) -> DataFrame:
-    """Per acceptance threshold: sensitivity, outsiders' share and their ratio (columns: is_match, weight)."""
-    grid = scored.select("is_match", F.explode(F.array(*[F.struct(F.lit(t).alias("t"), (F.col("weight") >= t).alias("ok")) for t in thresholds])).alias("x"))
-    share = lambda m: F.avg(F.when(F.col("is_match") == m, F.col("x.ok").cast("double")))
+    """Per acceptance threshold: sensitivity, outsiders' share and their ratio (columns: is_match, weight, and pairs, the number of pairs that a row stands for)."""
+    grid = scored.select("is_match", "pairs", F.explode(F.array(*[F.struct(F.lit(t).alias("t"), (F.col("weight") >= t).alias("ok")) for t in thresholds])).alias("x"))
+    share = lambda m: F.sum(F.when(F.col("is_match") == m, F.col("x.ok").cast("long") * F.col("pairs"))) / F.sum(F.when(F.col("is_match") == m, F.col("pairs")))
     out = grid.groupBy(F.col("x.t").alias("threshold")).agg(F.round(share(True), 6).alias("sensitivity"), F.round(share(False), 6).alias("other_share"))
     return out.withColumn("ratio", F.round(F.col("sensitivity") / F.nullif("other_share", F.lit(0.0)), 6))

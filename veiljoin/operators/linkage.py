@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import math
+from functools import reduce
+from itertools import combinations, product
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -90,6 +92,57 @@ def fs_weight(agree: list[Column], m: list[float], u: list[float]) -> Column:
     return total
 
 
+def outcome_counts(a: DataFrame, b: DataFrame, fields: list[str], blocks: list[tuple[str, ...]], rare: list[str], by: str | None = None) -> DataFrame:
+    """How many pairs of a record of ``a`` and one of ``b`` show each outcome of the comparison: a boolean column
+    per field (null if either value is missing) and ``pairs``.
+
+    A pair counts if it agrees on all fields of one of ``blocks``.  Pairs that agree on one of the ``rare`` fields
+    (identifiers: few records share a value) are formed; all others are only counted, so that a common value costs
+    what its records cost, not their square.  Records per value of a set of the other fields, multiplied over the
+    sides, are the pairs that agree on at least this set; alternating sums give those that agree on no more.
+    With ``by``, a field among the others, the column ``value`` holds its value where it agrees.
+    """
+    bit = {f: 1 << i for i, f in enumerate(fields)}
+    dense = [f for f in fields if f not in rare]
+    others = sum(bit[f] for f in dense)
+    sets = {sum(bit[f] for f in s): s for k in range(1, len(dense) + 1) for s in combinations(dense, k) if any(set(x) <= set(s) for x in blocks)}
+    has = lambda c, x: F.col(c).bitwiseAND(F.lit(x)) == x
+    flags = lambda test: reduce(Column.__add__, [F.when(test(f), bit[f]).otherwise(0) for f in fields])
+    value = lambda c: F.when(has("agree", bit[by]), F.col(c)).alias("value") if by else F.lit(None).cast("string").alias("value")
+    a, b = (d.select(*fields, flags(lambda f: F.col(f).isNull()).alias("absent")) for d in (a, b))
+
+    parts = []
+    for i, f in enumerate(rare):
+        j = a.alias("a").join(b.alias("b"), F.col(f"a.{f}") == F.col(f"b.{f}"))
+        j = j.select(flags(lambda x: F.col(f"a.{x}") == F.col(f"b.{x}")).alias("agree"), F.col("a.absent").bitwiseOR(F.col("b.absent")).alias("absent"), *([F.col(f"a.{by}").alias("_by")] if by else []))
+        # a pair that agrees on several rare fields is formed in the first of them alone
+        for x in rare[:i]:
+            j = j.where(~has("agree", bit[x]))
+        j = j.where(reduce(Column.__or__, [has("agree", sum(bit[x] for x in s)) for s in blocks]))
+        formed = j.select("agree", "absent", value("_by")).groupBy("agree", "absent", "value").agg(F.count("*").alias("pairs"))
+        # below, it is counted again among the pairs that agree on the same other fields
+        again = formed.withColumns({"agree": F.col("agree").bitwiseAND(F.lit(others)), "pairs": -F.col("pairs")}).where(F.col("agree").isin(*sets))
+        parts += [formed, again]
+    if sets:
+        # one driver round trip: which fields are missing together, on each side
+        left, right = ([r["absent"] for r in d.select("absent").distinct().collect()] or [0] for d in (a, b))
+        both = a.select(*dense, "absent", F.lit(True).alias("_a")).unionByName(b.select(*dense, "absent", F.lit(False).alias("_a")))
+        number = [F.count_if((F.col("_a") == is_a) & (F.col("absent") == x)).alias(f"{side}{x}") for side, is_a, seen in (("l", True, left), ("r", False, right)) for x in seen]
+        held = reduce(Column.__add__, [F.when(F.grouping(f) == 0, bit[f]).otherwise(0) for f in dense])
+        cells = both.groupingSets([[F.col(f) for f in s] for s in sets.values()], *dense).agg(held.alias("held"), *number)
+        joint = {}
+        for x, y in product(left, right):
+            joint.setdefault(x | y, []).append(F.col(f"l{x}") * F.col(f"r{y}"))
+        sums = cells.groupBy("held", *([by] if by else [])).agg(F.array(*[F.struct(F.lit(x).alias("absent"), F.sum(reduce(Column.__add__, n)).alias("n")) for x, n in joint.items()]).alias("n"))
+        # a missing value agrees with nothing
+        least = sums.select("held", *([by] if by else []), F.inline("n")).where(F.col("held").bitwiseAND(F.col("absent")) == 0)
+        signs = a.sparkSession.createDataFrame([(t, s, (-1) ** (t ^ s).bit_count()) for t in sets for s in sets if t & s == s], "held int, agree int, sign int")
+        parts.append(least.join(F.broadcast(signs), "held").select("agree", "absent", value(by), (F.col("sign") * F.col("n")).alias("pairs")))
+    out = reduce(DataFrame.unionByName, parts).groupBy("agree", "absent", "value").agg(F.sum("pairs").alias("pairs")).where("pairs <> 0")
+    outcome = [F.when(~has("absent", bit[f]), has("agree", bit[f])).alias(f) for f in fields]
+    return out.select(*outcome, *(["value"] if by else []), "pairs")
+
+
 def fs_clipped_u(u: float, occupancy: float) -> float:
     """Chance agreement of outsiders once codes are clipped; true pairs are unaffected."""
     return u + (1 - u) * occupancy

@@ -393,6 +393,23 @@ _PAIRS = f"""(SELECT a.truth_id AS l, b.truth_id AS r, a.truth_id = b.truth_id A
 _MU = {"first": (0.95, 0.05), "last": (0.95, 0.01), "year": (0.99, 0.02), "month": (0.98, 0.09), "day": (0.98, 0.04), "num": (0.95, 0.0001)}
 
 
+def _registered(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """The compared fields of both registrations, written once: each is read several times."""
+    c = load(spark, sf_dir, "customer").select("c_custkey").repartition(spark.sparkContext.defaultParallelism, "c_custkey")
+    d = F.col("birth_date")
+    fields = [F.col("truth_id").alias("is_match"), "first_name", F.col("last_name").alias("last"), F.year(d).alias("year"), F.month(d).alias("month"), F.dayofmonth(d).alias("day"), F.col("number").alias("num")]
+    sides = [cut(p.select(*fields), "registered") for p in (identity.clean(c), identity.corrupt(c))]
+    # the phonetic chain is long: once per name, not per record
+    names = sides[0].select("first_name").unionByName(sides[1].select("first_name")).distinct().withColumn("_chain", chain(F.col("first_name")))
+    codes = cut(names.select("first_name", F.nullif("_chain", F.lit("")).alias("first")), "names")
+    return tuple(p.join(codes, "first_name", "left") for p in sides)
+
+
+def _outcomes(a: DataFrame, b: DataFrame, by: str | None = None) -> DataFrame:
+    """Numbers of candidate pairs, which agree on a blocking code, by agreement per field."""
+    return linkage.outcome_counts(a, b, ["is_match", *_FIELDS], [("last",), ("num",), ("year", "month")], rare=["num", "is_match"], by=by)
+
+
 def _blocked(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Candidate pairs that agree on a blocking code, with agreement per field."""
     c = load(spark, sf_dir, "customer")
@@ -725,7 +742,7 @@ _SWEEP = [-5.0, 0.0, 5.0, 10.0, 15.0, 20.0]
 @query(f"SELECT t::DOUBLE AS threshold, round(avg((w >= t)::INT) FILTER (WHERE is_match), 6) AS sensitivity, round(avg((w >= t)::INT) FILTER (WHERE NOT is_match), 6) AS other_share, round(round(avg((w >= t)::INT) FILTER (WHERE is_match), 6) / nullif(round(avg((w >= t)::INT) FILTER (WHERE NOT is_match), 6), 0), 6) AS ratio FROM (SELECT is_match, {_weight_sql()} AS w FROM {_PAIRS}), (SELECT unnest({_SWEEP}) AS t) GROUP BY t")
 def attack_fs_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = linkage.fs_weight([F.col(f) for f in _FIELDS], *[[_MU[f][i] for f in _FIELDS] for i in (0, 1)])
-    return attack.fs_threshold_sweep(_blocked(spark, sf_dir).select("is_match", w.alias("weight")), _SWEEP)
+    return attack.fs_threshold_sweep(_outcomes(*_registered(spark, sf_dir)).select("is_match", "pairs", w.alias("weight")), _SWEEP)
 
 
 # studies -----------------------------------------------------------------------------------
