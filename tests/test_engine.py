@@ -390,7 +390,7 @@ def _most_joined(spark, run) -> int:
     return most
 
 
-@pytest.mark.parametrize("name", ["attack_fs_threshold"])
+@pytest.mark.parametrize("name", ["attack_fs_threshold", "link_fs_estimate"])
 def test_a_common_last_name_makes_no_pairs(spark, monkeypatch, name):
     """1,500 people of one last name are 2,250,000 pairs of it; joins give rows in proportion to people."""
     for side in ("clean", "corrupt"):

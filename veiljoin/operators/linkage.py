@@ -149,8 +149,8 @@ def fs_clipped_u(u: float, occupancy: float) -> float:
 
 
 def estimate_weights(labelled: DataFrame, fields: list[str]) -> DataFrame:
-    """field, m, u from labelled pairs (is_match, and one boolean agreement column per field)."""
+    """field, m, u from labelled pairs (is_match, one boolean agreement column per field, and pairs, the number of pairs that a row stands for)."""
     one = F.array(*[F.struct(F.lit(f).alias("field"), F.col(f).alias("agree")) for f in fields])
-    long = labelled.select("is_match", F.explode(one).alias("x")).select("is_match", "x.field", "x.agree").where("agree is not null")
-    rate = lambda match: F.round(F.avg(F.when(F.col("is_match") == match, F.col("agree").cast("double"))), 6)
+    long = labelled.select("is_match", "pairs", F.explode(one).alias("x")).select("is_match", "pairs", "x.field", "x.agree").where("agree is not null")
+    rate = lambda match: F.round(F.sum(F.when(F.col("is_match") == match, F.col("agree").cast("long") * F.col("pairs"))) / F.sum(F.when(F.col("is_match") == match, F.col("pairs"))), 6)
     return long.groupBy("field").agg(rate(True).alias("m"), rate(False).alias("u"))

@@ -457,7 +457,7 @@ def link_fs_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(" UNION ALL ".join(f"SELECT '{f}' AS field, round(avg({f}::INT) FILTER (WHERE is_match), 6) AS m, round(avg({f}::INT) FILTER (WHERE NOT is_match), 6) AS u FROM {_PAIRS}" for f in _FIELDS))
 def link_fs_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return linkage.estimate_weights(_blocked(spark, sf_dir), list(_FIELDS))
+    return linkage.estimate_weights(_outcomes(*_registered(spark, sf_dir)), list(_FIELDS))
 
 
 @query(f"SELECT CASE WHEN n < 10 THEN 'few' ELSE 'many' END AS visits, count(*) AS people, count(*) FILTER (WHERE number IS NULL) AS missed, round(count(*) FILTER (WHERE number IS NULL) / count(*), 6) AS share FROM {_I} JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1) ON o_custkey = truth_id GROUP BY 1")
