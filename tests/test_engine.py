@@ -390,9 +390,13 @@ def _most_joined(spark, run) -> int:
     return most
 
 
-@pytest.mark.parametrize("name", ["attack_fs_threshold", "link_fs_estimate"])
-def test_a_common_last_name_makes_no_pairs(spark, monkeypatch, name):
-    """1,500 people of one last name are 2,250,000 pairs of it; joins give rows in proportion to people."""
+@pytest.mark.parametrize("name", ["attack_fs_threshold", "link_fs_estimate", "link_fs_fixed_weights"])
+def test_common_values_make_no_pairs(spark, monkeypatch, name):
+    """1,500 people alike in all but number are 2,250,000 pairs, all accepted; joins give rows in proportion to people."""
+    alike = {"first_name": F.lit("JOHN"), "last_name": F.lit("SMITH"), "birth_date": F.lit("1970-05-06").cast("date")}
     for side in ("clean", "corrupt"):
-        monkeypatch.setattr(identity, side, lambda c, make=getattr(identity, side): make(c).withColumn("last_name", F.lit("SMITH")))
-    assert 1500 <= _most_joined(spark, lambda: registry.queries()[name](spark, MEDIUM).collect()) < 15_000
+        monkeypatch.setattr(identity, side, lambda c, make=getattr(identity, side): make(c).withColumns(alike))
+    rows = []
+    assert 1500 <= _most_joined(spark, lambda: rows.extend(registry.queries()[name](spark, MEDIUM).collect())) < 15_000
+    if "tp" in rows[0]:
+        assert tuple(rows[0]) == (1500, 1500 * 1499)

@@ -426,6 +426,12 @@ def _blocked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return j.select(F.col("a.truth_id").alias("l"), F.col("b.truth_id").alias("r"), (F.col("a.truth_id") == F.col("b.truth_id")).alias("is_match"), *[x.alias(n) for n, x in f.items()], F.col("a.last_name").alias("surname"))
 
 
+def _accepted(outcomes: DataFrame) -> DataFrame:
+    """tp, fp of accepted outcomes."""
+    number = lambda ok: F.coalesce(F.sum(F.when(ok, F.col("pairs"))), F.lit(0)).cast("long")
+    return outcomes.agg(number(F.col("is_match")).alias("tp"), number(~F.col("is_match")).alias("fp"))
+
+
 def _weight_sql(last: str | None = None) -> str:
     import math
 
@@ -440,7 +446,7 @@ def _weight_sql(last: str | None = None) -> str:
 @query(f"SELECT count(*) FILTER (WHERE is_match) AS tp, count(*) FILTER (WHERE NOT is_match) AS fp FROM (SELECT is_match, {_weight_sql()} AS w FROM {_PAIRS}) WHERE w >= 8")
 def link_fs_fixed_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = linkage.fs_weight([F.col(f) for f in _FIELDS], *[[_MU[f][i] for f in _FIELDS] for i in (0, 1)])
-    return _blocked(spark, sf_dir).where(w >= 8).agg(F.count_if("is_match").alias("tp"), F.count_if(~F.col("is_match")).alias("fp"))
+    return _accepted(_outcomes(*_registered(spark, sf_dir)).where(w >= 8))
 
 
 @query(f"""WITH s AS (SELECT last_name AS surname, count(*) AS c FROM {_I} GROUP BY 1), t AS (SELECT sum(c) AS n FROM s)
