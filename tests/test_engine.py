@@ -390,7 +390,7 @@ def _most_joined(spark, run) -> int:
     return most
 
 
-@pytest.mark.parametrize("name", ["attack_fs_threshold", "link_fs_estimate", "link_fs_fixed_weights"])
+@pytest.mark.parametrize("name", ["attack_fs_threshold", "link_fs_estimate", "link_fs_fixed_weights", "link_fs_frequency"])
 def test_common_values_make_no_pairs(spark, monkeypatch, name):
     """1,500 people alike in all but number are 2,250,000 pairs, all accepted; joins give rows in proportion to people."""
     alike = {"first_name": F.lit("JOHN"), "last_name": F.lit("SMITH"), "birth_date": F.lit("1970-05-06").cast("date")}

@@ -410,22 +410,6 @@ def _outcomes(a: DataFrame, b: DataFrame, by: str | None = None) -> DataFrame:
     return linkage.outcome_counts(a, b, ["is_match", *_FIELDS], [("last",), ("num",), ("year", "month")], rare=["num", "is_match"], by=by)
 
 
-def _blocked(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Candidate pairs that agree on a blocking code, with agreement per field."""
-    c = load(spark, sf_dir, "customer")
-    a, b = identity.clean(c), identity.corrupt(c)
-    keys = F.array(F.concat(F.lit("l"), "last_name"), F.concat(F.lit("n"), "number"), F.concat(F.lit("d"), F.date_format("birth_date", "yyyyMM")))
-    named = lambda d: d.withColumn("_chain", chain(F.col("first_name")))
-    pick = lambda d, side: named(d).select(F.struct("truth_id", F.nullif("_chain", F.lit("")).alias("code"), "last_name", "birth_date", "number").alias(side), F.explode(F.array_compact(keys)).alias("block"))
-    # a pair that shares several blocks is formed in the first of them alone
-    same = lambda x: F.coalesce(F.col(f"a.{x}") == F.col(f"b.{x}"), F.lit(False))
-    kind = F.substring("block", 1, 1)
-    j = pick(a, "a").join(pick(b, "b"), "block").where((kind == "l") | ~same("last_name") & ((kind == "n") | ~same("number"))).drop("block")
-    f = {"first": F.col("a.code") == F.col("b.code"), "last": F.col("a.last_name") == F.col("b.last_name"), "num": F.col("a.number") == F.col("b.number")}
-    f |= {n: fn("a.birth_date") == fn("b.birth_date") for n, fn in (("year", F.year), ("month", F.month), ("day", F.dayofmonth))}
-    return j.select(F.col("a.truth_id").alias("l"), F.col("b.truth_id").alias("r"), (F.col("a.truth_id") == F.col("b.truth_id")).alias("is_match"), *[x.alias(n) for n, x in f.items()], F.col("a.last_name").alias("surname"))
-
-
 def _accepted(outcomes: DataFrame) -> DataFrame:
     """tp, fp of accepted outcomes."""
     number = lambda ok: F.coalesce(F.sum(F.when(ok, F.col("pairs"))), F.lit(0)).cast("long")
@@ -453,12 +437,14 @@ def link_fs_fixed_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
 SELECT count(*) FILTER (WHERE is_match) AS tp, count(*) FILTER (WHERE NOT is_match) AS fp FROM (SELECT is_match, {_weight_sql("log2(0.95 / (c / n))")} AS w FROM {_PAIRS} JOIN s USING (surname), t) WHERE w >= 8""")
 def link_fs_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Agreement on a rare last name weighs more than on a common one."""
-    names = identity.clean(load(spark, sf_dir, "customer")).groupBy(F.col("last_name").alias("surname")).agg(F.count("*").alias("c"))
+    a, b = _registered(spark, sf_dir)
+    names = a.groupBy(F.col("last").alias("value")).agg(F.count("*").alias("c"))
     n = names.agg(F.sum("c").alias("n"))
     others = [f for f in _FIELDS if f != "last"]
     w = linkage.fs_weight([F.col(f) for f in others], *[[_MU[f][i] for f in others] for i in (0, 1)])
     w = w + F.when(F.col("last"), F.log2(F.lit(0.95) / (F.col("c") / F.col("n")))).when(~F.col("last"), sizing.math.log2((1 - _MU["last"][0]) / (1 - _MU["last"][1]))).otherwise(0.0)
-    return _blocked(spark, sf_dir).join(names, "surname").crossJoin(F.broadcast(n)).where(w >= 8).agg(F.count_if("is_match").alias("tp"), F.count_if(~F.col("is_match")).alias("fp"))
+    outcomes = _outcomes(a.where(F.col("last").isNotNull()), b, by="last")
+    return _accepted(outcomes.join(names, "value", "left").crossJoin(F.broadcast(n)).where(w >= 8))
 
 
 @query(" UNION ALL ".join(f"SELECT '{f}' AS field, round(avg({f}::INT) FILTER (WHERE is_match), 6) AS m, round(avg({f}::INT) FILTER (WHERE NOT is_match), 6) AS u FROM {_PAIRS}" for f in _FIELDS))
